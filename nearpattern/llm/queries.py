@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearpattern.llm import decontam, neardup, quality, sharding
+from nearpattern.llm import decontam, lm, neardup, packing, quality, sharding, sstable
 from nearpattern.llm.common import read_table
 
 
@@ -27,8 +27,20 @@ def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
 
+def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(read_table(spark, sf_dir, "documents"))
+
+
+def op9_token_tables(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sstable.round_trip(read_table(spark, sf_dir, "documents"))
+
+
+def op10_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score(read_table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op4_quality_rules, op8_decontamination)
+    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op4_quality_rules, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores)
 }
 
 #: DuckDB SQL of the queries that SQL can express.

@@ -74,3 +74,59 @@ def contamination(rows: list[tuple[int, str | None]], bench: list[tuple[int, str
         digest = hashlib.sha256(",".join(sorted(map(str, items))).encode()).hexdigest()
         out.add((d, len(w), len(hit), len(items), digest, bool(hit) and 20 * len(hit) >= len(w)))
     return out
+
+
+def base_scores(rows: list[tuple[int, str | None]]) -> dict[int, tuple]:
+    """doc_id to (held_out, n_tokens, n_known, train_tokens, base_score)."""
+    import math
+    import zlib
+
+    texts = {d: [*SPACED.findall(lower(t)), None] for d, t in rows}
+    out = {d: zlib.crc32(str(d).encode()) % 5 == 1 for d in texts}
+    count: Counter = Counter()
+    for d, w in texts.items():
+        if not out[d]:
+            count.update(w)
+    n, v = sum(count.values()), len(count)
+    score = {d: sum(math.log10((count[x] + 0.5) / (n + 0.5 * (v + 1))) for x in w) for d, w in texts.items()}
+    return {d: (out[d], len(w), sum(count[x] > 0 for x in w), n, score[d]) for d, w in texts.items()}
+
+
+def token_ids(texts: list[str | None], end: int) -> list[list[int]]:
+    from nearpattern import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    return [[*t.encode(x or "", add_special_tokens=False).ids, end] for x in texts]
+
+
+def check_packing(rows: list[tuple[int, str | None]], pieces: list[tuple], size: int = 1024) -> int:
+    """Asserts that the pieces hold every id once and that sequences are gapless; returns the padding."""
+    import struct
+    import zlib
+
+    ids = dict(zip((d for d, _ in rows), token_ids([t for _, t in rows], 0)))
+    by_doc: dict[int, list[tuple]] = {}
+    by_sequence: dict[int, list[tuple[int, int]]] = {}
+    for d, start, length, crc, n, sequence, offset in pieces:
+        assert n == len(ids[d]) and length > 0
+        part = ids[d][start : start + length]
+        assert crc == zlib.crc32(struct.pack(f"<{len(part)}I", *part)) and len(part) == length
+        by_doc.setdefault(d, []).append((start, length))
+        by_sequence.setdefault(sequence, []).append((offset, length))
+    assert by_doc.keys() == ids.keys()
+    for d, own in by_doc.items():
+        at = 0
+        for start, length in sorted(own):
+            assert start == at
+            at += length
+        assert at == len(ids[d])
+    padding = 0
+    for own in by_sequence.values():
+        at = 0
+        for offset, length in sorted(own):
+            assert offset == at
+            at += length
+        assert at <= size
+        padding += 0 if at & (at - 1) == 0 else size - at
+    return padding
