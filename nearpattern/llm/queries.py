@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nearpattern.llm import decontam, lm, neardup, packing, quality, sharding, sstable
+from nearpattern.llm import decontam, linededup, lm, neardup, packing, quality, sharding, sstable
 from nearpattern.llm.common import read_table
 
 
@@ -27,6 +27,10 @@ def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
 
+def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linededup.dedup_lines(read_table(spark, sf_dir, "documents"), report=True)
+
+
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(read_table(spark, sf_dir, "documents"))
 
@@ -40,7 +44,7 @@ def op10_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op4_quality_rules, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores)
+    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op4_quality_rules, op6_line_dedup, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores)
 }
 
 #: DuckDB SQL of the queries that SQL can express.

@@ -130,3 +130,32 @@ def check_packing(rows: list[tuple[int, str | None]], pieces: list[tuple], size:
         assert at <= size
         padding += 0 if at & (at - 1) == 0 else size - at
     return padding
+
+
+def line_dedup(rows: list[tuple[int, str | None]], every: int = 3) -> dict[int, tuple]:
+    """doc_id to (text, lines, removed lines), chunk by chunk."""
+    first: dict[str, tuple[int, int]] = {}
+    chunks: dict[int, list[list[str]]] = {}
+    for d, text in sorted(rows):
+        own: list[list[str]] = [[]]
+        before = 0
+        for line in (text or "").split("\n"):
+            h = int(hashlib.md5(line.encode()).hexdigest()[:5], 16)
+            own[-1].append(line)
+            if (before * 31 + h) % (1 << 20) % every == 0:
+                own.append([])
+            before = h
+        chunks[d] = [c for c in own if c]
+        for k, c in enumerate(chunks[d]):
+            first.setdefault("\n".join(c), (d, k))
+    out = {}
+    for d, text in rows:
+        keep, gone = [], 0
+        for k, c in enumerate(chunks[d]):
+            body = "\n".join(c)
+            if first[body] != (d, k) and (len(c) > 1 or len(SPACED.findall(body)) > 50):
+                gone += len(c)
+            else:
+                keep.append(body)
+        out[d] = (None if text is None else "\n".join(keep), 0 if text is None else text.count("\n") + 1, gone)
+    return out
