@@ -7,16 +7,17 @@ bins by hash, the next ``SKETCH`` rounds fill bin i, so every coordinate fills;
 long document is done after one round.
 
 Candidates share a band of ``ROWS`` coordinates. All links are confirmed on the
-whole sets. A bucket isn't expanded into pairs: its first member is compared with
-the others, links are contracted to components, and further members ("hubs", more
-of them each round) are compared only with members of other components, until
-each bucket is one component or all its members have been hubs. So no link
-between different components is left out, and a large group of near copies costs
-a few comparisons per member.
+whole sets. A bucket isn't expanded into pairs. First a few members of each bucket
+("hubs") are compared with the others, and links are contracted to components.
+What then remains are pairs of different components in one bucket. Those are found
+by rare shingles: similar sets must share one near the front when each is sorted
+from its rarest shingle on, and the places there bound the intersection. So no link
+between different components is left out, and members of a large group of near
+copies meet only those that may still join them.
 
 Equal sets are one node from the start. Null, empty and blank texts have no
-shingles and link with nothing. A null id is never linked. Ids are taken as
-unique; rows that repeat id and text get equal rows.
+shingles and link with nothing. A null id is never linked. Rows that repeat id and
+text get equal rows.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nearpattern.llm import text as T
@@ -35,8 +36,8 @@ from nearpattern.llm.components import components
 SHINGLE, ROWS, BANDS = 5, 6, 32
 SKETCH = ROWS * BANDS
 
-#: Expected hubs of a bucket by the end of each round after the first; the last round takes all members left.
-HUBS = (4, 32, 256, None)
+#: Expected hubs of a bucket, besides its first member.
+HUBS = 3
 
 
 def shingle_sets(raw: np.ndarray, off: np.ndarray, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -112,7 +113,8 @@ def _set_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for i, j in T.slices(off, 1 << 20):
             members, soff = shingle_sets(raw[off[i] : off[j]], off[i : j + 1] - off[i])
             lists = pa.ListArray.from_arrays(pa.array(soff.astype(np.int32)), pa.array(members.astype(np.int64)))
-            yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], lists], names=["node", "members"])
+            seal = pa.array(_totals(T.mix(members ^ T.U64(0x51ED270B)), soff).astype(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], seal, lists], names=["node", "seal_a", "members"])
 
 
 def _similar(sizes: tuple[str, str], percent: int) -> Column:
@@ -140,31 +142,47 @@ def _merge(labels: DataFrame | None, links: DataFrame) -> DataFrame:
     return stage(old.union(new.join(labels.select("node"), "node", "left_anti")), "labels")
 
 
-def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame | None:
-    """Component labels of the nodes in buckets; members: (key, node, n, hub, hub_n, count)."""
-    pairs = members.where((F.col("hub") != F.col("node")) & _similar(("n", "hub_n"), percent)).select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
-    labels = _merge(None, stage(_verified(pairs, sets, percent), "links"))
+def _hub_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links of the members of each bucket with its hubs."""
     share = F.pmod(F.xxhash64("node", F.lit(7)), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    rows, low = members.select("key", "node", "n", "count", share.alias("share")), 0.0
-    for high in HUBS:
-        known = rows.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-        apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
-        rows = stage(known.join(apart, "key"), "apart")
-        if rows.isEmpty():
-            break
-        turn = F.col("share") * F.col("count") >= low
-        if high is not None:
-            turn = turn & (F.col("share") * F.col("count") < high)
-        hubs = rows.where(turn).select("key", F.col("node").alias("hub"), F.col("n").alias("hub_n"), F.col("label").alias("hub_label"))
-        met = rows.join(hubs, "key").where((F.col("label") != F.col("hub_label")) & _similar(("n", "hub_n"), percent))
-        pairs = met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
-        links = _verified(pairs, sets, percent)
-        of = labels.select(F.col("node").alias("a"), F.col("label").alias("la"))
-        to = labels.select(F.col("node").alias("b"), F.col("label").alias("lb"))
-        named = links.join(of, "a", "left").join(to, "b", "left").select(F.coalesce("la", "a").alias("a"), F.coalesce("lb", "b").alias("b"))
-        labels = _merge(labels, stage(named.distinct(), "links"))
-        rows, low = rows.select("key", "node", "n", "count", "share"), high
-    return labels
+    chosen = (F.col("node") == F.col("first")) | (share * F.col("count") < HUBS)
+    hubs = members.where(chosen).select("key", F.col("node").alias("hub"), F.col("n").alias("hub_n"))
+    met = members.join(hubs, "key").where((F.col("node") != F.col("hub")) & _similar(("n", "hub_n"), percent))
+    return _verified(met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct(), sets, percent)
+
+
+def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """All links between nodes (node, label) of different labels, found through shared rare shingles."""
+    own = sets.select("node", "members").join(live, "node")
+    shingles = own.select("node", "label", F.size("members").alias("n"), F.explode("members").alias("shingle"))
+    often = shingles.groupBy("shingle").agg(F.count("*").alias("often")).where("often > 1")
+    ordered = Window.partitionBy("node").orderBy("often", "shingle")
+    placed = shingles.join(often, "shingle", "left").withColumn("often", F.coalesce("often", F.lit(1))).withColumn("at", F.row_number().over(ordered) - 1)
+    front = placed.where((100 * (F.col("n") - F.col("at")) >= percent * F.col("n")) & (F.col("often") > 1))
+    prefix = stage(front.select("node", "label", "n", "shingle", "at"), "prefixes")
+    by_label = prefix.groupBy("shingle", "label").agg(F.count("*").alias("k"))
+    mixed = by_label.groupBy("shingle").agg(F.max_by("label", "k").alias("main"), F.count("*").alias("labels")).where("labels > 1").select("shingle", "main")
+    rows = stage(prefix.join(mixed, "shingle"), "mixed")
+    # Only rows outside a shingle's main label start a pair, so a large component isn't paired with itself.
+    few = rows.where("label <> main").select("shingle", *(F.col(c).alias(f"x_{c}") for c in ("node", "label", "n", "at")))
+    least = F.least(F.col("n") - F.col("at"), F.col("x_n") - F.col("x_at"))
+    can = (F.col("label") != F.col("x_label")) & ((F.col("label") == F.col("main")) | (F.col("node") < F.col("x_node"))) & ((100 + percent) * least >= percent * (F.col("n") + F.col("x_n")))
+    pairs = few.join(rows, "shingle").where(can).select(F.least("node", "x_node").alias("a"), F.greatest("node", "x_node").alias("b")).distinct()
+    return _verified(pairs, sets, percent)
+
+
+def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first, count)."""
+    labels = _merge(None, stage(_hub_links(members, sets, percent), "links"))
+    known = members.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
+    live = stage(known.join(apart, "key").select("node", "label").distinct(), "live")
+    if live.isEmpty():
+        return labels
+    links = _prefix_links(live, sets, percent)
+    of = live.select(F.col("node").alias("a"), F.col("label").alias("la"))
+    to = live.select(F.col("node").alias("b"), F.col("label").alias("lb"))
+    return _merge(labels, stage(links.join(of, "a").join(to, "b").select(F.col("la").alias("a"), F.col("lb").alias("b")).distinct(), "links"))
 
 
 def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -181,11 +199,12 @@ def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id",
     nodes = stage(linked.groupBy(*seal).agg(F.min("doc_id").alias("node"), F.min_by("bands", "doc_id").alias("bands")), "nodes")
 
     spread = nodes.select(F.explode("bands").alias("key"), "node", F.col("n_shingles").alias("n"))
-    first = F.min(F.struct("node", "n"))
-    shared = spread.groupBy("key").agg(first.alias("first"), F.count("*").alias("count")).where("count > 1").select("key", "count", F.col("first.node").alias("hub"), F.col("first.n").alias("hub_n"))
+    shared = spread.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("count")).where("count > 1")
     members = stage(spread.join(shared, "key"), "buckets")
     wanted = members.select("node").distinct()
-    sets = stage(semi_join(texts.withColumnRenamed("doc_id", "node"), wanted, "node").mapInArrow(_set_kernel, f"node {kind}, members array<bigint>"), "sets")
+    sets = stage(semi_join(texts.withColumnRenamed("doc_id", "node"), wanted, "node").mapInArrow(_set_kernel, f"node {kind}, seal_a bigint, members array<bigint>"), "sets")
+    if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # ids that repeat: one set a node
+        sets = stage(sets.join(nodes.select("node", "seal_a"), ["node", "seal_a"], "left_semi").dropDuplicates(["node"]), "sets")
     labels = _link_labels(members, sets, percent)
     placed = nodes.select(*seal, "node").join(labels, "node", "left").select(*seal, F.coalesce("label", "node").alias("component_id"))
     found = linked.select("doc_id", *seal).join(placed, seal).select("doc_id", "n_shingles", "component_id")
