@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from nearpattern.llm import decontam, neardup, quality
+from nearpattern.llm import decontam, linededup, neardup, packing, quality
 from nearpattern.llm.common import read_table, stage
 
 
@@ -12,6 +13,12 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return quality.keep_good(docs)
 
 
+def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Repeated chunks go from the texts; the documents and their other columns stay."""
+    clean = linededup.dedup_lines(docs)
+    return clean.withColumn("n_chars", F.length("text").cast("bigint")) if "n_chars" in docs.columns else clean
+
+
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return neardup.keep_one(docs)
 
@@ -20,9 +27,14 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return decontam.drop_contaminated(docs, read_table(spark, sf_dir, "benchmark"))
 
 
-STAGES = [("quality rules", quality_rules), ("near-dedup", near_dedup), ("decontamination", decontaminate)]
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of the documents that are left, with their places in sequences."""
+    return packing.pack(docs)
+
+
+STAGES = [("quality rules", quality_rules), ("line dedup", line_dedup), ("near-dedup", near_dedup), ("decontamination", decontaminate), ("packing", pack)]
 
-#: The last stages can't be expressed in SQL; tests compare them with brute force.
+#: Near-dedup, suffix arrays and packing can't be expressed in SQL; tests compare them with brute force.
 ORACLE_SQL = None
 
 
