@@ -38,8 +38,9 @@ SEGMENTS = 1024
 PROBES = 3
 FREQUENT = 1 << 20
 
-#: Tokens that a task combines before it emits counts.
+#: Tokens that a task combines before it emits counts, and rows of a batch that it emits.
 COMBINED = 1 << 20
+EMITTED = 1 << 15
 
 _END = T.mix(np.array([0xE0D], T.U64))
 _CLEAR = T.U64(0xFFFFFFFFFFFFFFFE)
@@ -61,9 +62,11 @@ def _tokens(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
     return tokens & _CLEAR, pairs, toff
 
 
-def _combine(keys: list[np.ndarray]) -> pa.RecordBatch:
+def _combine(keys: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
     key, n = np.unique(np.concatenate(keys), return_counts=True)
-    return pa.RecordBatch.from_arrays([pa.array((key >> T.U64(54)).astype(np.int32)), pa.array(key.astype(np.int64)), pa.array(n)], names=["segment", "key", "n"])
+    for a in range(0, len(key), EMITTED):
+        some = key[a : a + EMITTED]
+        yield pa.RecordBatch.from_arrays([pa.array((some >> T.U64(54)).astype(np.int32)), pa.array(some.astype(np.int64)), pa.array(n[a : a + EMITTED])], names=["segment", "key", "n"])
 
 
 def _count_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -76,10 +79,10 @@ def _count_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             held += [tokens, pairs]
             size += len(tokens)
             if size >= COMBINED:
-                yield _combine(held)
+                yield from _combine(held)
                 held, size = [], 0
     if held:
-        yield _combine(held)
+        yield from _combine(held)
 
 
 def _positions(keys: np.ndarray, level: int, probe: int) -> np.ndarray:
@@ -89,31 +92,48 @@ def _positions(keys: np.ndarray, level: int, probe: int) -> np.ndarray:
     return (keys >> T.U64(54)) * T.U64(bits) + inside
 
 
+def _gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
+    """The same rows in fewer batches."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        held.append(batch)
+        if sum(b.num_rows for b in held) >= rows:
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+            held = []
+    if held and (whole := pa.Table.from_batches(held).combine_chunks()).num_rows:
+        yield whole.to_batches()[0]
+
+
 def _build_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Passes word counts through and returns the filter segments whose n-grams it saw."""
-    table = np.zeros(FILTER_BITS // 8, np.uint8)  # pages are taken only where bits are set
-    seen = np.zeros(SEGMENTS, bool)
-    kind = [("segment", pa.int32()), ("key", pa.int64()), ("n", pa.int64()), ("bits", pa.binary())]
-    for batch in batches:
-        key = batch.column(1).to_numpy(zero_copy_only=False).astype(np.uint64)
-        n = batch.column(2).to_numpy(zero_copy_only=False)
-        seen[batch.column(0).to_numpy(zero_copy_only=False)] = True
-        level = 1
-        some = key
-        while len(some):
+    size = FILTER_BITS // SEGMENTS // 8
+    table: dict[int, np.ndarray] = {}
+    schema = pa.schema([("segment", pa.int32()), ("key", pa.int64()), ("n", pa.int64()), ("bits", pa.binary())])
+    for batch in _gathered(batches, EMITTED):
+        order = np.argsort(batch.column(0).to_numpy(zero_copy_only=False), kind="stable")
+        segment = batch.column(0).to_numpy(zero_copy_only=False)[order]
+        key = batch.column(1).to_numpy(zero_copy_only=False).astype(np.uint64)[order]
+        n = batch.column(2).to_numpy(zero_copy_only=False)[order]
+        # The segments of a batch lie side by side in a small table while their bits are set.
+        own = np.unique(segment)
+        local = np.concatenate([table.setdefault(int(s), np.zeros(size, np.uint8)) for s in own])
+        shift = np.searchsorted(own, segment) * np.int64(size) - segment * np.int64(size)
+        level, live = 1, np.arange(len(key))
+        while len(live):
             for probe in range(PROBES):
-                at = _positions(some, level, probe)
-                byte, bit = (at >> T.U64(3)).astype(np.int64), at & T.U64(7)
+                at = _positions(key[live], level, probe)
+                byte, bit = (at >> T.U64(3)).astype(np.int64) + shift[live], at & T.U64(7)
                 for b in range(8):
-                    table[byte[bit == b]] |= np.uint8(1 << b)
-            some = key[n >= (1 << level)]
+                    local[byte[bit == b]] |= np.uint8(1 << b)
+            live = live[n[live] >= (1 << level)]
             level += 1
+        for k, s in enumerate(own):
+            table[int(s)] = local[k * size : (k + 1) * size].copy()
         words = (key & T.U64(1)) == 0
         count = int(words.sum())
-        yield pa.RecordBatch.from_arrays([pa.nulls(count, pa.int32()), pa.array(key[words].astype(np.int64)), pa.array(n[words]), pa.nulls(count, pa.binary())], schema=pa.schema(kind))
-    size = FILTER_BITS // SEGMENTS // 8
-    for s in np.flatnonzero(seen):
-        yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([table[s * size : (s + 1) * size].tobytes()], pa.binary())], schema=pa.schema(kind))
+        yield pa.RecordBatch.from_arrays([pa.nulls(count, pa.int32()), pa.array(key[words].astype(np.int64)), pa.array(n[words]), pa.nulls(count, pa.binary())], schema=schema)
+    for s, bits in table.items():
+        yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bits.tobytes()], pa.binary())], schema=schema)
 
 
 @dataclass
