@@ -1,20 +1,34 @@
 """Token ids by the tokenizers library, with a cache of pieces.
 
 Byte-level BPE splits a text by a fixed pattern and encodes each piece by itself,
-so a piece's ids are the same in every text. Pieces seen before are looked up; new
-ones are encoded by the library, all new pieces of a batch in one call. Texts with
-characters beyond Latin letters, or with a special token's string, go to the library whole.
+so a piece's ids are the same in every text. All texts of a call are split at once
+with numpy, pieces are known by a 64-bit hash, and only pieces that the worker has
+not seen are encoded by the library. Texts that the split below doesn't cover
+(characters beyond extended Latin, apostrophes, control characters, strings of
+special tokens) go to the library whole.
 """
 
 from __future__ import annotations
 
 import os
+import re
+import unicodedata
 from functools import lru_cache
 
 import numpy as np
 
-#: Pieces kept by a worker; the cache starts anew when it is full.
-CACHE = 400_000
+from nearpattern.llm.text import run_hashes
+
+#: Pieces kept by a worker (about 50 MB); the cache starts anew when it is full.
+CACHE = 1_500_000
+
+#: Classes of the characters up to U+024F: 0 letter, 1 number, 2 other, 3 white space.
+_KIND = np.full(0x250, 2, np.uint8)
+for _c in range(0x250):
+    _KIND[_c] = {"L": 0, "N": 1}.get(unicodedata.category(chr(_c))[0], 2)
+_KIND[[9, 10, 11, 12, 13, 32, 0x85, 0xA0]] = 3
+
+_UNCOVERED = re.compile("[\x00-\x08\x0e-\x1f'\u0250-\U0010ffff]")
 
 
 def vocabulary(name: str = "byte_bpe_50k.json") -> str:
@@ -23,71 +37,96 @@ def vocabulary(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def split_pieces(codes: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Starts of the pieces of covered texts laid end to end; ``ends`` are the texts' ends.
+
+    A piece is a run of letters, of numbers or of other characters, with one space
+    before it if there is one. Of a longer run of white space the last character is
+    split off, unless the text ends there.
+    """
+    n = len(codes)
+    kind = _KIND[codes]
+    first = np.zeros(n + 1, bool)
+    first[0] = first[n] = True
+    first[1:n] = kind[1:] != kind[:-1]
+    first[ends] = True
+    begins = np.flatnonzero(first)
+    last_of_space = begins[1:][(kind[begins[:-1]] == 3)] - 1
+    inner = np.ones(n + 1, bool)
+    inner[ends] = False
+    last_of_space = last_of_space[inner[last_of_space + 1]]
+    first[last_of_space] = True
+    first[last_of_space[codes[last_of_space] == 32] + 1] = False
+    return np.flatnonzero(first[:n])
+
+
 class Encoder:
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         os.environ.setdefault("RAYON_NUM_THREADS", "1")
-        from nearpattern import _tokenizer_assets
-        import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.pieces = regex.compile(_tokenizer_assets.PATTERN).findall
         self.special = tuple(t.content for t in self.tokenizer.get_added_tokens_decoder().values())
         self.clear()
 
     def clear(self) -> None:
-        self.place: dict[str, int] = {}
-        self.ids = np.zeros(1 << 16, np.int32)
-        self.starts = np.zeros(1 << 16, np.int64)
-        self.counts = np.zeros(1 << 16, np.int64)
-        self.used = 0
-
-    def _learn(self, fresh: list[str]) -> None:
-        n = len(self.place)
-        encoded = [e.ids for e in self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)]
+        self.known = np.zeros(0, np.uint64)
+        self.place = np.zeros(0, np.int64)
+        self.bounds = np.zeros(1, np.int64)
+        self.ids = np.zeros(0, np.int32)
+
+    def _learn(self, hashes: np.ndarray, pieces: list[str]) -> None:
+        encoded = [e.ids for e in self.tokenizer.encode_batch_fast(pieces, add_special_tokens=False)]
         counts = np.fromiter(map(len, encoded), np.int64, len(encoded))
         flat = np.fromiter((i for ids in encoded for i in ids), np.int32, int(counts.sum()))
-        while self.used + len(flat) > len(self.ids):
-            self.ids = np.concatenate((self.ids, np.zeros_like(self.ids)))
-        while n + len(fresh) > len(self.starts):
-            self.starts, self.counts = (np.concatenate((x, np.zeros_like(x))) for x in (self.starts, self.counts))
-        self.ids[self.used : self.used + len(flat)] = flat
-        self.counts[n : n + len(fresh)] = counts
-        self.starts[n : n + len(fresh)] = self.used + np.cumsum(counts) - counts
-        self.place.update(zip(fresh, range(n, n + len(fresh))))
-        self.used += len(flat)
-
-    def _plain(self, text: str) -> bool:
-        raw = text.encode()
-        return (text.isascii() or int(np.frombuffer(raw, np.uint8).max()) < 0xC9) and not any(s in text for s in self.special)
+        places = len(self.bounds) - 1 + np.arange(len(pieces))
+        self.bounds = np.concatenate((self.bounds, self.bounds[-1] + np.cumsum(counts)))
+        self.ids = np.concatenate((self.ids, flat))
+        at = np.searchsorted(self.known, hashes)
+        self.known, self.place = np.insert(self.known, at, hashes), np.insert(self.place, at, places)
+
+    def _find(self, hashes: np.ndarray) -> np.ndarray:
+        """Place of each hash in the cache, or -1."""
+        if not len(self.known):
+            return np.full(len(hashes), -1)
+        at = np.minimum(np.searchsorted(self.known, hashes), len(self.known) - 1)
+        return np.where(self.known[at] == hashes, self.place[at], -1)
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         """The ids of each text, as int32 arrays."""
-        if len(self.place) > CACHE:
-            self.clear()
-        out: list[np.ndarray | None] = [None] * len(texts)
-        cut: list[tuple[int, list[str]]] = []
+        out: list[np.ndarray] = [np.zeros(0, np.int32)] * len(texts)
+        covered = []
         for k, text in enumerate(texts):
             if not text:
-                out[k] = np.zeros(0, np.int32)
-            elif self._plain(text):
-                cut.append((k, self.pieces(text)))
-            else:
+                continue
+            if _UNCOVERED.search(text) or any(s in text for s in self.special):
                 out[k] = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.int32)
-        place = self.place
-        fresh = list(dict.fromkeys(p for _, pieces in cut for p in pieces if p not in place))
-        if fresh:
-            self._learn(fresh)
-        if cut:
-            where = np.fromiter((place[p] for _, pieces in cut for p in pieces), np.int64, sum(len(p) for _, p in cut))
-            counts = self.counts[where]
-            ends = np.cumsum(counts)
-            flat = self.ids[np.repeat(self.starts[where] - (ends - counts), counts) + np.arange(ends[-1])]
-            bounds = np.concatenate(([0], ends))[np.concatenate(([0], np.cumsum([len(p) for _, p in cut])))]
-            for (k, _), a, b in zip(cut, bounds[:-1], bounds[1:]):
-                out[k] = flat[a:b]
-        return out  # type: ignore[return-value]
+            else:
+                covered.append(k)
+        if not covered:
+            return out
+        if len(self.known) > CACHE:
+            self.clear()
+        joined = "".join(texts[k] for k in covered)
+        codes = np.frombuffer(joined.encode("utf-32-le"), np.uint32)
+        ends = np.cumsum([len(texts[k]) for k in covered])
+        starts = split_pieces(codes, ends)
+        stops = np.append(starts[1:], len(codes))
+        different, first, which = np.unique(run_hashes(codes, starts, stops), return_index=True, return_inverse=True)
+        places = self._find(different)
+        fresh = np.flatnonzero(places < 0)
+        if len(fresh):
+            self._learn(different[fresh], [joined[a:b] for a, b in zip(starts[first[fresh]].tolist(), stops[first[fresh]].tolist())])
+            places = self._find(different)
+        begin, count = self.bounds[places], self.bounds[places + 1] - self.bounds[places]
+        count = count[which]
+        stop = np.cumsum(count)
+        flat = self.ids[np.repeat(begin[which] - (stop - count), count) + np.arange(stop[-1])]
+        cut = np.concatenate(([0], stop))[np.concatenate(([0], np.searchsorted(starts, ends)))]
+        for k, a, b in zip(covered, cut[:-1], cut[1:]):
+            out[k] = flat[a:b]
+        return out
 
 
 @lru_cache(maxsize=2)
@@ -96,7 +135,7 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def text_runs(texts: list[str | None], most: int = 1 << 20) -> list[tuple[int, int]]:
+def text_runs(texts: list[str | None], most: int = 1 << 21) -> list[tuple[int, int]]:
     """Runs of texts of about ``most`` characters."""
     runs, start, size = [], 0, 0
     for k, text in enumerate(texts):
