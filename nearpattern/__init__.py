@@ -1,0 +1 @@
+"""Graph patterns with nearest-neighbour clauses, on Spark DataFrames."""
