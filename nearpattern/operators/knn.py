@@ -121,7 +121,7 @@ def knn_blocked(left: DataFrame, right: DataFrame, k: int, blocks: int, metric:
     """Exact for any size: every pair of blocks is one group, partial lists are merged. left, right: (u, x)."""
     dim = _dimension(right)
     block = F.pmod(F.xxhash64("u"), F.lit(blocks))
-    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("bigint")
+    every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint")))
     asks = left.select(block.alias("i"), every.alias("j"), F.lit(0).alias("side"), "u", "x")
     asked = right.select(every.alias("i"), block.alias("j"), F.lit(1).alias("side"), "u", "x")
     partial = asks.union(asked.select("i", "j", "side", "u", "x")).groupBy("i", "j").applyInArrow(_in_group(k, dim, metric, exclude_self), RESULT)
@@ -308,7 +308,7 @@ def distance_lists(df: DataFrame, id_col: str, vec_col: str, d_max: float, metri
         return pa.table({"u": np.concatenate(us), "v": np.concatenate(vs), "dist": np.concatenate(ds)})
 
     block = F.pmod(F.xxhash64("u"), F.lit(blocks))
-    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("bigint")
+    every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint")))
     asks = rows.select(block.alias("i"), every.alias("j"), F.lit(0).alias("side"), "u", "x")
     asked = rows.select(every.alias("i"), block.alias("j"), F.lit(1).alias("side"), "u", "x")
     return asks.union(asked).groupBy("i", "j").applyInArrow(kernel, "u bigint, v bigint, dist double")
