@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from nearpattern.llm import decontam, html, linededup, lm, neardup, packing, quality, secrets, sharding, sstable
 from nearpattern.llm.common import read_table
+from nearpattern.llm.oracles import ORACLES as ORACLES
 
 
 def op1_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -54,6 +55,3 @@ def op10_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_near_duplicates, op2_sharding, op3_secret_scan, op4_quality_rules, op5_html_text, op6_line_dedup, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores)
 }
-
-#: DuckDB SQL of the queries that SQL can express.
-ORACLES: dict[str, str] = {}
