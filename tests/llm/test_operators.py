@@ -1,0 +1,303 @@
+"""Operators against brute force on a small odd corpus, and the edge cases that each states."""
+
+from __future__ import annotations
+
+import hashlib
+import random
+import struct
+import zlib
+
+import brute
+import numpy as np
+import pytest
+from conftest import CLASHING
+from pyspark.sql import functions as F
+
+from nearpattern.llm import decontam, html, linededup, lm, neardup, packing, quality, secrets, sharding, sstable, tokens
+from nearpattern.llm import text as T
+
+
+def tuples(df) -> list[tuple]:
+    return [tuple(r) for r in df.collect()]
+
+
+# Text kernels.
+def test_word_hashes_do_not_depend_on_neighbours():
+    a, _ = T.words_of(np.frombuffer(b"alpha beta gamma", np.uint8), np.array([0, 16]))
+    b, _ = T.words_of(np.frombuffer(b"zz beta", np.uint8), np.array([0, 7]))
+    assert a[1] == b[1] and len(set(a.tolist())) == 3
+    c, off = T.words_of(np.frombuffer(b"abab", np.uint8), np.array([0, 2, 2, 4]))
+    assert c[0] == c[1] and off.tolist() == [0, 1, 1, 2]
+
+
+# Operator 1.
+def test_near_duplicates(docs, rows):
+    assert set(tuples(neardup.near_duplicates(docs))) == brute.near_duplicates(rows)
+
+
+def test_near_duplicates_large_group(spark):
+    """Near copies that share buckets but link only in chains and to few others."""
+    rng = random.Random(9)
+    base = [f"w{i}" for i in range(110)]
+    rows = []
+    for k in range(150):
+        w = list(base)
+        for _ in range(rng.randint(0, 5)):
+            w[rng.randrange(110)] = f"e{k}x{rng.randint(0, 9)}"
+        rows.append((k, " ".join(w)))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert set(tuples(neardup.near_duplicates(df))) == brute.near_duplicates(rows)
+
+
+def test_near_duplicates_edges(empty, odd):
+    assert neardup.near_duplicates(empty).count() == 0
+    got = sorted(tuples(neardup.near_duplicates(odd)), key=str)
+    assert (1, 2, 1, True) in got and got.count((1, 2, 1, True)) == 2 and (3, 2, 1, False) in got
+    assert (None, 2, None, True) in got and (2, 0, 2, True) in got
+    kept = neardup.keep_one(odd)
+    assert kept.columns == odd.columns and kept.where("doc_id = 3").count() == 0 and kept.count() == 6
+
+
+def test_sketch_fills_every_coordinate():
+    members = np.array([5, 6, 7], np.uint64)
+    table = neardup.sketches(members, np.array([0, 1, 3]))
+    assert (table < np.uint64(0xFFFFFFFFFFFFFFFF)).all()
+    rng = np.random.default_rng(1)
+    pool = rng.integers(0, 2**63, 1500).astype(np.uint64)
+    a, b = np.unique(pool[:1000]), np.unique(pool[200:1200])
+    t = neardup.sketches(np.concatenate((a, b)), np.array([0, len(a), len(a) + len(b)]), 1024)
+    assert abs((t[0] == t[1]).mean() - 800 / 1200) < 0.06
+
+
+# Operator 2.
+def test_sharding(docs, odd, empty):
+    got = sharding.assign(docs, 24).toPandas()
+    assert len(got) == docs.count()
+    for _, own in got.groupby("shard"):
+        assert sorted(own["slot"]) == list(range(len(own)))
+    moved = got[got["shard"] != got["grown_shard"]]
+    assert (moved["grown_shard"] == 24).all()
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.select("doc_id", "text").collect()}
+    for r in got.itertuples():
+        body = texts[r.doc_id].encode()
+        assert r.size == len(body) + 8 and r.text_crc32 == zlib.crc32(body)
+    assert sharding.assign(odd).count() == 7 and sharding.assign(empty).count() == 0
+
+
+def test_jump_moves_only_to_new_shards():
+    keys = np.arange(20_000)
+    before = sharding.jump(keys, 1)
+    assert (before == 0).all()
+    for n in range(2, 30):
+        now = sharding.jump(keys, n)
+        moved = now != before
+        assert (now[moved] == n - 1).all() and abs(moved.mean() - 1 / n) < 0.02
+        before = now
+
+
+def test_write_shards(docs, spark, tmp_path):
+    sharding.write_shards(docs, str(tmp_path / "s"), 5)
+    back = spark.read.parquet(str(tmp_path / "s"))
+    assert back.count() == docs.count()
+
+
+# Operator 3.
+def test_secret_scan(spark):
+    rng = random.Random(3)
+    data, labels = [], []
+    for k in range(240):
+        words = " ".join(rng.choice(["river", "stone", "market", "lamp"]) for _ in range(20))
+        hexa = "".join(rng.choice("0123456789abcdef") for _ in range(40))
+        card = "".join(rng.choice("0123456789") for _ in range(16))
+        text = {0: f'{words} token = "{hexa}" {words}', 1: f"{words} {card} {words}", 2: f"{words} password={hexa[:18]} {words}", 3: f"{words} build-{hexa[:14]} {words}"}[k % 4]
+        data.append((k, text, "src1", 1))
+        labels.append((k,)) if k < 160 else None
+    df = spark.createDataFrame(data, "doc_id bigint, text string, source string, label int")
+    covered = spark.createDataFrame(labels, "doc_id bigint")
+    got = secrets.scan(df, covered).where("doc_id >= 160").toPandas()
+    want = got["doc_id"] % 4 % 2 == 0
+    assert (got["is_secret"] == want).mean() > 0.95
+    assert secrets.scan(df.limit(0), covered).count() == 0
+    none = spark.createDataFrame([(1, None, None), (2, "", "x"), (None, "abcdef123456789", "test/x")], "doc_id bigint, text string, source string")
+    assert [(r["doc_id"], r["probability"]) for r in secrets.scan(none, covered).collect()] == [(None, 1.0)]
+
+
+# Operator 4.
+def test_quality(docs, rows, odd, empty):
+    got = {r["doc_id"]: r for r in quality.verdicts(docs).collect()}
+    for d, text in rows:
+        r = got[d]
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"], r["base_failed"]) == brute.quality(text), d
+    book = quality.ledger(docs)
+    masks = [r["mask"] for r in book.collect()]
+    bits = quality.POLICIES["full-1"]
+    for r in quality.ablations(book).collect():
+        assert r["failed"] == sum(bool(m & r["bit"]) for m in masks)
+        assert r["only_this_rule"] == sum((m & bits) == r["bit"] for m in masks)
+    kept = quality.keep_good(docs)
+    assert kept.columns == docs.columns
+    assert {r["doc_id"] for r in kept.collect()} == {d for d, r in got.items() if r["kept"]}
+    assert quality.ledger(odd).count() == 7 and quality.keep_good(empty).count() == 0
+
+
+# Operator 5.
+def test_made_pages_are_labelled():
+    rng = random.Random(77)
+    weights = html.train(html.examples([]))
+    right = total = 0
+    for _ in range(100):
+        page, labels = html.made_page(rng)
+        got = html.label(weights, [html.vectors(html.leaves(page))])[0] >= 0.5
+        right += (got == np.array(labels)).sum()
+        total += len(labels)
+    assert right / total > 0.97
+
+
+def test_leaves():
+    page = "<html><head><title>T</title><style>p{}</style></head><body><nav><ul><li><a href='/'>Home</a></li></ul></nav><p>A&amp;B <b>bold<br> x<p>two\n\n lines</p><script>if (a<b) {}</script>&eacute;<!-- no --></body>"
+    assert [b.text for b in html.leaves(page)] == ["Home", "A&B bold x", "two lines", "é"]
+    assert html.leaves(None) == html.leaves("") == []
+
+
+def test_extract_edges(spark):
+    body = "<html><body><nav><ul><li><a href='/a'>menu</a></li></ul></nav><article><h1>Head line here</h1><p>First  of\n all, some words.</p><p>Then more words follow.</p></article><footer>foot</footer></body></html>"
+    df = spark.createDataFrame([(1, "u", body, 5), (2, None, None, 5), (None, "v", "", 5), (4, "w", "<p", 5), (1, "u", body, 5)], "page_id bigint, url string, html string, text int")
+    got = tuples(html.extract(df))
+    text = "Head line here\nFirst of all, some words.\nThen more words follow."
+    assert got.count((1, "u", text, len(text))) == 2 and (2, None, "", 0) in got and (None, "v", "", 0) in got
+    assert html.extract(df.limit(0)).count() == 0
+
+
+# Operator 6.
+def test_line_dedup(docs, rows, odd, empty):
+    want = brute.line_dedup(rows)
+    got = {r[0]: r[1:] for r in tuples(linededup.dedup_lines(docs, report=True))}
+    assert got == want
+    clean = linededup.dedup_lines(docs)
+    assert clean.columns == docs.columns and {r["doc_id"]: r["text"] for r in clean.collect()} == {d: w[0] for d, w in want.items()}
+    assert linededup.dedup_lines(empty).count() == 0
+    assert sorted(tuples(linededup.dedup_lines(odd)), key=str) == sorted(tuples(odd), key=str)
+
+
+# Operator 7.
+def test_packing(docs, rows, odd, empty):
+    pieces = tuples(packing.pack(docs))
+    padding = brute.check_packing(rows, pieces)
+    assert padding < 1024 + 0.02 * sum(p[2] for p in pieces)
+    assert packing.pack(odd).groupBy("sequence_id").agg(F.sum("length")).count() == 1
+    assert packing.pack(empty).count() == 0
+
+
+def test_plan_holds_every_piece():
+    rng = random.Random(5)
+    for size in (16, 64, 1024):
+        histogram = {rng.randint(1, size - 1): rng.randint(1, 40) for _ in range(40)}
+        patterns = packing.plan(dict(histogram), size)
+        held: dict[int, int] = {}
+        for pattern, times in patterns:
+            assert 0 < sum(n * k for n, k in pattern.items()) <= size and times > 0
+            for n, k in pattern.items():
+                held[n] = held.get(n, 0) + k * times
+        assert held == histogram
+        lengths = np.array(sorted(histogram))
+        program = sum(c for _, c in packing.column_generation(lengths, np.array([histogram[n] for n in lengths.tolist()]), size, 5000))
+        assert program >= sum(n * k for n, k in histogram.items()) / size - 1e-6
+        assert sum(t for _, t in patterns) <= 1.03 * program + 2
+
+
+# Operator 8.
+def test_decontamination(spark, docs, rows, odd, empty):
+    rng = random.Random(6)
+    items: list[tuple] = [(i, (t or "")[40:260]) for i, t in rows[:30:3]] + [(100, None), (101, ""), (102, "one"), (103, "zz yy"), (104, "a B c d"), (3, "another text under an id that repeats")]
+    items = list({i: (i, t) for i, t in items}.values())
+    rng.shuffle(items)
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    got = set(tuples(decontam.contamination(docs, bench)))
+    assert got == brute.contamination(rows, items)
+    bad = {d for d, *_, c in got if c}
+    clean = decontam.drop_contaminated(docs, bench)
+    assert clean.columns == docs.columns and {r["doc_id"] for r in clean.collect()} == {d for d, _ in rows} - bad
+    assert decontam.contamination(empty, bench).count() == 0 and decontam.contamination(odd, bench).count() == 7
+    assert not decontam.contamination(docs, bench.limit(0)).where("contaminated").count()
+    longest = {(r["item_id"], r["item_word"], r["doc_id"]): r["n_words"] for r in decontam.longest_matches(docs, bench).collect()}
+    assert longest and all(n >= 13 for n in longest.values())
+
+
+def test_benchmark_in_blocks(spark, docs, rows, monkeypatch):
+    items = [(i, (t or "")[:200]) for i, t in rows[:40]]
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    monkeypatch.setattr(decontam, "BLOCK_WORDS", 500)
+    assert len(decontam.read_blocks(bench)) > 3
+    assert set(tuples(decontam.contamination(docs, bench))) == brute.contamination(rows, items)
+
+
+# Operator 9.
+def test_token_tables(spark, docs, rows, odd, empty):
+    got = sorted(tuples(sstable.round_trip(docs)))
+    start = 0
+    for (d, _), ids, r in zip(rows, brute.token_ids([t for _, t in rows], 2), got):
+        assert r == (d, start, len(ids), zlib.crc32(struct.pack(f"<{len(ids)}I", *ids)))
+        start += len(ids)
+    manifest = sstable.write_table(docs, sstable.fresh_path(spark, "lookup"))
+    assert sstable.lookup(manifest, 3) == brute.token_ids([rows[3][1]], 2)[0]
+    assert sstable.lookup(manifest, 10_000) is None
+    assert sstable.round_trip(odd).count() == 7 and sstable.round_trip(empty).count() == 0
+
+
+def test_table_file_round_trip(tmp_path):
+    path = str(tmp_path / "x.sst")
+    rng = np.random.default_rng(2)
+    data = {int(k): rng.integers(0, 60_000, rng.integers(0, 300)) for k in sorted(set(rng.integers(-(2**62), 2**62, 3000).tolist()))}
+    with open(path, "wb") as sink:
+        writer = sstable.Writer(sink, 2)
+        for k, ids in data.items():
+            writer.add(sstable.sort_key(k), ids)
+        writer.close()
+    reader = sstable.Reader(path)
+    assert len(reader.index) > 3 and [sstable.from_key(k) for k, _ in reader] == list(data)
+    for k in list(data)[::97]:
+        assert reader.get(k).tolist() == data[k].tolist()
+    assert reader.get(12345) is None
+
+
+def test_encoder_equals_library():
+    e = tokens.encoder(tokens.vocabulary())
+    rng = random.Random(8)
+    letters = " \n\t  aéZ9²½.,- \u0085ßñ_ #\r'日"
+    texts = ["".join(rng.choice(letters) for _ in range(rng.randint(0, 40))) for _ in range(3000)]
+    assert [x.tolist() for x in e.encode(texts)] == [e.tokenizer.encode(t, add_special_tokens=False).ids for t in texts]
+
+
+# Operator 10.
+def test_scores(docs, rows, odd, empty):
+    want = brute.base_scores(rows)
+    got = {r["doc_id"]: r for r in lm.score(docs).collect()}
+    assert got.keys() == want.keys()
+    for d, (held, n, known, total, base) in want.items():
+        r = got[d]
+        assert (r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]) == (held, n, known, total)
+        assert r["base_score"] == pytest.approx(base, rel=1e-9) and r["score"] < 0
+    held = [r for r in got.values() if r["held_out"]]
+    assert sum(r["score"] for r in held) > sum(r["base_score"] for r in held)
+    assert lm.score(odd).count() == 7 and lm.score(empty).count() == 0
+
+
+def test_rare_words_are_joined(docs, rows, monkeypatch):
+    monkeypatch.setattr(lm, "FREQUENT", 20)
+    want = brute.base_scores(rows)
+    for r in lm.score(docs).collect():
+        assert r["n_known"] == want[r["doc_id"]][2] and r["base_score"] == pytest.approx(want[r["doc_id"]][4], rel=1e-9)
+
+
+def test_filter_counts_within_a_factor_of_two(docs):
+    texts = docs.where("text is not null")
+    _, _, model = lm.train(texts)
+    counts = model.count(model.keys)
+    assert ((counts >= model.counts / 2.1) & (counts <= model.counts * 2.1)).mean() > 0.999
+    assert (model.count(T.mix(np.arange(10_000, dtype=np.uint64))) > 0).mean() < 0.01
+    assert 0 < model.fill() < 0.01
+
+
+def test_clashing_names_are_real():
+    assert len(set(CLASHING)) == len(CLASHING)
+    assert hashlib.sha256(b"").hexdigest().startswith("e3b0")
