@@ -196,9 +196,11 @@ def knn_refine(df: DataFrame, id_col: str, vec_col: str, k: int, rounds: int = 8
     """Approximate: random lists improved by neighbours of neighbours until few entries change."""
     rows = stage(_prepared(df, id_col, vec_col), "vectors")
     dim, n = _dimension(rows), rows.count()
-    groups = max(1, n // (2 * (k + 1)))
-    coded = rows.withColumn("leaf", F.pmod(F.xxhash64("u", F.lit(seed)), F.lit(groups)))
-    lists = stage(_leaf_lists(coded, ["leaf"], k, dim, metric), "lists")
+    groups = max(1, n // (k + 1))
+    # Several random groupings, so that no group's members list only each other.
+    coded = rows.withColumn("turn", F.explode(F.array(*(F.lit(seed + t) for t in range(3)))))
+    coded = coded.withColumn("leaf", F.pmod(F.xxhash64("u", "turn"), F.lit(groups)))
+    lists = stage(_leaf_lists(coded, ["turn", "leaf"], k, dim, metric), "lists")
     for _ in range(rounds):
         better = stage(_propagate(lists, rows, k, dim, metric, sample or k), "lists")
         changed = better.join(lists.select("u", "v"), ["u", "v"], "left_anti").count()

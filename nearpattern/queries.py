@@ -279,7 +279,7 @@ add("size_bounds", _bounds, "SELECT * FROM (VALUES ('triangle', 30.0::DOUBLE, 't
 # Surrounding operators.
 _PRODUCT = f"WITH e AS ({R.EDGE_SQL[13]})"
 add("project_vars", _on_store(lambda s: L.evaluate(s, Pattern(W.two_hop(10).items, ("x", "z")))), f"SELECT DISTINCT x, z FROM ({R.pattern_sql(W.two_hop(10))})")
-add("filter_nodes", lambda s, d: table(s, d, "part").where(F.col("p_size").between(5, 15) & F.col("p_type").like("%a%") & ~F.col("p_brand").isin("Brand#1", "Brand#3") & ~F.col("p_name").eqNullSafe(F.lit(None))).select("p_partkey", "p_brand"), "SELECT p_partkey, p_brand FROM part WHERE p_size BETWEEN 5 AND 15 AND p_type LIKE '%a%' AND p_brand NOT IN ('Brand#1', 'Brand#3') AND p_name IS DISTINCT FROM NULL")
+add("filter_nodes", lambda s, d: table(s, d, "part").where(F.col("p_size").between(5, 15) & F.col("p_type").like("%A%") & ~F.col("p_brand").isin("Brand#1", "Brand#3") & ~F.col("p_name").eqNullSafe(F.lit(None))).select("p_partkey", "p_brand"), "SELECT p_partkey, p_brand FROM part WHERE p_size BETWEEN 5 AND 15 AND p_type LIKE '%A%' AND p_brand NOT IN ('Brand#1', 'Brand#3') AND p_name IS DISTINCT FROM NULL")
 add("has_neighbor", _on_store(lambda s: s.edges.where("p = 13").join(s.prefix("vec", 5).toDF("s", "o"), ["s", "o"], "left_semi").select("s", "o")), f"{_PRODUCT} SELECT s, o FROM e WHERE EXISTS (SELECT 1 FROM ({_VEC}) n WHERE n.rank <= 5 AND n.u = e.s AND n.v = e.o)")
 add("no_reverse", _on_store(lambda s: s.nodes("vec").join(s.prefix("vec", 1).select(F.col("v").alias("u")), "u", "left_anti")), f"WITH n AS ({_VEC}) SELECT DISTINCT u FROM n WHERE u NOT IN (SELECT v FROM n WHERE rank <= 1)")
 add("degree_with_zero", _on_store(lambda s: s.nodes("vec").join(s.edges.where("p = 10").groupBy(F.col("o").alias("u")).agg(F.count("*").alias("n")), "u", "left").select("u", F.coalesce("n", F.lit(0)).cast("bigint").alias("n"))), f"WITH v AS (SELECT {R.tag('vec', 'vec_id')} AS u FROM embeddings) SELECT v.u AS u, coalesce(c.n, 0) AS n FROM v LEFT JOIN (SELECT o, count(*) AS n FROM ({R.EDGE_SQL[10]}) GROUP BY o) c ON v.u = c.o")
