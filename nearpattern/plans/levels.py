@@ -3,7 +3,9 @@
 For each binding the item with the fewest candidates proposes values for the next
 variable, and the other items that mention it verify them by semi-joins. The item
 is chosen row by row from joined candidate counts; all items' proposals form one
-keyed relation, so that a level is one join whatever the rows chose.
+keyed relation, so that a level is one join whatever the rows chose. With
+``generator='average'`` the item with the fewest candidates on average proposes for
+all rows: fewer joins, but without the bound on skewed data.
 
 The variable is chosen by an ordering policy, once for the pattern ('static'), once
 a level from the counts of the current bindings ('level'), or row by row ('row').
@@ -48,6 +50,7 @@ class Options:
     lonely: str = "last"
     order: tuple[str, ...] = ()
     merge_mutual: bool = False
+    generator: str = "row"
     measure: bool = False
 
 
@@ -60,7 +63,7 @@ def _project(store: Store, item: Item, columns: list[str]) -> DataFrame:
     return df.select(*columns).distinct() if len(columns) < len(item.vars) else df.select(*columns)
 
 
-def propose(store: Store, bindings: DataFrame, items: Sequence[Item], x: str, bound: Sequence[str]) -> DataFrame:
+def propose(store: Store, bindings: DataFrame, items: Sequence[Item], x: str, bound: Sequence[str], generator: str = "row") -> DataFrame:
     """The bindings extended by every value of x that all items allow."""
     own = [(i, [v for v in i.vars if v in bound]) for i in _touching(items, x)]
     frames = [_project(store, i, [*b, x]) for i, b in own]
@@ -73,6 +76,14 @@ def propose(store: Store, bindings: DataFrame, items: Sequence[Item], x: str, bo
         k = min(range(len(own)), key=lambda j: totals[own[j][0]].n)
         values = reduce(lambda a, f: a.join(f, x, "left_semi"), [f for j, f in enumerate(frames) if j != k], frames[k])
         return bindings.crossJoin(values) if bound else values
+    if generator == "average":
+        counts = count_items(store, [i for i, _ in own])
+        k = min(range(len(own)), key=lambda j: (counts[own[j][0]].candidates(x, frozenset(own[j][1]), "range"), not own[j][1]))
+        out = bindings.join(frames[k], own[k][1]) if own[k][1] else bindings.crossJoin(frames[k])
+        for j, ((_, b), f) in enumerate(zip(own, frames)):
+            if j != k:
+                out = out.join(f, [*b, x], "left_semi")
+        return out
     sizes: list[Column] = []
     for k, ((i, b), f) in enumerate(zip(own, frames)):
         if b:
@@ -199,7 +210,7 @@ def evaluate(store: Store, pattern: Pattern, options: Options = Options(), trace
         if not x:
             break  # the rest are lonely variables outside the head: every binding has a value for them
         seed = store.spark.range(1).select() if bindings is None else bindings
-        bindings = _filters(propose(store, seed, full.items, x, bound), full, [*bound, x], x).select(*bound, x)
+        bindings = _filters(propose(store, seed, full.items, x, bound, options.generator), full, [*bound, x], x).select(*bound, x)
         bound.append(x)
         if options.measure:
             bindings = stage(bindings, "bindings")
@@ -234,7 +245,7 @@ def _by_row(store: Store, pattern: Pattern, options: Options, trace: Trace) -> D
             chosen = {pattern.vars[k]: df.where(F.col("_pick") == k).select(*bound) for k in tally}
             trace.orders += [((*bound, pattern.vars[k]), n) for k, n in tally.items()]
         for x, part in chosen.items():
-            grown = _filters(propose(store, part, pattern.items, x, bound), pattern, [*bound, x], x)
+            grown = _filters(propose(store, part, pattern.items, x, bound, options.generator), pattern, [*bound, x], x)
             key = known | {x}
             names = [v for v in pattern.vars if v in key]
             grown = stage(grown.select(*names), "rows")

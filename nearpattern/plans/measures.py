@@ -30,6 +30,7 @@ RUNNERS: dict[str, Callable[[Store, Pattern], DataFrame]] = {
     "distinct": lambda s, p: L.evaluate(s, p, L.Options(counts="distinct")),
     "eager": lambda s, p: L.evaluate(s, p, L.Options(lonely="eager")),
     "merged": lambda s, p: L.evaluate(s, p, L.Options(merge_mutual=True)),
+    "lean": lambda s, p: L.evaluate(s, p, L.Options(generator="average", merge_mutual=True)),
     "cells": lambda s, p: eval_cells(s, p),
     "postpone": lambda s, p: B.eval_postpone(s, p),
     "materialized": lambda s, p: B.eval_materialized(s, p),

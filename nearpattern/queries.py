@@ -51,20 +51,20 @@ def _pattern(name: str, p: Pattern, strategies: str = "") -> None:
 
 
 # Workloads.
-_ALL = "free component level row distinct cells postpone materialized pairwise"
+_ALL = "free lean component level row distinct cells postpone materialized pairwise"
 _pattern("q1_near", W.q1(), _ALL)
 _pattern("q1b_mutual", W.q1(mutual=True), _ALL + " merged")
-_pattern("q2_path", W.q2(), "free row cells postpone materialized pairwise")
+_pattern("q2_path", W.q2(), "free lean row cells postpone materialized pairwise")
 _pattern("q2b_mutual_path", W.q2(mutual=True), "free component cells postpone pairwise")
 _pattern("q2t_triangle", W.q2(closed=True), "free component postpone pairwise")
-_pattern("q3_sibling", W.q3(), "free row cells postpone materialized pairwise")
+_pattern("q3_sibling", W.q3(), "free lean row cells postpone materialized pairwise")
 _pattern("q3_nation", W.q3(nation=3), "postpone")
 _pattern("q3_orders", W.q3_orders(), "postpone")
-_pattern("q4_twins", W.q4(), "free row cells postpone materialized pairwise")
+_pattern("q4_twins", W.q4(), "free lean row cells postpone materialized pairwise")
 _pattern("q4_same_user", W.q4(same_user=True), "postpone")
-_pattern("q5_lonely", W.q5(5), "free eager postpone materialized pairwise")
+_pattern("q5_lonely", W.q5(5), "free lean eager postpone materialized pairwise")
 _pattern("diamond_plain", W.diamond_plain(), "cells pairwise")
-_pattern("diamond_similar", W.diamond_similar(), "free component row cells postpone pairwise merged")
+_pattern("diamond_similar", W.diamond_similar(), "free lean component row cells postpone pairwise merged")
 _pattern("two_hop", W.two_hop(), "pairwise")
 _pattern("two_hop_mutual", W.two_hop(10), "free cells postpone")
 _pattern("bgp_triangle", W.triangle(), "free cells pairwise")
