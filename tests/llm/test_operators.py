@@ -10,7 +10,7 @@ import zlib
 import brute
 import numpy as np
 import pytest
-from conftest import CLASHING
+from corpus_rows import CLASHING
 from pyspark.sql import functions as F
 
 from nearpattern.llm import decontam, html, linededup, lm, neardup, packing, quality, secrets, sharding, sstable, tokens
