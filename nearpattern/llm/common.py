@@ -28,10 +28,41 @@ def fresh_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
-def stage(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors."""
+class temporary:
+    """Tables staged inside this context are deleted at its end, but for those kept."""
+
+    _open: list[temporary] = []
+
+    def __init__(self, spark: SparkSession) -> None:
+        self.spark, self.paths = spark, []
+
+    def __enter__(self) -> temporary:
+        temporary._open.append(self)
+        return self
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        """Spare the tables that ``df`` reads."""
+        read = df.inputFiles()
+        self.paths = [p for p in self.paths if not any(p.rpartition("/")[2] in f for f in read)]
+        return df
+
+    def __exit__(self, *_: object) -> None:
+        temporary._open.remove(self)
+        for p in self.paths:
+            path = self.spark._jvm.org.apache.hadoop.fs.Path(p)
+            path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def stage(df: DataFrame, tag: str, small: bool = False) -> DataFrame:
+    """Write ``df`` to the shared folder and read it back: cuts the lineage and survives lost executors.
+
+    With ``small`` the rows are rebalanced first, so that a table of a few MB is one
+    file and not one for each partition; a large one still has many.
+    """
     path = fresh_path(df.sparkSession, tag)
-    df.write.parquet(path)
+    if temporary._open:
+        temporary._open[-1].paths.append(path)
+    (df.hint("rebalance") if small else df).write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nearpattern.llm import text as T
-from nearpattern.llm.common import narrow, semi_join, small_batches, stage
+from nearpattern.llm.common import narrow, semi_join, small_batches, stage, temporary
 from nearpattern.llm.components import components
 
 SHINGLE, ROWS, BANDS = 5, 6, 32
@@ -139,7 +139,7 @@ def _merge(labels: DataFrame | None, links: DataFrame) -> DataFrame:
         return new
     moved = new.select(F.col("node").alias("label"), F.col("label").alias("root"))
     old = labels.join(moved, "label", "left").select("node", F.coalesce("root", "label").alias("label"))
-    return stage(old.union(new.join(labels.select("node"), "node", "left_anti")), "labels")
+    return stage(old.union(new.join(labels.select("node"), "node", "left_anti")), "labels", small=True)
 
 
 def _hub_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -162,7 +162,7 @@ def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     prefix = stage(front.select("node", "label", "n", "shingle", "at"), "prefixes")
     by_label = prefix.groupBy("shingle", "label").agg(F.count("*").alias("k"))
     mixed = by_label.groupBy("shingle").agg(F.max_by("label", "k").alias("main"), F.count("*").alias("labels")).where("labels > 1").select("shingle", "main")
-    rows = stage(prefix.join(mixed, "shingle"), "mixed")
+    rows = stage(prefix.join(mixed, "shingle"), "mixed", small=True)
     # Only rows outside a shingle's main label start a pair, so a large component isn't paired with itself.
     few = rows.where("label <> main").select("shingle", *(F.col(c).alias(f"x_{c}") for c in ("node", "label", "n", "at")))
     least = F.least(F.col("n") - F.col("at"), F.col("x_n") - F.col("x_at"))
@@ -173,16 +173,16 @@ def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first, count)."""
-    labels = _merge(None, stage(_hub_links(members, sets, percent), "links"))
+    labels = _merge(None, stage(_hub_links(members, sets, percent), "links", small=True))
     known = members.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
-    live = stage(known.join(apart, "key").select("node", "label").distinct(), "live")
+    live = stage(known.join(apart, "key").select("node", "label").distinct(), "live", small=True)
     if live.isEmpty():
         return labels
     links = _prefix_links(live, sets, percent)
     of = live.select(F.col("node").alias("a"), F.col("label").alias("la"))
     to = live.select(F.col("node").alias("b"), F.col("label").alias("lb"))
-    return _merge(labels, stage(links.join(of, "a").join(to, "b").select(F.col("la").alias("a"), F.col("lb").alias("b")).distinct(), "links"))
+    return _merge(labels, stage(links.join(of, "a").join(to, "b").select(F.col("la").alias("a"), F.col("lb").alias("b")).distinct(), "links", small=True))
 
 
 def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -198,14 +198,15 @@ def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id",
     seal = ["n_shingles", "seal_a", "seal_b"]
     nodes = stage(linked.groupBy(*seal).agg(F.min("doc_id").alias("node"), F.min_by("bands", "doc_id").alias("bands")), "nodes")
 
-    spread = nodes.select(F.explode("bands").alias("key"), "node", F.col("n_shingles").alias("n"))
-    shared = spread.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("count")).where("count > 1")
-    members = stage(spread.join(shared, "key"), "buckets")
-    wanted = members.select("node").distinct()
-    sets = stage(semi_join(texts.withColumnRenamed("doc_id", "node"), wanted, "node").mapInArrow(_set_kernel, f"node {kind}, seal_a bigint, members array<bigint>"), "sets")
-    if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # ids that repeat: one set a node
-        sets = stage(sets.join(nodes.select("node", "seal_a"), ["node", "seal_a"], "left_semi").dropDuplicates(["node"]), "sets")
-    labels = _link_labels(members, sets, percent)
+    with temporary(docs.sparkSession) as scratch:
+        spread = nodes.select(F.explode("bands").alias("key"), "node", F.col("n_shingles").alias("n"))
+        shared = spread.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("count")).where("count > 1")
+        members = stage(spread.join(shared, "key"), "buckets")
+        wanted = members.select("node").distinct()
+        sets = stage(semi_join(texts.withColumnRenamed("doc_id", "node"), wanted, "node").mapInArrow(_set_kernel, f"node {kind}, seal_a bigint, members array<bigint>"), "sets")
+        if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # ids that repeat: one set a node
+            sets = stage(sets.join(nodes.select("node", "seal_a"), ["node", "seal_a"], "left_semi").dropDuplicates(["node"]), "sets")
+        labels = scratch.keep(_link_labels(members, sets, percent))
     placed = nodes.select(*seal, "node").join(labels, "node", "left").select(*seal, F.coalesce("label", "node").alias("component_id"))
     found = linked.select("doc_id", *seal).join(placed, seal).select("doc_id", "n_shingles", "component_id")
     alone = sketched.where("not (n_shingles > 0 and doc_id is not null)").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
@@ -215,4 +216,4 @@ def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id",
 def keep_one(docs: DataFrame, percent: int = 85) -> DataFrame:
     """One document of each group of near-duplicates, with all its columns."""
     gone = near_duplicates(docs, percent).where("not kept").select("doc_id").distinct()
-    return docs.join(stage(gone, "gone"), "doc_id", "left_anti")
+    return docs.join(stage(gone, "gone", small=True), "doc_id", "left_anti")
