@@ -126,6 +126,12 @@ def pattern_sql(pattern: Pattern) -> str:
             tests.append(f"{t}.rank <= {i.k}")
             bind(i.x, f"{t}.u")
             bind(i.y, f"{t}.v")
+        elif isinstance(i, Within) and i.rel == "vec":
+            ctes["vectors"] = f"SELECT {tag('vec', 'vec_id')} AS u, embedding::DOUBLE[] AS e FROM embeddings"
+            tables += [f"vectors {t}", f"vectors {t}b"]
+            tests.append(f"{t}.u <> {t}b.u AND list_distance({t}.e, {t}b.e) <= {i.d}")
+            bind(i.x, f"{t}.u")
+            bind(i.y, f"{t}b.u")
         elif isinstance(i, Within):
             ctes[f"number_{i.rel}"] = _NUMBER_SQL[i.rel]
             tables += [f"number_{i.rel} {t}", f"number_{i.rel} {t}b"]

@@ -58,6 +58,7 @@ class Store:
     numbers: dict[str, DataFrame] = field(default_factory=dict)
     lists: dict[str, DataFrame] = field(default_factory=dict)
     make: Callable[[str], DataFrame] | None = None
+    make_lists: Callable[[str], DataFrame] | None = None
     cache: dict[object, object] = field(default_factory=dict)
 
     @property
@@ -87,6 +88,8 @@ class Store:
 
     def within(self, rel: str, d: float) -> DataFrame:
         """u, v at most d apart: distance lists where they are stored, a band join on numbers otherwise."""
+        if rel not in self.lists and rel not in self.numbers and self.make_lists is not None:
+            self.lists[rel] = self.make_lists(rel)
         if rel in self.lists:
             return self.lists[rel].where(F.col("dist") <= d).select("u", "v")
         rows = self.numbers[rel]
@@ -109,6 +112,16 @@ class Store:
         return out
 
 
+#: Largest distance of the stored distance lists of vectors.
+D_MAX = 1.2
+
+
+def vector_distances(spark: SparkSession, sf_dir: str, d_max: float = D_MAX) -> DataFrame:
+    """u, v, dist of all vectors at most d_max apart."""
+    tag = KINDS["vec"] * TAG
+    return K.distance_lists(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", d_max).select((F.col("u") + tag).alias("u"), (F.col("v") + tag).alias("v"), "dist")
+
+
 _stores: dict[tuple[str, str], Store] = {}
 
 
@@ -119,5 +132,6 @@ def open_store(spark: SparkSession, sf_dir: str) -> Store:
         edges = stage(build_edges(spark, sf_dir).repartition("p", F.col("s") % 8).sortWithinPartitions("p", "s", "o"), "edges", "p")
         numbers = {rel: table(spark, sf_dir, name).select((F.col(key_col) + KINDS[kind] * TAG).alias("u"), F.col(x).alias("x")) for rel, (name, key_col, x, kind) in NUMBERS.items()}
         make = lambda rel: stage(BUILDERS[rel](spark, sf_dir).coalesce(8).sortWithinPartitions("rank", "u"), f"near_{rel}")
-        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make)
+        make_lists = lambda rel: stage(vector_distances(spark, sf_dir).repartition(8, "u").sortWithinPartitions("u", "dist"), "distances")
+        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists)
     return _stores[key]

@@ -121,6 +121,12 @@ def within_pattern(d: float = 0.5, brand: int = 2, brand2: int = 3) -> Pattern:
     return pattern(Edge(Q("p"), P["has_brand"], node_id("brand", brand)), Within(Q("p"), d, Q("p2"), "price"), Edge(Q("p2"), P["has_brand"], node_id("brand", brand2)))
 
 
+def within_vectors(d: float = 1.1, brand: int = 2, event: str = "purchase") -> Pattern:
+    """Q1 with a distance instead of a number of neighbours."""
+    a, b, _, e = q1(1, brand, event).items
+    return pattern(a, b, Within(Q("x"), d, Q("y"), "vec"), e)
+
+
 def unsafe_source(k: int = 5, event: str = "purchase") -> Pattern:
     return pattern(Edge(Q("u"), P[event], Q("y")), Near(Q("x"), k, Q("y")))
 

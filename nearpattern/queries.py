@@ -76,6 +76,7 @@ _pattern("near_constant_source", W.near_constant(10), "cells")
 _pattern("near_constant_target", W.near_constant(10, source=False), "cells")
 _pattern("topic_and_place", W.topic_and_place(), "postpone pairwise")
 _pattern("within_pattern", W.within_pattern(), "postpone pairwise cells")
+_pattern("within_vectors", W.within_vectors(), "free lean postpone pairwise cells")
 _pattern("unsafe_source", W.unsafe_source(), "postpone")
 add("ex4_good_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_GOOD))), R.pattern_sql(W.closing_clause()))
 add("ex4_bad_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_BAD))), R.pattern_sql(W.closing_clause()))
@@ -246,6 +247,56 @@ def _cell_counters(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("cell_counters", _cell_counters)
 
 
+def _replication(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows sent over rows stored for growing grids of cells."""
+    from nearpattern.plans.cells import replication, shares
+    from nearpattern.plans.levels import prepare
+    from nearpattern.plans.relations import count_items
+
+    store = open_store(spark, sf_dir)
+    rows = []
+    for name, p in (("q1_near", W.q1()), ("diamond_similar", W.diamond_similar()), ("bgp_triangle", W.triangle())):
+        full = prepare(store, p)
+        sizes = {i: c.n for i, c in count_items(store, list(full.items)).items()}
+        for cells in (1, 8, 64, 512):
+            grid = shares(full, sizes, cells)
+            rows.append((name, cells, ",".join(f"{v}={n}" for v, n in grid.items()), replication(full, grid, sizes)))
+    return spark.createDataFrame(rows, "workload string, cells int, shares string, replication double")
+
+
+add("cell_replication", _replication)
+
+
+def _materialize_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds of copying and sorting the prefix, of the whole query after it, and of the query without it."""
+    import time
+
+    store = open_store(spark, sf_dir)
+    phases: dict[str, float] = {}
+    began = time.time()
+    B.eval_materialized(store, W.q1(50), seconds=phases).count()
+    phases["with_copy"] = time.time() - began
+    began = time.time()
+    L.evaluate(store, W.q1(50)).count()
+    phases["clause_inside"] = time.time() - began
+    return spark.createDataFrame(list(phases.items()), "phase string, seconds double")
+
+
+add("materialize_cost", _materialize_cost)
+
+
+def _violations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Repeated answers and levels over the instance bound, by workload: all must be 0."""
+    from nearpattern.plans.measures import violations
+
+    store = open_store(spark, sf_dir)
+    rows = [(n, v["repeats"], v["over_bound"]) for n, p in (("q1_near", W.q1()), ("q3_sibling", W.q3()), ("closing", W.closing_clause()), ("two_hop_mutual", W.two_hop(10)), ("bgp_triangle", W.triangle())) for v in [violations(store, p)]]
+    return spark.createDataFrame(rows, "workload string, repeats bigint, over_bound bigint")
+
+
+add("violations", _violations, "SELECT * FROM (VALUES ('q1_near', 0::BIGINT, 0::BIGINT), ('q3_sibling', 0, 0), ('closing', 0, 0), ('two_hop_mutual', 0, 0), ('bgp_triangle', 0, 0)) t(workload, repeats, over_bound)")
+
+
 def _index_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     store = open_store(spark, sf_dir)
     store.relation("vec")
