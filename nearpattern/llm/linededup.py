@@ -2,8 +2,9 @@
 
 A text is split at line feeds. A rolling hash over the hashes of two lines in a
 row ends a chunk wherever it is 0 modulo ``EVERY``, so inserted or removed lines
-shift no boundary beyond their neighbours. A chunk counts as multi-line with two
-lines or with over ``LONG_LINE`` words in its one line. Multi-line chunks whose
+shift no boundary beyond their neighbours. A line of ``ALONE`` characters or more is
+a chunk of its own. A chunk counts as multi-line with two lines or with over
+``LONG_LINE`` words in its one line. Multi-line chunks whose
 hash occurs again anywhere are compared byte by byte; of equal ones the first (by
 document id, then place) stays and the others are removed.
 
@@ -17,14 +18,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nearpattern.llm.common import narrow, stage
+from nearpattern.llm.common import narrow, stage, temporary
 
 EVERY = 3
-LONG_LINE = 50
+LONG_LINE, ALONE = 50, 300
 _MODULUS = 1 << 20
 
-#: Rows of the removal list up to which it is broadcast (a document each, few numbers).
-MAX_BROADCAST_ROWS = 200_000
+#: Spans in all lists up to which the lists are broadcast (two numbers each, at most a row for each span).
+MAX_BROADCAST_SPANS = 1_000_000
 
 
 def _line_hash(line: Column) -> Column:
@@ -35,7 +36,10 @@ def _chunk_starts(lines: Column) -> Column:
     """0-based first lines of the chunks of an array of lines."""
     hashes = F.transform(lines, _line_hash)
     pairs = F.zip_with(F.concat(F.array(F.lit(0)), F.slice(hashes, F.lit(1), F.size(hashes) - 1)), hashes, lambda a, b: F.pmod(a * 31 + b, F.lit(_MODULUS)))
-    ended = F.filter(F.transform(pairs, lambda x, i: F.when(x % EVERY == 0, i + 1)), lambda x: x.isNotNull() & (x < F.size(lines)))
+    alone = F.transform(lines, lambda x: F.length(x) >= ALONE)
+    ahead = F.concat(F.slice(alone, F.lit(2), F.size(alone)), F.array(F.lit(False)))
+    stops = F.zip_with(F.zip_with(pairs, alone, lambda x, own: (x % EVERY == 0) | own), ahead, lambda x, following: x | following)
+    ended = F.filter(F.transform(stops, lambda x, i: F.when(x, i + 1)), lambda x: x.isNotNull() & (x < F.size(lines)))
     return F.concat(F.array(F.lit(0)), ended)
 
 
@@ -68,8 +72,8 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     hashed = _chunked(rows, "doc_id", "seal").where(_multi_line(F.col("body"), F.col("n"))).select("doc_id", "seal", "nth", "first", "n", F.xxhash64("body").alias("key"))
     chunks = stage(hashed.distinct(), "chunks")
     shared = chunks.groupBy("key").agg(F.count("*").alias("places")).where("places > 1").select("key")
-    doubtful = stage(chunks.join(shared, "key"), "doubtful")
-    of = doubtful.groupBy("doc_id", "seal").agg(F.collect_list(F.struct("nth", "first", "n", "key")).alias("spans"))
+    doubtful = stage(chunks.join(shared, "key"), "doubtful", small=True)
+    of = stage(doubtful.groupBy("doc_id", "seal").agg(F.collect_list(F.struct("nth", "first", "n", "key")).alias("spans")), "lists", small=True)
     found = _join_rows(rows, of, "inner")
     lines = found.select("doc_id", "seal", F.split("text", "\n", -1).alias("lines"), F.explode("spans").alias("s"))
     bodies = stage(lines.select("doc_id", "seal", "s.*", F.array_join(F.slice("lines", F.col("s.first") + 1, F.col("s.n")), "\n").alias("body")), "bodies")
@@ -79,9 +83,8 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def _join_rows(rows: DataFrame, lists: DataFrame, how: str) -> DataFrame:
-    """Texts with the lists made for them; the lists are broadcast only when counted small."""
-    lists = stage(lists, "lists")
-    if lists.count() <= MAX_BROADCAST_ROWS:
+    """Texts with the staged lists of spans made for them; the lists are broadcast only when their spans are counted few."""
+    if lists.agg(F.coalesce(F.sum(F.size("spans")), F.lit(0))).first()[0] <= MAX_BROADCAST_SPANS:
         lists = F.broadcast(lists)
     return rows.join(lists, ["doc_id", "seal"], how)
 
@@ -100,7 +103,9 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     With ``report``: doc_id, text, n_lines and n_removed instead of the columns.
     """
-    spans = repeated_chunks(docs, id_col, text_col).groupBy("doc_id", "seal").agg(F.collect_set(F.struct("first", "n")).alias("spans"))
+    with temporary(docs.sparkSession) as scratch:
+        gone = repeated_chunks(docs, id_col, text_col)
+        spans = scratch.keep(stage(gone.groupBy("doc_id", "seal").agg(F.collect_set(F.struct("first", "n")).alias("spans")), "spans", small=True))
     plain = [f"c{i}" for i in range(len(docs.columns))]
     ident, body = (F.col(plain[docs.columns.index(c)]) for c in (id_col, text_col))
     rows = docs.toDF(*plain).select("*", F.coalesce(ident.cast("bigint"), F.lit(-(1 << 63))).alias("doc_id"), F.xxhash64(body).alias("seal"))

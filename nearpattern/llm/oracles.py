@@ -51,7 +51,7 @@ SELECT page_id, url, coalesce(string_agg(block, chr(10) ORDER BY i) FILTER (bloc
 LINE_DEDUP = f"""
 WITH l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS i FROM documents WHERE text IS NOT NULL),
 h AS (SELECT *, ('0x' || substr(md5(line), 1, 5))::BIGINT AS h FROM l),
-b AS (SELECT *, ((lag(h, 1, 0) OVER w * 31 + h) % 1048576) % 3 = 0 AS ended FROM h WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
+b AS (SELECT *, ((lag(h, 1, 0) OVER w * 31 + h) % 1048576) % 3 = 0 OR length(line) >= 300 OR coalesce(length(lead(line) OVER w) >= 300, false) AS ended FROM h WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
 c AS (SELECT *, coalesce(sum(ended::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS chunk FROM b),
 g AS (SELECT doc_id, chunk, count(*) AS n, string_agg(line, chr(10) ORDER BY i) AS body FROM c GROUP BY doc_id, chunk),
 r AS (SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, chunk) > 1 AND (n >= 2 OR len(regexp_extract_all(body, '{_SPACED}')) > 50) AS gone FROM g),

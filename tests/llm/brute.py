@@ -139,10 +139,11 @@ def line_dedup(rows: list[tuple[int, str | None]], every: int = 3) -> dict[int,
     for d, text in sorted(rows):
         own: list[list[str]] = [[]]
         before = 0
-        for line in (text or "").split("\n"):
+        lines = (text or "").split("\n")
+        for k, line in enumerate(lines):
             h = int(hashlib.md5(line.encode()).hexdigest()[:5], 16)
             own[-1].append(line)
-            if (before * 31 + h) % (1 << 20) % every == 0:
+            if (before * 31 + h) % (1 << 20) % every == 0 or len(line) >= 300 or (k + 1 < len(lines) and len(lines[k + 1]) >= 300):
                 own.append([])
             before = h
         chunks[d] = [c for c in own if c]
