@@ -22,7 +22,6 @@ import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -115,27 +114,44 @@ def leaves(page: str | None) -> list[Leaf]:
     return out
 
 
-@lru_cache(maxsize=100_000)
-def _slot(word: str, size: int) -> tuple[int, float]:
-    h = zlib.crc32(word.encode("utf-8", "surrogatepass"))
-    return h % size, 1.0 if h & 0x80000000 else -1.0
+_codes: dict[str, int] = {}
+
+
+def _code(word: str) -> int:
+    """A hash of a word that is kept: low bit the sign, the rest the slot."""
+    found = _codes.get(word)
+    if found is None:
+        if len(_codes) > 200_000:
+            _codes.clear()
+        found = _codes[word] = zlib.crc32(word.encode("utf-8", "surrogatepass"))
+    return found
+
+
+def _slots(words: list[list[str]], size: int, weights: list[list[float]] | None = None) -> np.ndarray:
+    """Signed counts of hashed words, one row for each list."""
+    codes = np.fromiter((_code(w) for own in words for w in own), np.int64, sum(map(len, words)))
+    owner = np.repeat(np.arange(len(words)), [len(own) for own in words])
+    signs = 1.0 - 2.0 * (codes & 1)
+    if weights is not None:
+        signs *= np.fromiter((x for own in weights for x in own), float, len(codes))
+    return np.bincount(owner * size + (codes >> 1) % size, signs, len(words) * size).reshape(len(words), size)
 
 
 def vectors(blocks: list[Leaf]) -> np.ndarray:
-    """One row of inputs for each block."""
+    """One row of inputs for each block, from its whole text."""
     x = np.zeros((len(blocks), INPUTS))
-    for k, b in enumerate(blocks):
-        for depth, step in enumerate(reversed(b.path)):
-            for w in re.findall(r"[a-z0-9]+", step):
-                i, s = _slot("t:" + w, PATH_SIZE)
-                x[k, i] += s * (1.0 if depth < 4 else 0.5)
-        words = b.text.lower().split()
-        for w in words[:200]:
-            i, s = _slot("w:" + w, WORD_SIZE)
-            x[k, PATH_SIZE + i] += s
-        x[k, PATH_SIZE : PATH_SIZE + WORD_SIZE] /= 1 + len(words[:200]) ** 0.5
-        n = len(b.text)
-        x[k, -COUNTS:] = (np.log1p(n) / 6, np.log1p(len(words)) / 5, b.linked / n, sum(c in ".,;:!?" for c in b.text[:2000]) / min(n, 2000) * 10, k / len(blocks), len(b.path) / 8)
+    if not blocks:
+        return x
+    steps = [[(w, 1.0 if depth < 4 else 0.5) for depth, step in enumerate(reversed(b.path)) for w in re.findall(r"[a-z0-9]+", step)] for b in blocks]
+    x[:, :PATH_SIZE] = _slots([[f"<{w}" for w, _ in own] for own in steps], PATH_SIZE, [[d for _, d in own] for own in steps])
+    words = [b.text.lower().split() for b in blocks]
+    n = np.array([len(b.text) for b in blocks], float)
+    m = np.array([len(own) for own in words], float)
+    x[:, PATH_SIZE : PATH_SIZE + WORD_SIZE] = _slots(words, WORD_SIZE) / (1 + np.sqrt(m))[:, None]
+    marks = np.array([sum(b.text.count(c) for c in ".,;:!?") for b in blocks])
+    linked = np.array([b.linked for b in blocks])
+    depth = np.array([len(b.path) for b in blocks])
+    x[:, -COUNTS:] = np.stack((np.log1p(n) / 6, np.log1p(m) / 5, linked / n, marks / n * 10, np.arange(len(blocks)) / len(blocks), depth / 8), axis=1)
     return x
 
 
