@@ -2,7 +2,8 @@
 
 Index building (edges and the vector relation) is timed by itself, as queries run
 on a built index. ``ratios`` holds how many times faster the strategies with
-clauses inside the join are than the others, by workload.
+clauses inside the join are than the others, by workload. ``value`` sums the index, the guarded strategy and
+the operators; the other strategies are listed but not summed.
 """
 
 from __future__ import annotations
@@ -81,7 +82,9 @@ def main() -> None:
         if name in QUERIES:
             timed(name, lambda: drain(QUERIES[name](spark, sf_dir)))
     ratios = {f"{w}_{b}_over_guarded": round(seconds[f"{w}_{b}"] / seconds[f"{w}_guarded"], 2) for w, (_, s) in WORKLOADS.items() for b in s if b != "guarded"}
-    print(json.dumps({"metric": "total_query_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "rows": rows, "ratios": ratios, "sf": sf_dir.rpartition("sf")[2]}))
+    others = {f"{w}_{b}" for w, (_, s) in WORKLOADS.items() for b in s if b != "guarded"}
+    total = round(sum(v for k, v in seconds.items() if k not in others), 3)
+    print(json.dumps({"metric": "guarded_and_index_seconds", "value": total, "unit": "sec", "queries": seconds, "rows": rows, "ratios": ratios, "sf": sf_dir.rpartition("sf")[2]}))
     spark.stop()
 
 
