@@ -32,10 +32,10 @@ def mutual_pairs(knn: DataFrame) -> DataFrame:
     return knn.join(back, ["u", "v"]).select("u", "v", F.greatest("rank", "back").alias("rank"))
 
 
-def write_neighbors(knn: DataFrame, path: str) -> None:
+def write_neighbors(knn: DataFrame, path: str, parts: int = 32) -> None:
     """Long form in folders by rank band (1, 2, 3-4, 5-8, ...), so that a small k skips files."""
     band = F.ceil(F.log2("rank")).cast("int")
-    knn.withColumn("band", band).repartition("band", F.col("u") % 32).sortWithinPartitions("u", "rank").write.mode("overwrite").partitionBy("band").parquet(path)
+    knn.withColumn("band", band).repartition("band", F.pmod(F.xxhash64("u"), F.lit(parts))).sortWithinPartitions("u", "rank").write.mode("overwrite").partitionBy("band").parquet(path)
 
 
 def read_prefix(spark, path: str, k: int) -> DataFrame:

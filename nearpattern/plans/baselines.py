@@ -82,7 +82,7 @@ def eval_materialized(store: Store, pattern: Pattern, options: L.Options = L.Opt
         if isinstance(i, Near):
             prefix = store.relation(i.rel).where(F.col("rank") <= i.k)
             for order in (("u", "v"), ("v", "u")):
-                near[f"{i.rel}#{j}{order[0]}"] = stage(prefix.repartitionByRange(8, *order).sortWithinPartitions(*order), "prefix")
+                near[f"{i.rel}#{j}{order[0]}"] = stage(prefix.repartitionByRange(*order).sortWithinPartitions(*order), "prefix")
             items.append(replace(i, rel=f"{i.rel}#{j}u"))
         else:
             items.append(i)

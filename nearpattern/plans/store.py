@@ -129,9 +129,9 @@ def open_store(spark: SparkSession, sf_dir: str) -> Store:
     """The store of a folder of tables, indexed once in an application."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _stores:
-        edges = stage(build_edges(spark, sf_dir).repartition("p", F.col("s") % 8).sortWithinPartitions("p", "s", "o"), "edges", "p")
+        edges = stage(build_edges(spark, sf_dir).repartitionByRange("p", "s").sortWithinPartitions("p", "s", "o"), "edges", "p")
         numbers = {rel: table(spark, sf_dir, name).select((F.col(key_col) + KINDS[kind] * TAG).alias("u"), F.col(x).alias("x")) for rel, (name, key_col, x, kind) in NUMBERS.items()}
-        make = lambda rel: stage(BUILDERS[rel](spark, sf_dir).coalesce(8).sortWithinPartitions("rank", "u"), f"near_{rel}")
-        make_lists = lambda rel: stage(vector_distances(spark, sf_dir).repartition(8, "u").sortWithinPartitions("u", "dist"), "distances")
+        make = lambda rel: stage(BUILDERS[rel](spark, sf_dir).repartitionByRange("rank", "u").sortWithinPartitions("rank", "u"), f"near_{rel}")
+        make_lists = lambda rel: stage(vector_distances(spark, sf_dir).repartitionByRange("u").sortWithinPartitions("u", "dist"), "distances")
         _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists)
     return _stores[key]
