@@ -30,8 +30,8 @@ from nearpattern.llm.common import narrow, small_batches, stage
 SIZE = 1024
 ROUNDS = 600
 
-#: Parts into which the pieces of a length are dealt so that they are ranked in parallel.
-PARTS = 256
+#: Parts into which the pieces of a length are dealt so that they are ranked in parallel: of remainders, of full pieces.
+PARTS, FULL_PARTS = 32, 4096
 
 Pattern = dict[int, int]
 
@@ -175,7 +175,8 @@ def cut(docs: DataFrame, size: int = SIZE, vocabulary: str | None = None, end_id
 def pack(docs: DataFrame, size: int = SIZE, vocabulary: str | None = None, end_id: int = 0) -> DataFrame:
     """The pieces with sequence_id and offset in the sequence."""
     pieces = stage(cut(docs, size, vocabulary, end_id), "pieces")
-    part = F.pmod(F.xxhash64("doc_id", "start"), F.lit(PARTS)).cast("int").alias("part")
+    parts = F.when(F.col("length") == size, F.lit(FULL_PARTS)).otherwise(F.lit(PARTS))
+    part = F.pmod(F.xxhash64("doc_id", "start"), parts).cast("int").alias("part")
     counts = pieces.groupBy("length", part).count()
     before = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select("length", "part", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("before"))
