@@ -22,6 +22,9 @@ from nearpattern.llm.text import run_hashes
 #: Pieces kept by a worker (about 50 MB); the cache starts anew when it is full.
 CACHE = 1_500_000
 
+#: Pieces encoded in one call, which bounds the library's own objects.
+LEARNED = 20_000
+
 #: Classes of the characters up to U+024F: 0 letter, 1 number, 2 other, 3 white space.
 _KIND = np.full(0x250, 2, np.uint8)
 for _c in range(0x250):
@@ -117,7 +120,9 @@ class Encoder:
         places = self._find(different)
         fresh = np.flatnonzero(places < 0)
         if len(fresh):
-            self._learn(different[fresh], [joined[a:b] for a, b in zip(starts[first[fresh]].tolist(), stops[first[fresh]].tolist())])
+            for a in range(0, len(fresh), LEARNED):
+                some = fresh[a : a + LEARNED]
+                self._learn(different[some], [joined[i:j] for i, j in zip(starts[first[some]].tolist(), stops[first[some]].tolist())])
             places = self._find(different)
         begin, count = self.bounds[places], self.bounds[places + 1] - self.bounds[places]
         count = count[which]
@@ -135,7 +140,7 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def text_runs(texts: list[str | None], most: int = 1 << 21) -> list[tuple[int, int]]:
+def text_runs(texts: list[str | None], most: int = 1 << 20) -> list[tuple[int, int]]:
     """Runs of texts of about ``most`` characters."""
     runs, start, size = [], 0, 0
     for k, text in enumerate(texts):
