@@ -34,8 +34,9 @@ from nearpattern.llm import text as T
 from nearpattern.llm.common import small_batches, stage
 
 FILTER_BITS = 1 << 29
-SEGMENTS = 1024
+SEGMENTS = 1 << 14
 PROBES = 3
+_SEGMENT_SHIFT = T.U64(64 - 14)
 FREQUENT = 1 << 20
 
 #: Tokens that a task combines before it emits counts, and rows of a batch that it emits.
@@ -66,7 +67,7 @@ def _combine(keys: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
     key, n = np.unique(np.concatenate(keys), return_counts=True)
     for a in range(0, len(key), EMITTED):
         some = key[a : a + EMITTED]
-        yield pa.RecordBatch.from_arrays([pa.array((some >> T.U64(54)).astype(np.int32)), pa.array(some.astype(np.int64)), pa.array(n[a : a + EMITTED])], names=["segment", "key", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array((some >> _SEGMENT_SHIFT).astype(np.int32)), pa.array(some.astype(np.int64)), pa.array(n[a : a + EMITTED])], names=["segment", "key", "n"])
 
 
 def _count_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -89,7 +90,7 @@ def _positions(keys: np.ndarray, level: int, probe: int) -> np.ndarray:
     """Bit of a key in the whole filter: its segment's first bit and a hash of key, level and probe."""
     bits = FILTER_BITS // SEGMENTS
     inside = T.mix(keys + T.U64((level * 0x9E3779B97F4A7C15 + probe * 0xC2B2AE3D27D4EB4F) % (1 << 64))) & T.U64(bits - 1)
-    return (keys >> T.U64(54)) * T.U64(bits) + inside
+    return (keys >> _SEGMENT_SHIFT) * T.U64(bits) + inside
 
 
 def _gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
