@@ -120,6 +120,6 @@ def violations(store: Store, p: Pattern, strategy: str = "guarded") -> dict[str,
     repeats = answers.count() - answers.distinct().count()
     trace = bindings(store, p, strategy)
     sizes = {e: c.n for e, c in count_items(store, list(p.edges)).items()}
-    covered = guarantee(p, strategy) in ("thm1", "thm2", "thm3")
+    covered = guarantee(p, strategy) in ("plain", "acyclic", "single_two_cycle")
     bound = instance_bound(p, {e: sizes.get(e, 1) for e in p.edges}, d=max(2, store.edges.select("s").distinct().count())).size if covered else float("inf")
     return {"repeats": repeats, "over_bound": int(max(trace.bindings, default=0) > bound * len(p.items) + 1e-6)}

@@ -325,7 +325,7 @@ def _bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "shape string, rho double, guarantee string")
 
 
-add("size_bounds", _bounds, "SELECT * FROM (VALUES ('triangle', 30.0::DOUBLE, 'thm1'), ('diamond_plain', 40.0, 'thm1'), ('closing', 25.0, 'thm2'), ('q1', 40.0, 'thm2'), ('q2', 45.0, 'thm2'), ('q3', 45.0, 'thm2'), ('q4', 40.0, 'thm2'), ('diamond_similar', 30.0, 'remark')) t(shape, rho, guarantee)")
+add("size_bounds", _bounds, "SELECT * FROM (VALUES ('triangle', 30.0::DOUBLE, 'plain'), ('diamond_plain', 40.0, 'plain'), ('closing', 25.0, 'acyclic'), ('q1', 40.0, 'acyclic'), ('q2', 45.0, 'acyclic'), ('q3', 45.0, 'acyclic'), ('q4', 40.0, 'acyclic'), ('diamond_similar', 30.0, 'targeted_two_cycles')) t(shape, rho, guarantee)")
 
 # Surrounding operators.
 _PRODUCT = f"WITH e AS ({R.EDGE_SQL[13]})"

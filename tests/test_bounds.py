@@ -55,10 +55,10 @@ def test_simplex_on_a_small_program():
 
 
 def test_guarantees():
-    assert guarantee(W.triangle(), "free") == "thm1"
-    assert guarantee(W.q1(), "guarded") == "thm2" and guarantee(W.q1(), "free") is None
-    assert guarantee(W.two_hop(5), "guarded") == "thm3"
-    assert guarantee(W.q2(mutual=True), "guarded") in ("remark", None)
+    assert guarantee(W.triangle(), "free") == "plain"
+    assert guarantee(W.q1(), "guarded") == "acyclic" and guarantee(W.q1(), "free") is None
+    assert guarantee(W.two_hop(5), "guarded") == "single_two_cycle"
+    assert guarantee(W.q2(mutual=True), "guarded") in ("targeted_two_cycles", None)
     assert guarantee(W.q2(closed=True), "guarded") is None
 
 
