@@ -33,7 +33,7 @@ from nearpattern.llm import text as T
 from nearpattern.llm.common import narrow, semi_join, small_batches, stage, temporary
 from nearpattern.llm.components import components
 
-SHINGLE, ROWS, BANDS = 5, 6, 32
+SHINGLE, ROWS, BANDS = 5, 5, 40
 SKETCH = ROWS * BANDS
 
 #: Expected hubs of a bucket, besides its first member.
@@ -213,7 +213,7 @@ def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id",
     return found.union(alone).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
 
 
-def keep_one(docs: DataFrame, percent: int = 85) -> DataFrame:
-    """One document of each group of near-duplicates, with all its columns."""
+def keep_one(docs: DataFrame, percent: int = 80) -> DataFrame:
+    """One document of each group of near-duplicates (similarity 0.8 or more), with all its columns."""
     gone = near_duplicates(docs, percent).where("not kept").select("doc_id").distinct()
     return docs.join(stage(gone, "gone", small=True), "doc_id", "left_anti")

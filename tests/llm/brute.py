@@ -19,7 +19,7 @@ def shingles(text: str | None) -> set[tuple[str, ...]]:
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} or ({tuple(w)} if w else set())
 
 
-def near_duplicates(rows: list[tuple[int, str | None]]) -> set[tuple[int, int, int, bool]]:
+def near_duplicates(rows: list[tuple[int, str | None]], percent: int = 85) -> set[tuple[int, int, int, bool]]:
     sets = {d: shingles(t) for d, t in rows}
     root = {d: d for d in sets}
 
@@ -37,7 +37,7 @@ def near_duplicates(rows: list[tuple[int, str | None]]) -> set[tuple[int, int, i
         ds = sorted(ds)
         both.update((a, b) for i, a in enumerate(ds) for b in ds[i + 1 :])
     for (a, b), n in both.items():
-        if 100 * n >= 85 * (len(sets[a]) + len(sets[b]) - n):
+        if 100 * n >= percent * (len(sets[a]) + len(sets[b]) - n):
             x, y = sorted((find(a), find(b)))
             root[y] = x
     return {(d, len(s), find(d), find(d) == d) for d, s in sets.items()}

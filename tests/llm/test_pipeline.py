@@ -33,7 +33,7 @@ def test_stages(spark, rows, tmp_path):
             assert now == {d: v[0] for d, v in brute.line_dedup(own).items()}
             assert docs.where(F.col("n_chars") != F.length("text")).count() == 0
         elif name == "near-dedup":
-            assert set(now) == {d for d, _, _, kept in brute.near_duplicates(own) if kept}
+            assert set(now) == {d for d, _, _, kept in brute.near_duplicates(own, 80) if kept}
         else:
             assert set(now) == {r[0] for r in brute.contamination(own, items) if not r[5]}
         before = now
