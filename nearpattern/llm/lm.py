@@ -3,9 +3,12 @@
 Counts of words and word pairs of all training documents are summed in Spark and
 stored in one Bloom filter: an n-gram of count c sets the bits of levels 1 to
 1 + floor(log2 c). A lookup probes level after level until one is missing, and so
-returns the count within a factor of two. The filter has ``FILTER_BITS`` bits
-whatever the input (64 MB); more n-grams raise its false-positive rate, which
-``filter_fill`` reports. It is built by segments, each in one task.
+returns the count within a factor of two; no level above the highest real count is
+probed. The filter is built by segments, each in one task and with at least
+``BITS_PER_ENTRY`` bits for each of its level entries, so it grows with the corpus
+and is never more than about a quarter full (``Model.fill``). A filter of at most
+``MAX_FILTER_BYTES`` is broadcast. A larger one stays in its staged segments: the
+n-grams of each slice of texts go to the segments and their levels come back.
 
 Pair probabilities are smoothed towards the word's own, with a weight that grows
 with the context's count as its number of different successors does:
@@ -21,7 +24,7 @@ empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -33,8 +36,10 @@ from pyspark.sql import functions as F
 from nearpattern.llm import text as T
 from nearpattern.llm.common import small_batches, stage
 
-FILTER_BITS = 1 << 29
+BITS_PER_ENTRY = 10
+LEAST_BITS = 1 << 15
 SEGMENTS = 1 << 14
+MAX_FILTER_BYTES = 1 << 26
 PROBES = 3
 _SEGMENT_SHIFT = T.U64(64 - 14)
 FREQUENT = 1 << 20
@@ -86,11 +91,29 @@ def _count_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         yield from _combine(held)
 
 
-def _positions(keys: np.ndarray, level: int, probe: int) -> np.ndarray:
-    """Bit of a key in the whole filter: its segment's first bit and a hash of key, level and probe."""
-    bits = FILTER_BITS // SEGMENTS
-    inside = T.mix(keys + T.U64((level * 0x9E3779B97F4A7C15 + probe * 0xC2B2AE3D27D4EB4F) % (1 << 64))) & T.U64(bits - 1)
-    return (keys >> _SEGMENT_SHIFT) * T.U64(bits) + inside
+def _inside(keys: np.ndarray, level: np.ndarray | int, probe: int, mask: np.ndarray | np.uint64) -> np.ndarray:
+    """Bit of a key in its segment: a hash of key, level and probe."""
+    turn = np.asarray(level).astype(T.U64) * np.array([0x9E3779B97F4A7C15], T.U64) + T.U64(probe * 0xC2B2AE3D27D4EB4F % (1 << 64))
+    return T.mix(keys + turn) & mask
+
+
+def _levels(keys: np.ndarray, at: np.ndarray, table: np.ndarray, start: np.ndarray, size: np.ndarray, top: np.ndarray) -> np.ndarray:
+    """The level each key reaches. ``at`` is its segment's place in start (first byte), size (bits) and top (highest level)."""
+    out = np.zeros(len(keys), np.int16)
+    first, mask, most = (start.astype(T.U64) * T.U64(8))[at], (size.astype(T.U64) - T.U64(1))[at], top[at]
+    live, level = np.arange(len(keys)), 1
+    while len(live := live[most[live] >= level]):
+        for probe in range(PROBES):
+            bit = first[live] + _inside(keys[live], level, probe, mask[live])
+            live = live[(table[(bit >> T.U64(3)).astype(np.int64)] >> (bit & T.U64(7)).astype(np.uint8)) & 1 == 1]
+        out[live] = level
+        level += 1
+    return out
+
+
+def _counts(levels: np.ndarray) -> np.ndarray:
+    """Level j stands for counts from 2^(j-1) to 2^j - 1."""
+    return np.where(levels > 1, 2.0 ** (levels.astype(float) - 1) * 1.36, levels)
 
 
 def _gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
@@ -105,60 +128,62 @@ def _gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.Recor
         yield whole.to_batches()[0]
 
 
+def _top(n: np.ndarray) -> np.ndarray:
+    """1 + floor(log2 n)"""
+    return np.frexp(n.astype(float))[1].astype(np.int64)
+
+
+def _segment(key: np.ndarray, n: np.ndarray) -> bytes:
+    """The bits of one segment, as many as its entries need."""
+    levels = _top(n)
+    size = max(LEAST_BITS, 1 << (BITS_PER_ENTRY * int(levels.sum()) - 1).bit_length())
+    bits = np.zeros(size, bool)
+    keys = np.repeat(key, levels)
+    level = 1 + np.arange(len(keys)) - np.repeat(np.cumsum(levels) - levels, levels)
+    for probe in range(PROBES):
+        bits[_inside(keys, level, probe, T.U64(size - 1))] = True
+    return np.packbits(bits, bitorder="little").tobytes()
+
+
 def _build_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Passes word counts through and returns the filter segments whose n-grams it saw."""
-    size = FILTER_BITS // SEGMENTS // 8
-    table: dict[int, np.ndarray] = {}
+    """Passes word counts through and returns each segment (rows come sorted by segment) with its highest count as n."""
     schema = pa.schema([("segment", pa.int32()), ("key", pa.int64()), ("n", pa.int64()), ("bits", pa.binary())])
+    held = np.zeros(0, np.int32), np.zeros(0, T.U64), np.zeros(0, np.int64)  # the segment that may go on
+
+    def built(segment: np.ndarray, key: np.ndarray, n: np.ndarray, edges: np.ndarray) -> pa.RecordBatch:
+        runs = list(zip(edges[:-1], edges[1:]))
+        return pa.RecordBatch.from_arrays([pa.array(segment[edges[:-1]]), pa.nulls(len(runs), pa.int64()), pa.array([int(n[a:b].max()) for a, b in runs], pa.int64()), pa.array([_segment(key[a:b], n[a:b]) for a, b in runs], pa.binary())], schema=schema)
+
     for batch in _gathered(batches, EMITTED):
-        order = np.argsort(batch.column(0).to_numpy(zero_copy_only=False), kind="stable")
-        segment = batch.column(0).to_numpy(zero_copy_only=False)[order]
-        key = batch.column(1).to_numpy(zero_copy_only=False).astype(np.uint64)[order]
-        n = batch.column(2).to_numpy(zero_copy_only=False)[order]
-        # The segments of a batch lie side by side in a small table while their bits are set.
-        own = np.unique(segment)
-        local = np.concatenate([table.setdefault(int(s), np.zeros(size, np.uint8)) for s in own])
-        shift = np.searchsorted(own, segment) * np.int64(size) - segment * np.int64(size)
-        level, live = 1, np.arange(len(key))
-        while len(live):
-            for probe in range(PROBES):
-                at = _positions(key[live], level, probe)
-                byte, bit = (at >> T.U64(3)).astype(np.int64) + shift[live], at & T.U64(7)
-                for b in range(8):
-                    local[byte[bit == b]] |= np.uint8(1 << b)
-            live = live[n[live] >= (1 << level)]
-            level += 1
-        for k, s in enumerate(own):
-            table[int(s)] = local[k * size : (k + 1) * size].copy()
-        words = (key & T.U64(1)) == 0
+        own = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False).astype(T.U64), batch.column(2).to_numpy(zero_copy_only=False)
+        words = (own[1] & T.U64(1)) == 0
         count = int(words.sum())
-        yield pa.RecordBatch.from_arrays([pa.nulls(count, pa.int32()), pa.array(key[words].astype(np.int64)), pa.array(n[words]), pa.nulls(count, pa.binary())], schema=schema)
-    for s, bits in table.items():
-        yield pa.RecordBatch.from_arrays([pa.array([s], pa.int32()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([bits.tobytes()], pa.binary())], schema=schema)
+        yield pa.RecordBatch.from_arrays([pa.nulls(count, pa.int32()), pa.array(own[1][words].astype(np.int64)), pa.array(own[2][words]), pa.nulls(count, pa.binary())], schema=schema)
+        segment, key, n = (np.concatenate(x) for x in zip(held, own))
+        edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(segment))))
+        if len(edges) > 1:
+            yield built(segment, key, n, edges)
+        held = segment[edges[-1] :], key[edges[-1] :], n[edges[-1] :]
+    if len(held[0]):
+        yield built(*held, np.array([0, len(held[0])]))
 
 
 @dataclass
 class Model:
-    """The filter, the exact counts of the most frequent words, and the corpus totals."""
+    """The filter (empty where it isn't broadcast), the exact counts of the most frequent words, and the corpus totals."""
 
     bits: bytes
+    start: np.ndarray
+    size: np.ndarray
+    top: np.ndarray
     keys: np.ndarray
     counts: np.ndarray
     total: int
     distinct: int
 
     def count(self, keys: np.ndarray) -> np.ndarray:
-        """Counts by repeated membership probes: level j stands for counts from 2^(j-1) to 2^j - 1."""
-        table = np.frombuffer(self.bits, np.uint8)
-        out = np.zeros(len(keys))
-        live, level = np.arange(len(keys)), 1
-        while len(live):
-            for probe in range(PROBES):
-                at = _positions(keys[live], level, probe)
-                live = live[(table[(at >> T.U64(3)).astype(np.int64)] >> (at & T.U64(7)).astype(np.uint8)) & 1 == 1]
-            out[live] = 1.0 if level == 1 else 2.0 ** (level - 1) * 1.36
-            level += 1
-        return out
+        """Counts by repeated membership probes."""
+        return _counts(_levels(keys, (keys >> _SEGMENT_SHIFT).astype(np.int64), np.frombuffer(self.bits, np.uint8), self.start, self.size, self.top))
 
     def exact(self, keys: np.ndarray) -> np.ndarray:
         """Exact counts of frequent words, 0 of others."""
@@ -167,6 +192,10 @@ class Model:
         at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
         return np.where(self.keys[at] == keys, self.counts[at], 0)
 
+    @property
+    def norm(self) -> float:
+        return float(self.total + 0.5 * (self.distinct + 1))
+
     def fill(self) -> float:
         return float(np.unpackbits(np.frombuffer(self.bits, np.uint8)).mean())
 
@@ -177,10 +206,15 @@ def _weight(count: np.ndarray) -> np.ndarray:
 
 def train(docs: DataFrame, text_col: str = "text") -> tuple[DataFrame, DataFrame, Model]:
     """Counts all given documents: rare words with counts, totals (total, distinct), and the model to broadcast."""
+    return _train(docs, text_col)[:3]
+
+
+def _train(docs: DataFrame, text_col: str) -> tuple[DataFrame, DataFrame, Model, DataFrame | None]:
+    """What ``train`` returns, and the staged segments (segment, n, bits) of a filter that is too large to broadcast."""
     spark = docs.sparkSession
     partial = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(_count_kernel, "segment int, key bigint, n bigint")
     summed = partial.repartition("segment").groupBy("segment", "key").agg(F.sum("n").alias("n"))
-    built = stage(summed.mapInArrow(_build_kernel, "segment int, key bigint, n bigint, bits binary"), "ngrams")
+    built = stage(summed.sortWithinPartitions("segment").mapInArrow(_build_kernel, "segment int, key bigint, n bigint, bits binary"), "ngrams")
     words = built.where("bits is null").select("key", "n")
     scale = words.groupBy(F.floor(F.log2("n") * 8).cast("int").alias("size")).agg(F.min("n").alias("least"), F.count("*").alias("words"), F.sum("n").alias("total"))
     sizes = sorted(scale.collect(), key=lambda r: -r["size"])  # at most 8 rows for each power of two
@@ -192,18 +226,110 @@ def train(docs: DataFrame, text_col: str = "text") -> tuple[DataFrame, DataFrame
     frequent = words.where(F.col("n") >= least).toArrow()
     keys = frequent["key"].to_numpy().astype(np.uint64)
     order = np.argsort(keys)
-    size = FILTER_BITS // SEGMENTS // 8
-    bits = bytearray(FILTER_BITS // 8)
-    for r in built.where("bits is not null").select("segment", "bits").toLocalIterator():
-        bits[r["segment"] * size : (r["segment"] + 1) * size] = r["bits"]
-    model = Model(bytes(bits), keys[order], frequent["n"].to_numpy()[order], sum(r["total"] for r in sizes), sum(r["words"] for r in sizes))
+    segments = built.where("bits is not null").select("segment", "n", "bits")
+    held = segments.select("segment", "n", F.octet_length("bits").cast("bigint").alias("bytes")).toPandas()
+    fits = int(held["bytes"].sum()) <= MAX_FILTER_BYTES
+    start, length, top = (np.zeros(SEGMENTS, np.int64) for _ in range(3))
+    length[held["segment"]], top[held["segment"]] = held["bytes"], _top(held["n"].to_numpy())
+    start[1:] = np.cumsum(length)[:-1]
+    bits = bytearray(int(length.sum()) if fits else 0)
+    if fits:
+        for r in segments.select("segment", "bits").toLocalIterator():
+            bits[start[r["segment"]] : start[r["segment"]] + length[r["segment"]]] = r["bits"]
+    model = Model(bytes(bits), start, np.maximum(8 * length, 1), top, keys[order], frequent["n"].to_numpy()[order], sum(r["total"] for r in sizes), sum(r["words"] for r in sizes))
     totals = spark.createDataFrame([(model.total, model.distinct)], "total bigint, distinct bigint")
-    return words.where(F.col("n") < least), totals, model
+    return words.where(F.col("n") < least), totals, model, None if fits else segments
 
 
 _DOC = pa.struct([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("known", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
 
 
+def _judged(m: Model, count: Callable[[np.ndarray], np.ndarray], first: int, docs: list[pa.Array], raw: np.ndarray, off: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """A row with the sums of each text (ids and held_out in ``docs``), then one for each of its words that the model has no exact count of."""
+    tokens, pairs, toff = _tokens(raw, off)
+    docs_n = len(off) - 1
+    owner = np.repeat(np.arange(docs_n), np.diff(toff))
+    different, which = np.unique(tokens, return_inverse=True)
+    exact, rough = m.exact(different), count(different)
+    log_base = np.log10((exact + 0.5) / m.norm)
+    prior = (np.where(exact > 0, exact, rough) + 0.5) / m.norm
+    context = np.empty(len(tokens))
+    context[1:] = rough[which[:-1]]
+    context[toff[:-1]] = count(_END & _CLEAR)[0]
+    pair = np.minimum(count(pairs), context)
+    weight = _weight(context)
+    chance = np.where(context > 0, (pair + weight * prior[which]) / np.maximum(context + weight, 1e-300), prior[which])
+    known = exact[which] > 0
+    base = np.bincount(owner[known], log_base[which[known]], docs_n)
+    total = np.bincount(owner, np.log10(chance), docs_n)
+    n_known = np.bincount(owner[known], minlength=docs_n)
+    doc = pa.StructArray.from_arrays([*docs, pa.array(np.diff(toff)), pa.array(n_known), pa.array(base), pa.array(total)], fields=list(_DOC))
+    mine = first + np.arange(docs_n)
+    yield pa.RecordBatch.from_arrays([pa.array(mine), pa.array((T.mix(mine.astype(T.U64)) | T.U64(1)).astype(np.int64)), pa.nulls(docs_n, pa.int32()), doc], names=["row", "key", "times", "doc"])
+    others = np.flatnonzero(~known)
+    if len(others):
+        both, times = np.unique(owner[others] * len(different) + which[others], return_counts=True)
+        yield pa.RecordBatch.from_arrays([pa.array(mine[both // len(different)]), pa.array(different[both % len(different)].astype(np.int64)), pa.array(times.astype(np.int32)), pa.nulls(len(both), _DOC)], names=["row", "key", "times", "doc"])
+
+
+def _slice_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Numbers the slices of texts; none has more rows than a batch, which ``small_batches`` bounds."""
+    nth = TaskContext.get().partitionId() << 30
+    for batch in batches:
+        _, off = T.flatten(batch.column(2))
+        for i, j in T.slices(off):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(j - i, nth)), *(c[i:j] for c in batch.columns)], names=["slice", "doc_id", "held_out", "text"])
+            nth += 1
+
+
+def _ask_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The different words and pairs of each slice, with their segments."""
+    for batch in batches:
+        number = batch.column(0).to_numpy()
+        raw, off = T.flatten(batch.column(1))
+        edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(number)), [len(number)]))
+        for i, j in zip(edges[:-1], edges[1:]):
+            if i == j:
+                continue
+            tokens, pairs, _ = _tokens(raw[off[i] : off[j]], off[i : j + 1] - off[i])
+            key = np.unique(np.concatenate((tokens, pairs)))
+            for a in range(0, len(key), EMITTED):
+                some = key[a : a + EMITTED]
+                yield pa.RecordBatch.from_arrays([pa.array((some >> _SEGMENT_SHIFT).astype(np.int32)), pa.array(np.full(len(some), number[i])), pa.array(some.astype(np.int64))], names=["segment", "slice", "key"])
+
+
+def _probe_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Levels above 0 of the keys asked. Rows come sorted by segment, the segment's bits before its keys."""
+    last, bits, n = -1, b"", 1
+    for batch in _gathered(batches, EMITTED):
+        segment = batch.column(0).to_numpy(zero_copy_only=False)
+        given = np.flatnonzero(batch.column(4).is_valid().to_numpy(zero_copy_only=False))
+        own = [last, *segment[given].tolist()]
+        tables = [bits, *batch.column(4).take(pa.array(given)).to_pylist()]
+        most = np.array([n, *batch.column(3).take(pa.array(given)).to_pylist()], np.int64)
+        last, bits, n = own[-1], tables[-1], int(most[-1])
+        asked = np.flatnonzero(batch.column(4).is_null().to_numpy(zero_copy_only=False))
+        at = np.searchsorted(own, segment[asked], "right") - 1
+        there = np.array(own)[at] == segment[asked]  # a segment without any n-gram has no row
+        asked, at = asked[there], at[there]
+        rows = batch.take(pa.array(asked))
+        length = np.array([len(t) for t in tables], np.int64)
+        level = _levels(rows.column(2).to_numpy(zero_copy_only=False).astype(T.U64), at, np.frombuffer(b"".join(tables), np.uint8), np.cumsum(length) - length, np.maximum(8 * length, 1), _top(most))
+        found = pa.array(np.flatnonzero(level))
+        yield pa.RecordBatch.from_arrays([rows.column(1).take(found), rows.column(2).take(found), pa.array(level[level > 0])], names=["slice", "key", "level"])
+
+
+def _by_segments(rows: DataFrame, segments: DataFrame, judge: Callable[[pa.Table, pa.Table], pa.Table], kind: str) -> DataFrame:
+    """``judge`` over the texts of each slice and the levels of its n-grams, which are probed where the segments lie."""
+    cut = stage(rows.mapInArrow(_slice_kernel, "slice bigint, doc_id bigint, held_out boolean, text string"), "slices")
+    asked = cut.select("slice", "text").mapInArrow(_ask_kernel, "segment int, slice bigint, key bigint")
+    both = segments.select("segment", F.lit(None).cast("bigint").alias("slice"), F.lit(None).cast("bigint").alias("key"), "n", "bits")
+    both = both.union(asked.select("segment", "slice", "key", F.lit(None).cast("bigint"), F.lit(None).cast("binary")))
+    dealt = both.repartition("segment").sortWithinPartitions("segment", F.col("bits").isNull())
+    found = dealt.mapInArrow(_probe_kernel, "slice bigint, key bigint, level smallint")
+    return cut.groupBy("slice").cogroup(found.groupBy("slice")).applyInArrow(judge, kind)
+
+
 def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of each document.
 
@@ -212,9 +338,9 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     spark = docs.sparkSession
     small_batches(spark)
     rows = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc_id"), held_out(F.col(f"`{id_col}`")).alias("held_out"), F.col(f"`{text_col}`").alias("text"))
-    rare, _, model = train(rows.where(~F.col("held_out")))
+    rare, _, model, segments = _train(rows.where(~F.col("held_out")), "text")
     sent = spark.sparkContext.broadcast(model)
-    norm = float(model.total + 0.5 * (model.distinct + 1))
+    norm = model.norm
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m: Model = sent.value
@@ -222,35 +348,25 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
         for batch in batches:
             raw, off = T.flatten(batch.column(2))
             for i, j in T.slices(off):
-                tokens, pairs, toff = _tokens(raw[off[i] : off[j]], off[i : j + 1] - off[i])
-                docs_n = j - i
-                owner = np.repeat(np.arange(docs_n), np.diff(toff))
-                different, which = np.unique(tokens, return_inverse=True)
-                exact, rough = m.exact(different), m.count(different)
-                log_base = np.log10((exact + 0.5) / norm)
-                prior = (np.where(exact > 0, exact, rough) + 0.5) / norm
-                context = np.empty(len(tokens))
-                context[1:] = rough[which[:-1]]
-                context[toff[:-1]] = m.count(_END & _CLEAR)[0]
-                pair = np.minimum(m.count(pairs), context)
-                weight = _weight(context)
-                chance = np.where(context > 0, (pair + weight * prior[which]) / np.maximum(context + weight, 1e-300), prior[which])
-                known = exact[which] > 0
-                base = np.bincount(owner[known], log_base[which[known]], docs_n)
-                total = np.bincount(owner, np.log10(chance), docs_n)
-                n_known = np.bincount(owner[known], minlength=docs_n)
-                inner = [batch.column(0)[i:j], batch.column(1)[i:j], pa.array(np.diff(toff)), pa.array(n_known), pa.array(base), pa.array(total)]
-                doc = pa.StructArray.from_arrays(inner, fields=list(_DOC))
-                mine = row + np.arange(docs_n)
-                row += docs_n
-                yield pa.RecordBatch.from_arrays([pa.array(mine), pa.array((T.mix(mine.astype(T.U64)) | T.U64(1)).astype(np.int64)), pa.nulls(docs_n, pa.int32()), doc], names=["row", "key", "times", "doc"])
-                others = np.flatnonzero(~known)
-                if len(others):
-                    both, times = np.unique(owner[others] * len(different) + which[others], return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(mine[both // len(different)]), pa.array(different[both % len(different)].astype(np.int64)), pa.array(times.astype(np.int32)), pa.nulls(len(both), _DOC)], names=["row", "key", "times", "doc"])
+                yield from _judged(m, m.count, row, [batch.column(0)[i:j], batch.column(1)[i:j]], raw[off[i] : off[j]], off[i : j + 1] - off[i])
+                row += j - i
+
+    def judge(texts: pa.Table, found: pa.Table) -> pa.Table:
+        key, at = np.unique(found["key"].to_numpy().astype(T.U64), return_index=True)
+        count = np.append(_counts(found["level"].to_numpy()[at]), 0.0)
+
+        def looked_up(keys: np.ndarray) -> np.ndarray:
+            if not len(key):
+                return np.zeros(len(keys))
+            near = np.minimum(np.searchsorted(key, keys), len(key) - 1)
+            return count[np.where(key[near] == keys, near, len(key))]
+
+        whole = texts.combine_chunks().to_batches()[0]
+        return pa.Table.from_batches(_judged(sent.value, looked_up, whole["slice"][0].as_py() << 10, [whole["doc_id"], whole["held_out"]], *T.flatten(whole["text"])))
 
     kind = "row bigint, key bigint, times int, doc struct<doc_id:bigint,held_out:boolean,n_tokens:bigint,known:bigint,base:double,score:double>"
-    scored = rows.mapInArrow(kernel, kind).join(rare, "key", "left")
+    parts = rows.mapInArrow(kernel, kind) if segments is None else _by_segments(rows, segments, judge, kind)
+    scored = parts.join(rare, "key", "left")
     found = F.coalesce("n", F.lit(0))
     summed = scored.groupBy("row").agg(
         F.sum(F.col("times") * F.log10((found + 0.5) / F.lit(norm))).alias("rare_base"),

@@ -9,6 +9,7 @@ import zlib
 
 import brute
 import numpy as np
+import pyarrow as pa
 import pytest
 from corpus_rows import CLASHING
 from pyspark.sql import functions as F
@@ -298,6 +299,34 @@ def test_filter_counts_within_a_factor_of_two(docs):
     assert 0 < model.fill() < 0.01
 
 
+def test_filter_grows_with_its_entries():
+    """A segment of many more n-grams than the least one is made for."""
+    rng = np.random.default_rng(4)
+    keys = np.unique(rng.integers(0, 1 << 50, 20_000).astype(np.uint64)) + (np.uint64(5) << np.uint64(50))
+    n = np.minimum(rng.zipf(1.5, len(keys)), 1000)
+    batch = pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), 5, np.int32)), pa.array(keys.astype(np.int64)), pa.array(n)], names=["segment", "key", "n"])
+    (row,) = [r for out in lm._build_kernel(iter([batch.slice(0, 7000), batch.slice(7000)])) for r in out.to_pylist() if r["bits"] is not None]
+    bits = np.frombuffer(row["bits"], np.uint8)
+    assert np.unpackbits(bits).mean() < 0.3 and row["segment"] == 5 and row["n"] == n.max()
+
+    def counts(of, table):
+        return lm._counts(lm._levels(of, np.zeros(len(of), np.int64), table, np.zeros(1), np.array([8 * len(bits)]), lm._top(np.array([row["n"]]))))
+
+    unseen = np.setdiff1d(rng.integers(0, 1 << 50, 20_000).astype(np.uint64) + (np.uint64(5) << np.uint64(50)), keys)
+    assert (counts(unseen, bits) > 0).mean() < 0.03
+    assert (counts(keys, bits) >= n / 2.1).all() and (counts(keys, bits) <= n * 2.1).mean() > 0.95
+    assert counts(keys, np.full(len(bits), 255, np.uint8)).max() <= 2 * n.max()
+
+
+def test_scores_by_segments_equal_those_by_broadcast(docs, odd, empty, monkeypatch):
+    want = sorted(tuples(lm.score(docs)), key=str)
+    monkeypatch.setattr(lm, "MAX_FILTER_BYTES", 0)
+    got = sorted(tuples(lm.score(docs)), key=str)
+    assert [r[:5] for r in got] == [r[:5] for r in want]
+    assert [x for r in got for x in r[5:]] == pytest.approx([x for r in want for x in r[5:]], rel=1e-9)
+    assert lm.score(odd).count() == 7 and lm.score(empty).count() == 0
+
+
 def test_clashing_names_are_real():
     assert len(set(CLASHING)) == len(CLASHING)
     assert hashlib.sha256(b"").hexdigest().startswith("e3b0")
