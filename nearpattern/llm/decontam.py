@@ -10,7 +10,9 @@ The benchmark is read to the driver in blocks of at most ``BLOCK_WORDS`` words,
 each broadcast by itself; any number of blocks is searched one after the other.
 
 Null or empty texts have no words: such documents are clean and such items occur
-nowhere. Items that repeat an id count once. Repeated rows get equal rows.
+nowhere. Every different text of an id is searched, and the id counts once. Texts
+without an id are searched too; all together they count as one item, which
+``items_sha256`` leaves out. Repeated rows get equal rows.
 """
 
 from __future__ import annotations
@@ -40,7 +42,7 @@ class Block:
 
     words: np.ndarray
     woff: np.ndarray
-    ids: list[str]
+    ids: list[str | None]
 
     def suffixes(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Start, words to match and item of every suffix that begins a window."""
@@ -168,11 +170,11 @@ def _shards(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[pa.Array],
         yield build()
 
 
-def _judge(shard: Shard, blocks: list[Block]) -> tuple[np.ndarray, list[list[str]]]:
+def _judge(shard: Shard, blocks: list[Block]) -> tuple[np.ndarray, list[set[str | None]]]:
     """Hit words, and the ids of the items found, of each text."""
     n, docs = len(shard.words), len(shard.woff) - 1
     edges = np.zeros(n + 1, np.int64)
-    items: list[set[str]] = [set() for _ in range(docs)]
+    items: list[set[str | None]] = [set() for _ in range(docs)]
     for block in blocks:
         at, length, item, _ = _places(shard, block)
         np.add.at(edges, at, 1)
@@ -181,17 +183,17 @@ def _judge(shard: Shard, blocks: list[Block]) -> tuple[np.ndarray, list[list[str
         for pair in np.unique(doc * len(block.ids) + item) if len(at) else ():
             items[pair // len(block.ids)].add(block.ids[pair % len(block.ids)])
     covered = np.concatenate(([0], np.cumsum(np.cumsum(edges[:-1]) > 0)))
-    return covered[shard.woff[1:]] - covered[shard.woff[:-1]], [sorted(x) for x in items]
+    return covered[shard.woff[1:]] - covered[shard.woff[:-1]], items
 
 
 def read_blocks(bench: DataFrame, id_col: str = "item_id", text_col: str = "text") -> list[Block]:
     """The benchmark in blocks of bounded size. One aggregate sizes the blocks before anything is collected."""
-    rows = narrow(bench, id_col, text_col).toDF("item_id", "text").where("item_id is not null and text is not null").groupBy("item_id").agg(F.min("text").alias("text"))
+    rows = narrow(bench, id_col, text_col).toDF("item_id", "text").where("text is not null").distinct()
     size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("n")).first()["n"]
     parts = 1 + size // (2 * BLOCK_WORDS)
     out = []
     for part in range(parts):
-        some = rows.where(F.pmod(F.xxhash64("item_id"), F.lit(parts)) == part).select(F.col("item_id").cast("string").alias("item_id"), "text").toArrow().combine_chunks()
+        some = rows.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part).select(F.col("item_id").cast("string").alias("item_id"), "text").toArrow().combine_chunks()
         texts = some["text"].combine_chunks() if some.num_rows else pa.array([], pa.string())
         texts = texts.chunk(0) if isinstance(texts, pa.ChunkedArray) else texts
         raw, off = T.flatten(texts)
@@ -214,7 +216,7 @@ def contamination(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", tex
         for (ids,), shard in _shards(batches):
             hit, items = _judge(shard, [b.value for b in sent])
             n = np.diff(shard.woff)
-            sums = [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items]
+            sums = [hashlib.sha256(",".join(sorted(i for i in x if i is not None)).encode()).hexdigest() for x in items]
             counts = np.array([len(x) for x in items], np.int64)
             yield pa.RecordBatch.from_arrays([ids, pa.array(n), pa.array(hit), pa.array(counts), pa.array(sums, pa.string()), pa.array((hit > 0) & (20 * hit >= n))], names=["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
 

@@ -232,6 +232,15 @@ def test_benchmark_in_blocks(spark, docs, rows, monkeypatch):
     assert set(tuples(decontam.contamination(docs, bench))) == brute.contamination(rows, items)
 
 
+def test_every_text_of_the_benchmark_is_searched(spark):
+    """Texts without an id, and further texts of an id, of which one sorts first."""
+    bench = spark.createDataFrame([(None, "lonely words of nobody"), (1, "a text that sorts first"), (1, "the other text of one"), (1, "the other text of one")], "item_id bigint, text string")
+    docs = spark.createDataFrame([(1, "lonely words of nobody"), (2, "The other text of ONE"), (3, "a text that sorts first, the other text of one; lonely words of nobody"), (4, "clean")], "doc_id bigint, text string")
+    none, one = hashlib.sha256(b"").hexdigest(), hashlib.sha256(b"1").hexdigest()
+    assert set(tuples(decontam.contamination(docs, bench))) == {(1, 4, 4, 1, none, True), (2, 5, 5, 1, one, True), (3, 14, 14, 2, one, True), (4, 1, 0, 0, none, False)}
+    assert [r["doc_id"] for r in decontam.drop_contaminated(docs, bench).collect()] == [4]
+
+
 # Operator 9.
 def test_token_tables(spark, docs, rows, odd, empty):
     got = sorted(tuples(sstable.round_trip(docs)))
