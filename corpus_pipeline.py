@@ -14,8 +14,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeated chunks go from the texts; the documents and their other columns stay."""
-    clean = linededup.dedup_lines(docs)
+    """Repeated chunks, also of one long line with few words, go from the texts; the documents and their other columns stay."""
+    clean = linededup.dedup_lines(docs, long_lines=True)
     return clean.withColumn("n_chars", F.length("text").cast("bigint")) if "n_chars" in docs.columns else clean
 
 

@@ -14,6 +14,7 @@ import pytest
 from corpus_rows import CLASHING
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from nearpattern.llm import decontam, html, linededup, lm, neardup, packing, quality, secrets, sharding, sstable, tokens
 from nearpattern.llm import text as T
 
@@ -180,6 +181,14 @@ def test_line_dedup(docs, rows, odd, empty):
     assert sorted(tuples(linededup.dedup_lines(odd)), key=str) == sorted(tuples(odd), key=str)
 
 
+def test_pipeline_removes_long_lines_of_few_words(spark):
+    passage = "\n".join(" ".join(f"wort{i}{j:03d}" for j in range(45)) for i in range(10))
+    texts = [f"first text\n{passage}\nits end", f"second text\n{passage}\nanother end", "short line\n" + "y" * 300, "other line\n" + "y" * 300, "z" * 299 + "\nlast"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = dict(tuples(corpus_pipeline.line_dedup(spark, df, "")))
+    assert got == {0: texts[0], 1: "second text\nanother end", 2: texts[2], 3: "other line", 4: texts[4]}
+
+
 # Operator 7.
 def test_packing(docs, rows, odd, empty):
     pieces = tuples(packing.pack(docs))
