@@ -7,17 +7,21 @@ bins by hash, the next ``SKETCH`` rounds fill bin i, so every coordinate fills;
 long document is done after one round.
 
 Candidates share a band of ``ROWS`` coordinates. All links are confirmed on the
-whole sets. A bucket isn't expanded into pairs. First a few members of each bucket
-("hubs") are compared with the others, and links are contracted to components.
-What then remains are pairs of different components in one bucket. Those are found
-by rare shingles: similar sets must share one near the front when each is sorted
-from its rarest shingle on, and the places there bound the intersection. So no link
-between different components is left out, and members of a large group of near
-copies meet only those that may still join them.
-
-Equal sets are one node from the start. Null, empty and blank texts have no
-shingles and link with nothing. A null id is never linked. Rows that repeat id and
-text get equal rows.
+whole sets. A bucket isn't expanded into pairs. First each member is compared with
+the first of its bucket, and links are contracted to components. In buckets that
+still hold different components this is done ``ROUNDS`` times more with the first
+member of another component. What then remains are pairs of different components in
+one bucket. Those are found by rare shingles: similar sets must share one near the
+front when each is sorted from its rarest shingle on, and the places there bound the
+intersection. So no link between different components is left out, and members of a
+large group of near copies meet only those that may still join them.
+
+Equal sets are one node from the start, known by a 64-bit hash of the set, so rows
+that repeat an id with another text are documents of their own. Null, empty and
+blank texts have no shingles and link with nothing. A null id is never linked. Rows
+that repeat id and text get equal rows. An empty table gives an empty result; other
+columns are not read. ``keep_one`` leaves one row of each group, also of repeated
+rows, and every row without shingles or id.
 """
 
 from __future__ import annotations
@@ -30,14 +34,14 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nearpattern.llm import text as T
-from nearpattern.llm.common import narrow, semi_join, small_batches, stage, temporary
+from nearpattern.llm.common import MAX_BROADCAST_IDS, narrow, semi_join, small_batches, stage, temporary
 from nearpattern.llm.components import components
 
 SHINGLE, ROWS, BANDS = 5, 5, 40
 SKETCH = ROWS * BANDS
 
-#: Expected hubs of a bucket, besides its first member.
-HUBS = 3
+#: Further rounds in which the undecided members of a bucket meet one more member.
+ROUNDS = 1
 
 
 def shingle_sets(raw: np.ndarray, off: np.ndarray, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -90,10 +94,14 @@ def band_keys(table: np.ndarray, rows: int = ROWS) -> np.ndarray:
     return T.mix(keys)
 
 
-def _totals(values: np.ndarray, soff: np.ndarray) -> np.ndarray:
-    sums = np.zeros(len(values) + 1, T.U64)
-    np.cumsum(values, out=sums[1:])
-    return sums[soff[1:]] - sums[soff[:-1]]
+def set_ids(members: np.ndarray, soff: np.ndarray) -> np.ndarray:
+    """A hash of each whole set."""
+    out = np.diff(soff).astype(T.U64)
+    for salt in (0x51ED270B, 0xA24BAED4):
+        sums = np.zeros(len(members) + 1, T.U64)
+        np.cumsum(T.mix(members ^ T.U64(salt)), out=sums[1:])
+        out = T.mix(out) + sums[soff[1:]] - sums[soff[:-1]]
+    return T.mix(out).astype(np.int64)
 
 
 def _sketch_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -103,18 +111,16 @@ def _sketch_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             members, soff = shingle_sets(raw[off[i] : off[j]], off[i : j + 1] - off[i])
             keys = band_keys(sketches(members, soff)).astype(np.int64)
             lists = pa.ListArray.from_arrays(pa.array(np.arange(0, keys.size + 1, BANDS, dtype=np.int32)), pa.array(keys.ravel()))
-            seals = [_totals(T.mix(members ^ T.U64(s)), soff).astype(np.int64) for s in (0x51ED270B, 0xA24BAED4)]
-            yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], pa.array(np.diff(soff)), *map(pa.array, seals), lists], names=["doc_id", "n_shingles", "seal_a", "seal_b", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], batch.column(2)[i:j], pa.array(np.diff(soff)), pa.array(set_ids(members, soff)), lists], names=["doc_id", "seal", "n_shingles", "node", "bands"])
 
 
 def _set_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        raw, off = T.flatten(batch.column(1))
+        raw, off = T.flatten(batch.column(0))
         for i, j in T.slices(off, 1 << 20):
             members, soff = shingle_sets(raw[off[i] : off[j]], off[i : j + 1] - off[i])
             lists = pa.ListArray.from_arrays(pa.array(soff.astype(np.int32)), pa.array(members.astype(np.int64)))
-            seal = pa.array(_totals(T.mix(members ^ T.U64(0x51ED270B)), soff).astype(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0)[i:j], seal, lists], names=["node", "seal_a", "members"])
+            yield pa.RecordBatch.from_arrays([pa.array(set_ids(members, soff)), lists], names=["node", "members"])
 
 
 def _similar(sizes: tuple[str, str], percent: int) -> Column:
@@ -142,13 +148,10 @@ def _merge(labels: DataFrame | None, links: DataFrame) -> DataFrame:
     return stage(old.union(new.join(labels.select("node"), "node", "left_anti")), "labels", small=True)
 
 
-def _hub_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links of the members of each bucket with its hubs."""
-    share = F.pmod(F.xxhash64("node", F.lit(7)), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    chosen = (F.col("node") == F.col("first")) | (share * F.col("count") < HUBS)
-    hubs = members.where(chosen).select("key", F.col("node").alias("hub"), F.col("n").alias("hub_n"))
-    met = members.join(hubs, "key").where((F.col("node") != F.col("hub")) & _similar(("n", "hub_n"), percent))
-    return _verified(met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct(), sets, percent)
+def _hub_links(met: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links of nodes with the hub of their bucket; met: (node, n, hub, hub_n), a row or more for each pair."""
+    pairs = met.where((F.col("node") != F.col("hub")) & _similar(("n", "hub_n"), percent))
+    return stage(_verified(pairs.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct(), sets, percent), "links", small=True)
 
 
 def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -172,48 +175,81 @@ def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first, count)."""
-    labels = _merge(None, stage(_hub_links(members, sets, percent), "links", small=True))
-    known = members.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-    apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
-    live = stage(known.join(apart, "key").select("node", "label").distinct(), "live", small=True)
-    if live.isEmpty():
-        return labels
-    links = _prefix_links(live, sets, percent)
-    of = live.select(F.col("node").alias("a"), F.col("label").alias("la"))
-    to = live.select(F.col("node").alias("b"), F.col("label").alias("lb"))
-    return _merge(labels, stage(links.join(of, "a").join(to, "b").select(F.col("la").alias("a"), F.col("lb").alias("b")).distinct(), "links", small=True))
-
-
-def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest linked doc_id) and kept (doc_id is the component's) of each document.
-
-    Documents link when 100 * intersection >= percent * union of their shingle sets.
-    """
+    """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first), first with its n."""
+    labels = _merge(None, _hub_links(members.select("node", "n", F.col("first.node").alias("hub"), F.col("first.n").alias("hub_n")), sets, percent))
+    rest = members.select("key", "node", "n")
+    for turn in range(ROUNDS + 1):
+        known = rest.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        apart = known.groupBy("key").agg(F.min(F.struct("label", "node", "n")).alias("least"), F.max(F.struct("label", "node", "n")).alias("most")).where("least.label <> most.label")
+        rest = stage(known.join(apart, "key"), "apart", small=True)
+        if rest.isEmpty():
+            return labels
+        if turn < ROUNDS:
+            # Members of the least component meet one of the greatest, all others one of the least.
+            hub = F.when(F.col("label") == F.col("least.label"), F.col("most")).otherwise(F.col("least"))
+            links = _hub_links(rest.select("node", "n", hub["node"].alias("hub"), hub["n"].alias("hub_n")), sets, percent)
+            labels = _merge(labels, _labelled(links, labels))
+            rest = rest.select("key", "node", "n")
+    live = stage(rest.select("node", "label").distinct(), "live", small=True)
+    return _merge(labels, _labelled(_prefix_links(live, sets, percent), labels))
+
+
+def _labelled(links: DataFrame, labels: DataFrame) -> DataFrame:
+    """Links between the labels of the linked nodes."""
+    out = links
+    for end in ("a", "b"):
+        out = out.join(labels.select(F.col("node").alias(end), F.col("label").alias(f"of_{end}")), end, "left").withColumn(f"of_{end}", F.coalesce(f"of_{end}", end))
+    return stage(out.select(F.col("of_a").alias("a"), F.col("of_b").alias("b")).distinct(), "links", small=True)
+
+
+def _grouped(docs: DataFrame, percent: int, id_col: str, text_col: str) -> DataFrame:
+    """doc_id, seal (hash of the text), n_shingles of each row, and first: the least doc_id and seal of its group if it has company."""
     small_batches(docs.sparkSession)
     texts = narrow(docs, id_col, text_col).toDF("doc_id", "text")
     kind = texts.schema["doc_id"].dataType.simpleString()
-    sketched = stage(texts.mapInArrow(_sketch_kernel, f"doc_id {kind}, n_shingles bigint, seal_a bigint, seal_b bigint, bands array<bigint>"), "sketches")
+    sealed = texts.select("doc_id", "text", F.xxhash64("text").alias("seal"))
+    sketched = stage(sealed.mapInArrow(_sketch_kernel, f"doc_id {kind}, seal bigint, n_shingles bigint, node bigint, bands array<bigint>"), "sketches")
     linked = sketched.where("n_shingles > 0 and doc_id is not null")
-    seal = ["n_shingles", "seal_a", "seal_b"]
-    nodes = stage(linked.groupBy(*seal).agg(F.min("doc_id").alias("node"), F.min_by("bands", "doc_id").alias("bands")), "nodes")
+    nodes = stage(linked.groupBy("node").agg(F.min(F.struct("doc_id", "seal")).alias("first"), F.count("*").alias("rows"), F.first("n_shingles").alias("n"), F.first("bands").alias("bands")), "nodes")
 
     with temporary(docs.sparkSession) as scratch:
-        spread = nodes.select(F.explode("bands").alias("key"), "node", F.col("n_shingles").alias("n"))
-        shared = spread.groupBy("key").agg(F.min("node").alias("first"), F.count("*").alias("count")).where("count > 1")
+        spread = nodes.select(F.explode("bands").alias("key"), "node", "n")
+        shared = spread.groupBy("key").agg(F.min(F.struct("node", "n")).alias("first"), F.count("*").alias("count")).where("count > 1").select("key", "first")
         members = stage(spread.join(shared, "key"), "buckets")
-        wanted = members.select("node").distinct()
-        sets = stage(semi_join(texts.withColumnRenamed("doc_id", "node"), wanted, "node").mapInArrow(_set_kernel, f"node {kind}, seal_a bigint, members array<bigint>"), "sets")
-        if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # ids that repeat: one set a node
-            sets = stage(sets.join(nodes.select("node", "seal_a"), ["node", "seal_a"], "left_semi").dropDuplicates(["node"]), "sets")
+        wanted = members.select("node").distinct().join(nodes, "node").select("first.doc_id").distinct()
+        sets = stage(semi_join(texts, wanted, "doc_id").select("text").mapInArrow(_set_kernel, "node bigint, members array<bigint>"), "sets")
+        if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # rows that repeat
+            sets = stage(sets.dropDuplicates(["node"]), "sets")
         labels = scratch.keep(_link_labels(members, sets, percent))
-    placed = nodes.select(*seal, "node").join(labels, "node", "left").select(*seal, F.coalesce("label", "node").alias("component_id"))
-    found = linked.select("doc_id", *seal).join(placed, seal).select("doc_id", "n_shingles", "component_id")
-    alone = sketched.where("not (n_shingles > 0 and doc_id is not null)").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
-    return found.union(alone).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+    company = nodes.select("node", "first", "rows").join(labels, "node", "left").where("rows > 1 or label is not null").select("node", F.coalesce("label", "node").alias("label"), "first")
+    company = stage(company, "company", small=True)
+    heads = company.groupBy("label").agg(F.min("first").alias("first"))
+    placed = stage(company.select("node", "label").join(heads, "label").select("node", "first"), "groups", small=True)
+    if placed.count() <= MAX_BROADCAST_IDS // 4:
+        placed = F.broadcast(placed)
+    alone = F.when((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull(), F.col("node"))
+    return sketched.select("doc_id", "seal", "n_shingles", alone.alias("node")).join(placed, "node", "left").drop("node")
+
 
+def near_duplicates(docs: DataFrame, percent: int = 85, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, n_shingles, component_id (smallest linked doc_id) and kept (doc_id is the component's) of each document.
 
-def keep_one(docs: DataFrame, percent: int = 80) -> DataFrame:
-    """One document of each group of near-duplicates (similarity 0.8 or more), with all its columns."""
-    gone = near_duplicates(docs, percent).where("not kept").select("doc_id").distinct()
-    return docs.join(stage(gone, "gone", small=True), "doc_id", "left_anti")
+    Documents link when 100 * intersection >= percent * union of their shingle sets.
+    """
+    found = _grouped(docs, percent, id_col, text_col).select("doc_id", "n_shingles", F.coalesce("first.doc_id", "doc_id").alias("component_id"))
+    return found.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+
+
+def keep_one(docs: DataFrame, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row of each group of near-duplicates (similarity 0.8 or more), with all its columns."""
+    plain = [f"c{i}" for i in range(len(docs.columns))]
+    ident, body = (plain[docs.columns.index(c)] for c in (id_col, text_col))
+    rows = docs.toDF(*plain).withColumn("seal", F.xxhash64(body))
+    grouped = stage(_grouped(docs, percent, id_col, text_col).where("first is not null").select(F.col("doc_id").alias(ident), "seal", F.expr("first = struct(doc_id, seal)").alias("stays")), "grouped")
+    key = [ident, "seal"]
+    gone = stage(grouped.where("not stays").select(*key).distinct(), "gone", small=True)
+    again = stage(grouped.where("stays").groupBy(*key).count().where("count > 1").select(*key), "again", small=True)
+    left = rows.join(gone, key, "left_anti")
+    if not again.isEmpty():  # rows that repeat id and text
+        left = left.join(again, key, "left_anti").select(*plain).union(left.join(again, key, "left_semi").dropDuplicates(key).select(*plain))
+    return left.select(*plain).toDF(*docs.columns)

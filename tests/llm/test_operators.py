@@ -57,7 +57,33 @@ def test_near_duplicates_edges(empty, odd):
     assert (1, 2, 1, True) in got and got.count((1, 2, 1, True)) == 2 and (3, 2, 1, False) in got
     assert (None, 2, None, True) in got and (2, 0, 2, True) in got
     kept = neardup.keep_one(odd)
-    assert kept.columns == odd.columns and kept.where("doc_id = 3").count() == 0 and kept.count() == 6
+    assert kept.columns == odd.columns and kept.where("doc_id = 3").count() == 0
+    assert sorted(tuples(kept), key=str) == sorted(set(tuples(odd)) - {(3, "twice the same row here now")}, key=str)
+
+
+def test_near_duplicates_of_repeated_ids(spark):
+    """Two texts under one id are two documents: each keeps its own links."""
+    words = [[f"{c}{i}" for i in range(100)] for c in "ab"]
+    one, two = (" ".join(w) for w in words)
+    near_one, near_two = (" ".join([*w[:-1], "other"]) for w in words)
+    rows = [(5, one), (5, two), (6, near_one), (7, near_two), (8, "clean words of its own that nobody has")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = sorted((r["doc_id"], r["component_id"], r["kept"]) for r in neardup.near_duplicates(df).collect())
+    assert got == [(5, 5, True), (5, 5, True), (6, 5, False), (7, 5, False), (8, 8, True)]
+    assert sorted(tuples(neardup.keep_one(df))) == [(5, one), (5, two), rows[4]]
+    again = spark.createDataFrame([(4, near_one, 1), (5, two, 2), (5, one, 3), (4, near_one, 4), (5, one, 5)], "doc_id bigint, text string, seal int")
+    kept = sorted(tuples(neardup.keep_one(again)))
+    assert [r[:2] for r in kept] == [(4, near_one), (5, two)] and kept[0][2] in (1, 4)
+
+
+def test_near_duplicates_very_long_texts(spark):
+    rng = random.Random(12)
+    long = [f"w{rng.randint(0, 5000)}" for _ in range(120_000)]
+    other = [f"v{rng.randint(0, 5000)}" if rng.random() < 0.01 else w for w in long]
+    rows = [(1, " ".join(long)), (2, " ".join(other)), (3, " ".join(long[:60_000])), (4, " ".join(long).upper())]
+    assert len(rows[0][1]) > 500_000
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert set(tuples(neardup.near_duplicates(df))) == brute.near_duplicates(rows)
 
 
 def test_sketch_fills_every_coordinate():
