@@ -1,25 +1,29 @@
 """Operator 10, language-model scoring with a log-frequency Bloom filter.
 
-Counts of words and word pairs of all training documents are summed in Spark and
-stored in one Bloom filter: an n-gram of count c sets the bits of levels 1 to
-1 + floor(log2 c). A lookup probes level after level until one is missing, and so
-returns the count within a factor of two; no level above the highest real count is
-probed. The filter is built by segments, each in one task and with at least
-``BITS_PER_ENTRY`` bits for each of its level entries, so it grows with the corpus
-and is never more than about a quarter full (``Model.fill``). A filter of at most
-``MAX_FILTER_BYTES`` is broadcast. A larger one stays in its staged segments: the
-n-grams of each slice of texts go to the segments and their levels come back.
-
-Pair probabilities are smoothed towards the word's own, with a weight that grows
-with the context's count as its number of different successors does:
-    P(w | h) = (c(h w) + m(h) P(w)) / (c(h) + m(h)),  m(h) = 2 c(h)^0.75
+Counts of words, pairs and triples of all training documents go into one Bloom
+filter: an n-gram of count c sets the bits of levels 1 to 1 + floor(log2 c). A lookup
+probes level after level until one is missing, and so returns the count within a
+factor of two; no level above the highest real count is probed. The filter is built
+by segments of the key space, as many as the text needs (``segment_bits``), each in
+one task and with at least ``BITS_PER_ENTRY`` bits for each of its level entries. So
+it grows with the corpus and is never more than about a quarter full.
+
+Of up to ``MAX_BROADCAST_TEXT`` bytes of training text the filter is broadcast (it
+can't hold more than 4 bytes for each byte of text). Beyond that every slice of
+texts sends its different n-grams, with their counts in training documents, to the
+segments once; a segment's task sums them, builds the filter's bits and returns the
+levels that it probes for each slice. Both ways give the same scores.
+
+Probabilities are smoothed towards the shorter context's, with a weight that grows
+with the context's count c as its number of different successors does:
+    P(w | h) = (c(h w) + m(h) P(w | shorter h)) / (c(h) + m(h)),  m(h) = W c(h)^0.75
 
 The base score needs exact counts. Words of the highest counts, at most
 ``FREQUENT`` of them, are broadcast; other words' occurrences go to a join.
 
-Null texts are empty: their one token is the end. A null id is a training
-document. Repeated rows are counted and scored each. An empty table gives an
-empty result.
+Null texts are empty: their one token is the end. A null id is a training document.
+Repeated rows are counted and scored each. Very long texts are read whole. Other
+columns are not read. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -36,59 +40,103 @@ from pyspark.sql import functions as F
 from nearpattern.llm import text as T
 from nearpattern.llm.common import small_batches, stage
 
-BITS_PER_ENTRY = 10
-LEAST_BITS = 1 << 15
-SEGMENTS = 1 << 14
-MAX_FILTER_BYTES = 1 << 26
-PROBES = 3
-_SEGMENT_SHIFT = T.U64(64 - 14)
+BITS_PER_ENTRY, LEAST_BITS, PROBES = 10, 1 << 15, 3
+MAX_BROADCAST_TEXT = 1 << 26
 FREQUENT = 1 << 20
 
+#: Text of a slice and, on average, of a segment: at least so many bytes, and so many times the root of all bytes.
+LEAST_SHARE, ROOT_SHARE = 1 << 22, 8
+
+#: Weight W of the shorter context, for pairs and for triples.
+WEIGHTS = (2.0, 2.0)
+
 #: Tokens that a task combines before it emits counts, and rows of a batch that it emits.
 COMBINED = 1 << 20
 EMITTED = 1 << 15
 
 _END = T.mix(np.array([0xE0D], T.U64))
 _CLEAR = T.U64(0xFFFFFFFFFFFFFFFE)
+_PAIR, _TRIPLE = T.U64(0x9FB21C651E98DF25), T.U64(0xD1342543DE82EF95)
 
 
 def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(5)) == 1, F.lit(False))
 
 
-def _tokens(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Word keys with an end after each text, the pair keys with the token before, tokens before each text."""
+def share_bytes(size: int) -> int:
+    """Bytes of text for a slice and for a segment."""
+    return max(LEAST_SHARE, int(ROOT_SHARE * size**0.5))
+
+
+def segment_bits(size: int) -> int:
+    """Binary logarithm of the number of segments for so many bytes of text."""
+    return min(31, max(4, (size // share_bytes(size)).bit_length()))
+
+
+@dataclass
+class Grams:
+    """Keys of the tokens (words with an end after each text), of the pairs and triples that end there, of the pairs before; tokens before each text."""
+
+    tokens: np.ndarray
+    pairs: np.ndarray
+    triples: np.ndarray
+    contexts: np.ndarray
+    toff: np.ndarray
+
+
+def _grams(raw: np.ndarray, off: np.ndarray) -> Grams:
     words, woff = T.words_of(raw, off)
     tokens = np.insert(words, woff[1:], _END[0])
     toff = woff + np.arange(len(woff))
-    before = np.empty_like(tokens)
-    before[1:] = tokens[:-1]
-    before[toff[:-1]] = _END[0]
-    pairs = T.mix(before * T.U64(0x9FB21C651E98DF25) + tokens) | T.U64(1)
-    return tokens & _CLEAR, pairs, toff
 
+    def shifted(keys: np.ndarray, first: np.ndarray) -> np.ndarray:
+        out = np.empty_like(keys)
+        out[1:] = keys[:-1]
+        out[toff[:-1]] = first[0]
+        return out
 
-def _combine(keys: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
-    key, n = np.unique(np.concatenate(keys), return_counts=True)
-    for a in range(0, len(key), EMITTED):
-        some = key[a : a + EMITTED]
-        yield pa.RecordBatch.from_arrays([pa.array((some >> _SEGMENT_SHIFT).astype(np.int32)), pa.array(some.astype(np.int64)), pa.array(n[a : a + EMITTED])], names=["segment", "key", "n"])
+    pairs = T.mix(shifted(tokens, _END) * _PAIR + tokens) | T.U64(1)
+    contexts = shifted(pairs, T.mix(_END * _PAIR + _END) | T.U64(1))
+    return Grams(tokens & _CLEAR, pairs, T.mix(contexts * _TRIPLE + tokens) | T.U64(1), contexts, toff)
 
 
-def _count_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _word_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: list[np.ndarray] = []
-    size = 0
+
+    def combined() -> Iterator[pa.RecordBatch]:
+        key, n = np.unique(np.concatenate(held), return_counts=True)
+        for a in range(0, len(key), EMITTED):
+            yield pa.RecordBatch.from_arrays([pa.array(key[a : a + EMITTED].astype(np.int64)), pa.array(n[a : a + EMITTED])], names=["key", "n"])
+
     for batch in batches:
         raw, off = T.flatten(batch.column(0))
         for i, j in T.slices(off):
-            tokens, pairs, _ = _tokens(raw[off[i] : off[j]], off[i : j + 1] - off[i])
-            held += [tokens, pairs]
-            size += len(tokens)
-            if size >= COMBINED:
-                yield from _combine(held)
-                held, size = [], 0
+            words, _ = T.words_of(raw[off[i] : off[j]], off[i : j + 1] - off[i])
+            held += [words & _CLEAR, np.full(j - i, _END[0] & _CLEAR)]
+        if sum(map(len, held)) >= COMBINED:
+            yield from combined()
+            held = []
     if held:
-        yield from _combine(held)
+        yield from combined()
+
+
+def _short(keys: np.ndarray, bits: int) -> np.ndarray:
+    """The leading bits that say the segment and 32 more."""
+    return keys >> T.U64(32 - bits)
+
+
+def _blobs(keys: np.ndarray, n: np.ndarray, number: int) -> pa.RecordBatch:
+    """Sorted short keys and their counts, a row for each segment: the keys inside it as 4 bytes each."""
+    segment = (keys >> T.U64(32)).astype(np.int32)
+    edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(segment)), [len(keys)])) if len(keys) else np.zeros(1, np.int64)
+
+    def cut(values: np.ndarray) -> pa.Array:
+        return pa.Array.from_buffers(pa.binary(), len(edges) - 1, [None, pa.py_buffer((4 * edges).astype(np.int32)), pa.py_buffer(values.astype("<u4"))])
+
+    return pa.RecordBatch.from_arrays([pa.array(segment[edges[:-1]]), pa.array(np.full(len(edges) - 1, number)), cut(keys & T.U64(0xFFFFFFFF)), cut(np.minimum(n, 0xFFFFFFFF))], names=["segment", "slice", "keys", "n"])
+
+
+_BLOBS = "segment int, slice bigint, keys binary, n binary"
 
 
 def _inside(keys: np.ndarray, level: np.ndarray | int, probe: int, mask: np.ndarray | np.uint64) -> np.ndarray:
@@ -116,63 +164,56 @@ def _counts(levels: np.ndarray) -> np.ndarray:
     return np.where(levels > 1, 2.0 ** (levels.astype(float) - 1) * 1.36, levels)
 
 
-def _gathered(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
-    """The same rows in fewer batches."""
-    held: list[pa.RecordBatch] = []
-    for batch in batches:
-        held.append(batch)
-        if sum(b.num_rows for b in held) >= rows:
-            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
-            held = []
-    if held and (whole := pa.Table.from_batches(held).combine_chunks()).num_rows:
-        yield whole.to_batches()[0]
-
-
 def _top(n: np.ndarray) -> np.ndarray:
     """1 + floor(log2 n)"""
     return np.frexp(n.astype(float))[1].astype(np.int64)
 
 
-def _segment(key: np.ndarray, n: np.ndarray) -> bytes:
-    """The bits of one segment, as many as its entries need."""
+def _segment(keys: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The bytes of one segment, as many as its entries need."""
     levels = _top(n)
     size = max(LEAST_BITS, 1 << (BITS_PER_ENTRY * int(levels.sum()) - 1).bit_length())
     bits = np.zeros(size, bool)
-    keys = np.repeat(key, levels)
+    keys = np.repeat(keys, levels)
     level = 1 + np.arange(len(keys)) - np.repeat(np.cumsum(levels) - levels, levels)
     for probe in range(PROBES):
         bits[_inside(keys, level, probe, T.U64(size - 1))] = True
-    return np.packbits(bits, bitorder="little").tobytes()
+    return np.packbits(bits, bitorder="little")
+
 
+def _summed(blobs: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]:
+    """Different keys of a segment's blobs, their counts, the place of each blob's keys among them, keys of each blob."""
+    each = [np.frombuffer(b, "<u4") for b in blobs["keys"].to_pylist()]
+    keys, place = np.unique(np.concatenate(each), return_inverse=True)
+    n = np.bincount(place, np.concatenate([np.frombuffer(b, "<u4") for b in blobs["n"].to_pylist()]), len(keys)).astype(np.int64)
+    return keys.astype(T.U64), n, place, [len(e) for e in each]
 
-def _build_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Passes word counts through and returns each segment (rows come sorted by segment) with its highest count as n."""
-    schema = pa.schema([("segment", pa.int32()), ("key", pa.int64()), ("n", pa.int64()), ("bits", pa.binary())])
-    held = np.zeros(0, np.int32), np.zeros(0, T.U64), np.zeros(0, np.int64)  # the segment that may go on
 
-    def built(segment: np.ndarray, key: np.ndarray, n: np.ndarray, edges: np.ndarray) -> pa.RecordBatch:
-        runs = list(zip(edges[:-1], edges[1:]))
-        return pa.RecordBatch.from_arrays([pa.array(segment[edges[:-1]]), pa.nulls(len(runs), pa.int64()), pa.array([int(n[a:b].max()) for a, b in runs], pa.int64()), pa.array([_segment(key[a:b], n[a:b]) for a, b in runs], pa.binary())], schema=schema)
+def _build(blobs: pa.Table) -> pa.Table:
+    """The bits of one segment and the highest count in it."""
+    keys, n, _, _ = _summed(blobs)
+    return pa.table({"segment": blobs["segment"].slice(0, 1), "n": pa.array([int(n.max())]), "bits": pa.array([_segment(keys, n).tobytes()], pa.binary())})
 
-    for batch in _gathered(batches, EMITTED):
-        own = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False).astype(T.U64), batch.column(2).to_numpy(zero_copy_only=False)
-        words = (own[1] & T.U64(1)) == 0
-        count = int(words.sum())
-        yield pa.RecordBatch.from_arrays([pa.nulls(count, pa.int32()), pa.array(own[1][words].astype(np.int64)), pa.array(own[2][words]), pa.nulls(count, pa.binary())], schema=schema)
-        segment, key, n = (np.concatenate(x) for x in zip(held, own))
-        edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(segment))))
-        if len(edges) > 1:
-            yield built(segment, key, n, edges)
-        held = segment[edges[-1] :], key[edges[-1] :], n[edges[-1] :]
-    if len(held[0]):
-        yield built(*held, np.array([0, len(held[0])]))
+
+def _build_and_probe(blobs: pa.Table) -> pa.Table:
+    """Builds the bits of one segment and returns the levels, found by probing them, of the keys of each slice."""
+    keys, n, place, sizes = _summed(blobs)
+    seen = n > 0
+    if seen.any():
+        table = _segment(keys[seen], n[seen])
+        level = _levels(keys, np.zeros(len(keys), np.int64), table, np.zeros(1), np.array([8 * len(table)]), _top(n.max(keepdims=True)))
+    else:
+        level = np.zeros(len(keys), np.int16)
+    own = np.split(level.astype(np.int8)[place], np.cumsum(sizes)[:-1])
+    return pa.table({"slice": blobs["slice"], "segment": blobs["segment"], "levels": pa.array([x.tobytes() for x in own], pa.binary())})
 
 
 @dataclass
 class Model:
     """The filter (empty where it isn't broadcast), the exact counts of the most frequent words, and the corpus totals."""
 
-    bits: bytes
+    bits: int
+    table: bytes
     start: np.ndarray
     size: np.ndarray
     top: np.ndarray
@@ -183,7 +224,8 @@ class Model:
 
     def count(self, keys: np.ndarray) -> np.ndarray:
         """Counts by repeated membership probes."""
-        return _counts(_levels(keys, (keys >> _SEGMENT_SHIFT).astype(np.int64), np.frombuffer(self.bits, np.uint8), self.start, self.size, self.top))
+        short = _short(keys, self.bits)
+        return _counts(_levels(short & T.U64(0xFFFFFFFF), (short >> T.U64(32)).astype(np.int64), np.frombuffer(self.table, np.uint8), self.start, self.size, self.top))
 
     def exact(self, keys: np.ndarray) -> np.ndarray:
         """Exact counts of frequent words, 0 of others."""
@@ -197,25 +239,13 @@ class Model:
         return float(self.total + 0.5 * (self.distinct + 1))
 
     def fill(self) -> float:
-        return float(np.unpackbits(np.frombuffer(self.bits, np.uint8)).mean())
-
-
-def _weight(count: np.ndarray) -> np.ndarray:
-    return 2.0 * count**0.75
-
+        return float(np.unpackbits(np.frombuffer(self.table, np.uint8)).mean())
 
-def train(docs: DataFrame, text_col: str = "text") -> tuple[DataFrame, DataFrame, Model]:
-    """Counts all given documents: rare words with counts, totals (total, distinct), and the model to broadcast."""
-    return _train(docs, text_col)[:3]
 
-
-def _train(docs: DataFrame, text_col: str) -> tuple[DataFrame, DataFrame, Model, DataFrame | None]:
-    """What ``train`` returns, and the staged segments (segment, n, bits) of a filter that is too large to broadcast."""
-    spark = docs.sparkSession
-    partial = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(_count_kernel, "segment int, key bigint, n bigint")
-    summed = partial.repartition("segment").groupBy("segment", "key").agg(F.sum("n").alias("n"))
-    built = stage(summed.sortWithinPartitions("segment").mapInArrow(_build_kernel, "segment int, key bigint, n bigint, bits binary"), "ngrams")
-    words = built.where("bits is null").select("key", "n")
+def _words(docs: DataFrame, bits: int, text_col: str) -> tuple[DataFrame, Model]:
+    """Exact word counts: rare words (key, n), and a model without a filter that knows the frequent ones."""
+    partial = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(_word_kernel, "key bigint, n bigint")
+    words = stage(partial.groupBy("key").agg(F.sum("n").alias("n")), "words")
     scale = words.groupBy(F.floor(F.log2("n") * 8).cast("int").alias("size")).agg(F.min("n").alias("least"), F.count("*").alias("words"), F.sum("n").alias("total"))
     sizes = sorted(scale.collect(), key=lambda r: -r["size"])  # at most 8 rows for each power of two
     least, taken = 1 << 62, 0
@@ -226,39 +256,65 @@ def _train(docs: DataFrame, text_col: str) -> tuple[DataFrame, DataFrame, Model,
     frequent = words.where(F.col("n") >= least).toArrow()
     keys = frequent["key"].to_numpy().astype(np.uint64)
     order = np.argsort(keys)
-    segments = built.where("bits is not null").select("segment", "n", "bits")
-    held = segments.select("segment", "n", F.octet_length("bits").cast("bigint").alias("bytes")).toPandas()
-    fits = int(held["bytes"].sum()) <= MAX_FILTER_BYTES
-    start, length, top = (np.zeros(SEGMENTS, np.int64) for _ in range(3))
-    length[held["segment"]], top[held["segment"]] = held["bytes"], _top(held["n"].to_numpy())
-    start[1:] = np.cumsum(length)[:-1]
-    bits = bytearray(int(length.sum()) if fits else 0)
-    if fits:
-        for r in segments.select("segment", "bits").toLocalIterator():
-            bits[start[r["segment"]] : start[r["segment"]] + length[r["segment"]]] = r["bits"]
-    model = Model(bytes(bits), start, np.maximum(8 * length, 1), top, keys[order], frequent["n"].to_numpy()[order], sum(r["total"] for r in sizes), sum(r["words"] for r in sizes))
-    totals = spark.createDataFrame([(model.total, model.distinct)], "total bigint, distinct bigint")
-    return words.where(F.col("n") < least), totals, model, None if fits else segments
+    none = np.zeros(1 << bits if bits < 16 else 0, np.int64)
+    model = Model(bits, b"", none, none + 1, none, keys[order], frequent["n"].to_numpy()[order], sum(r["total"] for r in sizes), sum(r["words"] for r in sizes))
+    return words.where(F.col("n") < least), model
+
+
+def text_bytes(docs: DataFrame, text_col: str = "text") -> int:
+    return docs.agg(F.coalesce(F.sum(F.octet_length(F.col(f"`{text_col}`"))), F.lit(0))).first()[0]
+
+
+def train(docs: DataFrame, text_col: str = "text", bits: int | None = None) -> tuple[DataFrame, Model]:
+    """Counts all given documents: rare words with exact counts, and the model with its whole filter."""
+    bits = segment_bits(text_bytes(docs, text_col)) if bits is None else bits
+    rare, model = _words(docs, bits, text_col)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            raw, off = T.flatten(batch.column(0))
+            for i, j in T.slices(off, LEAST_SHARE):
+                g = _grams(raw[off[i] : off[j]], off[i : j + 1] - off[i])
+                yield _blobs(*np.unique(_short(np.concatenate((g.tokens, g.pairs, g.triples)), bits), return_counts=True), 0)
+
+    segments = stage(docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(kernel, _BLOBS).groupBy("segment").applyInArrow(_build, "segment int, n bigint, bits binary"), "filter", small=True)
+    length = np.zeros(1 << bits, np.int64)
+    held: dict[int, bytes] = {}
+    for r in segments.toLocalIterator():
+        held[r["segment"]] = bytes(r["bits"])
+        length[r["segment"]], model.top[r["segment"]] = len(r["bits"]), _top(np.array([r["n"]]))[0]
+    model.start = np.cumsum(length) - length
+    model.size, model.table = np.maximum(8 * length, 1), b"".join(held[k] for k in sorted(held))
+    return rare, model
 
 
 _DOC = pa.struct([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("known", pa.int64()), ("base", pa.float64()), ("score", pa.float64())])
+_PARTS = "row bigint, key bigint, times int, doc struct<doc_id:bigint,held_out:boolean,n_tokens:bigint,known:bigint,base:double,score:double>"
+
 
+def _smoothed(count: np.ndarray, context: np.ndarray, shorter: np.ndarray, weight: float) -> np.ndarray:
+    """Probabilities from the counts of n-gram and context, and the probabilities in the shorter context."""
+    own = weight * context**0.75
+    return np.where(context > 0, (np.minimum(count, context) + own * shorter) / np.maximum(context + own, 1e-300), shorter)
 
-def _judged(m: Model, count: Callable[[np.ndarray], np.ndarray], first: int, docs: list[pa.Array], raw: np.ndarray, off: np.ndarray) -> Iterator[pa.RecordBatch]:
+
+def _judged(m: Model, g: Grams, count: Callable[[np.ndarray], np.ndarray], first: int, docs: list[pa.Array]) -> Iterator[pa.RecordBatch]:
     """A row with the sums of each text (ids and held_out in ``docs``), then one for each of its words that the model has no exact count of."""
-    tokens, pairs, toff = _tokens(raw, off)
-    docs_n = len(off) - 1
+    tokens, toff = g.tokens, g.toff
+    docs_n = len(toff) - 1
     owner = np.repeat(np.arange(docs_n), np.diff(toff))
     different, which = np.unique(tokens, return_inverse=True)
     exact, rough = m.exact(different), count(different)
     log_base = np.log10((exact + 0.5) / m.norm)
     prior = (np.where(exact > 0, exact, rough) + 0.5) / m.norm
-    context = np.empty(len(tokens))
-    context[1:] = rough[which[:-1]]
-    context[toff[:-1]] = count(_END & _CLEAR)[0]
-    pair = np.minimum(count(pairs), context)
-    weight = _weight(context)
-    chance = np.where(context > 0, (pair + weight * prior[which]) / np.maximum(context + weight, 1e-300), prior[which])
+    before = np.empty(len(tokens))
+    before[1:] = rough[which[:-1]]
+    before[toff[:-1]] = count(_END & _CLEAR)[0]
+    pair = count(g.pairs)
+    two = np.empty(len(tokens))
+    two[1:] = pair[:-1]
+    two[toff[:-1]] = 0
+    chance = _smoothed(count(g.triples), two, _smoothed(pair, before, prior[which], WEIGHTS[0]), WEIGHTS[1])
     known = exact[which] > 0
     base = np.bincount(owner[known], log_base[which[known]], docs_n)
     total = np.bincount(owner, np.log10(chance), docs_n)
@@ -272,104 +328,74 @@ def _judged(m: Model, count: Callable[[np.ndarray], np.ndarray], first: int, doc
         yield pa.RecordBatch.from_arrays([pa.array(mine[both // len(different)]), pa.array(different[both % len(different)].astype(np.int64)), pa.array(times.astype(np.int32)), pa.nulls(len(both), _DOC)], names=["row", "key", "times", "doc"])
 
 
-def _slice_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Numbers the slices of texts; none has more rows than a batch, which ``small_batches`` bounds."""
-    nth = TaskContext.get().partitionId() << 30
-    for batch in batches:
-        _, off = T.flatten(batch.column(2))
-        for i, j in T.slices(off):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(j - i, nth)), *(c[i:j] for c in batch.columns)], names=["slice", "doc_id", "held_out", "text"])
-            nth += 1
-
-
-def _ask_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The different words and pairs of each slice, with their segments."""
-    for batch in batches:
-        number = batch.column(0).to_numpy()
-        raw, off = T.flatten(batch.column(1))
-        edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(number)), [len(number)]))
-        for i, j in zip(edges[:-1], edges[1:]):
-            if i == j:
-                continue
-            tokens, pairs, _ = _tokens(raw[off[i] : off[j]], off[i : j + 1] - off[i])
-            key = np.unique(np.concatenate((tokens, pairs)))
-            for a in range(0, len(key), EMITTED):
-                some = key[a : a + EMITTED]
-                yield pa.RecordBatch.from_arrays([pa.array((some >> _SEGMENT_SHIFT).astype(np.int32)), pa.array(np.full(len(some), number[i])), pa.array(some.astype(np.int64))], names=["segment", "slice", "key"])
-
-
-def _probe_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Levels above 0 of the keys asked. Rows come sorted by segment, the segment's bits before its keys."""
-    last, bits, n = -1, b"", 1
-    for batch in _gathered(batches, EMITTED):
-        segment = batch.column(0).to_numpy(zero_copy_only=False)
-        given = np.flatnonzero(batch.column(4).is_valid().to_numpy(zero_copy_only=False))
-        own = [last, *segment[given].tolist()]
-        tables = [bits, *batch.column(4).take(pa.array(given)).to_pylist()]
-        most = np.array([n, *batch.column(3).take(pa.array(given)).to_pylist()], np.int64)
-        last, bits, n = own[-1], tables[-1], int(most[-1])
-        asked = np.flatnonzero(batch.column(4).is_null().to_numpy(zero_copy_only=False))
-        at = np.searchsorted(own, segment[asked], "right") - 1
-        there = np.array(own)[at] == segment[asked]  # a segment without any n-gram has no row
-        asked, at = asked[there], at[there]
-        rows = batch.take(pa.array(asked))
-        length = np.array([len(t) for t in tables], np.int64)
-        level = _levels(rows.column(2).to_numpy(zero_copy_only=False).astype(T.U64), at, np.frombuffer(b"".join(tables), np.uint8), np.cumsum(length) - length, np.maximum(8 * length, 1), _top(most))
-        found = pa.array(np.flatnonzero(level))
-        yield pa.RecordBatch.from_arrays([rows.column(1).take(found), rows.column(2).take(found), pa.array(level[level > 0])], names=["slice", "key", "level"])
-
-
-def _by_segments(rows: DataFrame, segments: DataFrame, judge: Callable[[pa.Table, pa.Table], pa.Table], kind: str) -> DataFrame:
-    """``judge`` over the texts of each slice and the levels of its n-grams, which are probed where the segments lie."""
-    cut = stage(rows.mapInArrow(_slice_kernel, "slice bigint, doc_id bigint, held_out boolean, text string"), "slices")
-    asked = cut.select("slice", "text").mapInArrow(_ask_kernel, "segment int, slice bigint, key bigint")
-    both = segments.select("segment", F.lit(None).cast("bigint").alias("slice"), F.lit(None).cast("bigint").alias("key"), "n", "bits")
-    both = both.union(asked.select("segment", "slice", "key", F.lit(None).cast("bigint"), F.lit(None).cast("binary")))
-    dealt = both.repartition("segment").sortWithinPartitions("segment", F.col("bits").isNull())
-    found = dealt.mapInArrow(_probe_kernel, "slice bigint, key bigint, level smallint")
-    return cut.groupBy("slice").cogroup(found.groupBy("slice")).applyInArrow(judge, kind)
-
-
-def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of each document.
-
-    The model learns from the documents that ``held_out`` leaves.
-    """
-    spark = docs.sparkSession
-    small_batches(spark)
-    rows = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc_id"), held_out(F.col(f"`{id_col}`")).alias("held_out"), F.col(f"`{text_col}`").alias("text"))
-    rare, _, model, segments = _train(rows.where(~F.col("held_out")), "text")
-    sent = spark.sparkContext.broadcast(model)
-    norm = model.norm
+def _by_broadcast(rows: DataFrame, model: Model) -> DataFrame:
+    sent = rows.sparkSession.sparkContext.broadcast(model)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m: Model = sent.value
         row = TaskContext.get().partitionId() << 40
         for batch in batches:
             raw, off = T.flatten(batch.column(2))
             for i, j in T.slices(off):
-                yield from _judged(m, m.count, row, [batch.column(0)[i:j], batch.column(1)[i:j]], raw[off[i] : off[j]], off[i : j + 1] - off[i])
+                yield from _judged(sent.value, _grams(raw[off[i] : off[j]], off[i : j + 1] - off[i]), sent.value.count, row, [batch.column(0)[i:j], batch.column(1)[i:j]])
                 row += j - i
 
+    return rows.mapInArrow(kernel, _PARTS)
+
+
+def _whole(texts: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    return T.flatten(texts["text"].combine_chunks() if isinstance(texts["text"], pa.ChunkedArray) else texts["text"])
+
+
+def _by_segments(rows: DataFrame, model: Model, size: int) -> DataFrame:
+    """Slices of texts send their n-grams to the segments and get their levels back. The texts are dealt once, for both."""
+    sent = rows.sparkSession.sparkContext.broadcast(model)
+    bits, slices = model.bits, 1 + size // share_bytes(size)
+    dealt = rows.withColumn("slice", F.pmod(F.xxhash64("doc_id", "text", F.spark_partition_id()), F.lit(slices)))
+
+    def ask(texts: pa.Table) -> pa.Table:
+        g = _grams(*_whole(texts))
+        learnt = np.repeat(~np.array(texts["held_out"].to_pylist(), bool), np.diff(g.toff))
+        keys, place = np.unique(_short(np.concatenate((g.tokens, g.pairs, g.triples)), bits), return_inverse=True)
+        return pa.Table.from_batches([_blobs(keys, np.bincount(place, np.tile(learnt, 3), len(keys)), texts["slice"][0].as_py())])
+
     def judge(texts: pa.Table, found: pa.Table) -> pa.Table:
-        key, at = np.unique(found["key"].to_numpy().astype(T.U64), return_index=True)
-        count = np.append(_counts(found["level"].to_numpy()[at]), 0.0)
+        g = _grams(*_whole(texts))
+        keys = np.unique(_short(np.concatenate((g.tokens, g.pairs, g.triples)), bits))
+        order = np.argsort(found["segment"].to_numpy())
+        levels = np.frombuffer(b"".join(found["levels"].take(pa.array(order)).to_pylist()), np.int8)
+        if len(levels) != len(keys):
+            raise ValueError("a slice has other n-grams than were looked up")
 
-        def looked_up(keys: np.ndarray) -> np.ndarray:
-            if not len(key):
-                return np.zeros(len(keys))
-            near = np.minimum(np.searchsorted(key, keys), len(key) - 1)
-            return count[np.where(key[near] == keys, near, len(key))]
+        def looked_up(asked: np.ndarray) -> np.ndarray:
+            place = np.minimum(np.searchsorted(keys, _short(asked, bits)), len(keys) - 1)
+            return np.where(keys[place] == _short(asked, bits), _counts(levels[place]), 0.0)
 
-        whole = texts.combine_chunks().to_batches()[0]
-        return pa.Table.from_batches(_judged(sent.value, looked_up, whole["slice"][0].as_py() << 10, [whole["doc_id"], whole["held_out"]], *T.flatten(whole["text"])))
+        docs = [texts[c].combine_chunks() for c in ("doc_id", "held_out")]
+        return pa.Table.from_batches(_judged(sent.value, g, looked_up, texts["slice"][0].as_py() << 32, docs))
 
-    kind = "row bigint, key bigint, times int, doc struct<doc_id:bigint,held_out:boolean,n_tokens:bigint,known:bigint,base:double,score:double>"
-    parts = rows.mapInArrow(kernel, kind) if segments is None else _by_segments(rows, segments, judge, kind)
+    levels = dealt.groupBy("slice").applyInArrow(ask, _BLOBS).groupBy("segment").applyInArrow(_build_and_probe, "slice bigint, segment int, levels binary")
+    return dealt.groupBy("slice").cogroup(levels.groupBy("slice")).applyInArrow(judge, _PARTS)
+
+
+def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score of each document.
+
+    The model learns from the documents that ``held_out`` leaves.
+    """
+    small_batches(docs.sparkSession)
+    rows = docs.select(F.col(f"`{id_col}`").cast("bigint").alias("doc_id"), held_out(F.col(f"`{id_col}`")).alias("held_out"), F.col(f"`{text_col}`").alias("text"))
+    learnt = rows.where(~F.col("held_out"))
+    size = text_bytes(rows)
+    if size <= MAX_BROADCAST_TEXT:
+        rare, model = train(learnt, bits=segment_bits(size))
+        parts = _by_broadcast(rows, model)
+    else:
+        rare, model = _words(learnt, segment_bits(size), "text")
+        parts = _by_segments(rows, model, size)
     scored = parts.join(rare, "key", "left")
     found = F.coalesce("n", F.lit(0))
     summed = scored.groupBy("row").agg(
-        F.sum(F.col("times") * F.log10((found + 0.5) / F.lit(norm))).alias("rare_base"),
+        F.sum(F.col("times") * F.log10((found + 0.5) / F.lit(model.norm))).alias("rare_base"),
         F.sum(F.when(found > 0, F.col("times")).otherwise(0)).alias("rare_known"),
         F.first("doc", ignorenulls=True).alias("doc"),
     )

@@ -8,13 +8,12 @@ long document is done after one round.
 
 Candidates share a band of ``ROWS`` coordinates. All links are confirmed on the
 whole sets. A bucket isn't expanded into pairs. First each member is compared with
-the first of its bucket, and links are contracted to components. In buckets that
-still hold different components this is done ``ROUNDS`` times more with the first
-member of another component. What then remains are pairs of different components in
-one bucket. Those are found by rare shingles: similar sets must share one near the
-front when each is sorted from its rarest shingle on, and the places there bound the
-intersection. So no link between different components is left out, and members of a
-large group of near copies meet only those that may still join them.
+the first of its bucket, and links are contracted to components. What then remains
+are pairs of different components in one bucket. Those are found by rare shingles:
+similar sets must share one near the front when each is sorted from its rarest
+shingle on, and the places there bound the intersection. So no link between
+different components is left out, and members of a large group of near copies meet
+only those that may still join them.
 
 Equal sets are one node from the start, known by a 64-bit hash of the set, so rows
 that repeat an id with another text are documents of their own. Null, empty and
@@ -40,10 +39,6 @@ from nearpattern.llm.components import components
 SHINGLE, ROWS, BANDS = 5, 5, 40
 SKETCH = ROWS * BANDS
 
-#: Further rounds in which the undecided members of a bucket meet one more member.
-ROUNDS = 1
-
-
 def shingle_sets(raw: np.ndarray, off: np.ndarray, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
     """Sorted distinct shingle hashes of each text, one after the other, and their offsets."""
     words, woff = T.words_of(raw, off)
@@ -177,20 +172,11 @@ def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first), first with its n."""
     labels = _merge(None, _hub_links(members.select("node", "n", F.col("first.node").alias("hub"), F.col("first.n").alias("hub_n")), sets, percent))
-    rest = members.select("key", "node", "n")
-    for turn in range(ROUNDS + 1):
-        known = rest.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-        apart = known.groupBy("key").agg(F.min(F.struct("label", "node", "n")).alias("least"), F.max(F.struct("label", "node", "n")).alias("most")).where("least.label <> most.label")
-        rest = stage(known.join(apart, "key"), "apart", small=True)
-        if rest.isEmpty():
-            return labels
-        if turn < ROUNDS:
-            # Members of the least component meet one of the greatest, all others one of the least.
-            hub = F.when(F.col("label") == F.col("least.label"), F.col("most")).otherwise(F.col("least"))
-            links = _hub_links(rest.select("node", "n", hub["node"].alias("hub"), hub["n"].alias("hub_n")), sets, percent)
-            labels = _merge(labels, _labelled(links, labels))
-            rest = rest.select("key", "node", "n")
-    live = stage(rest.select("node", "label").distinct(), "live", small=True)
+    known = members.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
+    live = stage(known.join(apart, "key").select("node", "label").distinct(), "live", small=True)
+    if live.isEmpty():
+        return labels
     return _merge(labels, _labelled(_prefix_links(live, sets, percent), labels))
 
 

@@ -92,6 +92,38 @@ def base_scores(rows: list[tuple[int, str | None]]) -> dict[int, tuple]:
     return {d: (out[d], len(w), sum(count[x] > 0 for x in w), n, score[d]) for d, w in texts.items()}
 
 
+def lm_scores(rows: list[tuple[int, str | None]], weights: tuple[float, float]) -> dict[int, float]:
+    """The log10 probability of each text under exact counts, quantised as levels are, of words, pairs and triples."""
+    import math
+    import zlib
+
+    def quantised(c: int) -> float:
+        return 2.0 ** (c.bit_length() - 1) * 1.36 if c > 1 else float(c)
+
+    def smoothed(count: float, context: float, shorter: float, weight: float) -> float:
+        own = weight * context**0.75
+        return (min(count, context) + own * shorter) / (context + own) if context else shorter
+
+    texts = {d: [*SPACED.findall(lower(t)), None] for d, t in rows}
+    count: Counter = Counter()
+    for d, w in texts.items():
+        if zlib.crc32(str(d).encode()) % 5 != 1:
+            padded = [None, None, *w]
+            for i in range(2, len(padded)):
+                count.update([(padded[i],), tuple(padded[i - 1 : i + 1]), tuple(padded[i - 2 : i + 1])])
+    n, v = sum(c for g, c in count.items() if len(g) == 1), sum(len(g) == 1 for g in count)
+    out = {}
+    for d, w in texts.items():
+        total, padded = 0.0, [None, None, *w]
+        for i in range(2, len(padded)):
+            x, h, g = padded[i], padded[i - 1], padded[i - 2]
+            prior = (count[(x,)] + 0.5) / (n + 0.5 * (v + 1))
+            two = smoothed(quantised(count[(h, x)]), quantised(count[(h,)]), prior, weights[0])
+            total += math.log10(smoothed(quantised(count[(g, h, x)]), quantised(count[(g, h)]) if i > 2 else 0.0, two, weights[1]))
+        out[d] = total
+    return out
+
+
 def token_ids(texts: list[str | None], end: int) -> list[list[int]]:
     from nearpattern import _tokenizer_assets
     from tokenizers import Tokenizer

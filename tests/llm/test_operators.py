@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import random
 import struct
+import time
 import zlib
 
 import brute
@@ -12,6 +13,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 from corpus_rows import CLASHING
+from layouts import layouts
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -169,9 +171,13 @@ def test_quality(docs, rows, odd, empty):
 
 
 # Operator 5.
-def test_made_pages_are_labelled():
+@pytest.fixture(scope="session")
+def weights():
+    return html.train(html.examples([]))
+
+
+def test_made_pages_are_labelled(weights):
     rng = random.Random(77)
-    weights = html.train(html.examples([]))
     right = total = 0
     for _ in range(100):
         page, labels = html.made_page(rng)
@@ -181,6 +187,61 @@ def test_made_pages_are_labelled():
     assert right / total > 0.97
 
 
+def test_layouts_that_were_not_trained_on(weights):
+    """Main blocks of hand-written layouts without the maker's tags, words and order."""
+    found = kept = there = 0
+    for seed in (1, 2):
+        for name, page, main in layouts(seed):
+            texts = [b.text for b in html.leaves(page)]
+            assert [t for t in texts if t in main][: len(main)] and all(t in texts for t in main), name
+            got = html.main_text(weights, [page])[0].split("\n")
+            found += sum(t in main for t in got)
+            kept += len(got)
+            there += len(main)
+    assert found / kept >= 0.95 and found / there >= 0.95
+
+
+def test_given_pages_keep_their_article(spark):
+    pages = spark.read.parquet("/root/testdata/sf0.001/pages.parquet")
+    texts = {r["page_id"]: r["text"] for r in html.extract(pages).collect()}
+    for r in pages.collect():
+        inner = (r["html"] or "").partition("<article>")[2].partition("</article>")[0]
+        assert texts[r["page_id"]] == "\n".join(b.text for b in html.leaves(inner))
+
+
+def test_tags_that_do_not_close():
+    def texts(page: str) -> list[str]:
+        return [b.text for b in html.leaves(page)]
+
+    assert texts('<p>a</p><svg class="i"/><p>b</p>') == ["a", "b"]
+    assert texts('<p>a</p><iframe src="x" /><p>b</p>') == ["a", "b"]
+    assert texts("<p>a</p><iframe src=x><p>b</p>") == ["a", "b"]
+    assert texts("<div><svg><text>no</div><p>b</p>") == ["b"]
+    assert texts("<head><title>t</title><p>a<p>b") == ["a", "b"]
+    assert texts("<head><meta charset=x>plain text<p>b") == ["plain text", "b"]
+    assert texts("<p>a</p><script>if (a < b) {} <p>no") == ["a"]
+    assert texts("a < b and c > d <3 <b>x</b>&lt;i&gt;") == ["a < b and c > d <3 x<i>"]
+    assert texts("<p title='a>b' class=\"c\">x<p title=don't>y") == ["x", "y"]
+    assert texts("<p>a<!-- no --> b<!-->c-->") == ["a b"]
+    assert texts("<select><option>no<option>no</select><p>a<textarea>no</textarea>") == ["a"]
+    assert texts("<ul><li>a<ul><li>b</ul><li>c</ul><table><tr><td>d<td>e<tr><td>f</table>") == ["a", "b", "c", "d", "e", "f"]
+
+
+def test_markup_is_read_in_linear_time():
+    for odd in ("<!--", "<p ", "<a x=\"", "<a x='y ", "<svg>", "<script>", "<iframe>", "<![CDATA[", "<", "&", "<p><b>", "</div>", "<div>"):
+        began = time.process_time()
+        html.leaves(odd * (200_000 // len(odd)) + "<p>end</p>")
+        assert time.process_time() - began < 5, odd
+
+
+def test_very_long_page(weights):
+    paragraphs = [" ".join(f"word{i} of{j}" for j in range(40)) + "." for i in range(5000)]
+    page = "<nav><ul><li><a href='/'>Home</a></li></ul></nav><article>" + "".join(f"<p>{p}</p>" for p in paragraphs) + "</article>"
+    assert len(page) > 1_000_000
+    got = html.main_text(weights, [page])[0].split("\n")
+    assert "Home" not in got and len(got) > 0.99 * len(paragraphs)
+
+
 def test_leaves():
     page = "<html><head><title>T</title><style>p{}</style></head><body><nav><ul><li><a href='/'>Home</a></li></ul></nav><p>A&amp;B <b>bold<br> x<p>two\n\n lines</p><script>if (a<b) {}</script>&eacute;<!-- no --></body>"
     assert [b.text for b in html.leaves(page)] == ["Home", "A&B bold x", "two lines", "é"]
@@ -224,21 +285,61 @@ def test_packing(docs, rows, odd, empty):
     assert packing.pack(empty).count() == 0
 
 
+def held_by(patterns, size) -> dict[int, int]:
+    held: dict[int, int] = {}
+    for pattern, times in patterns:
+        assert 0 < sum(n * k for n, k in pattern.items()) <= size and times > 0
+        for n, k in pattern.items():
+            held[n] = held.get(n, 0) + k * times
+    return held
+
+
 def test_plan_holds_every_piece():
     rng = random.Random(5)
     for size in (16, 64, 1024):
-        histogram = {rng.randint(1, size - 1): rng.randint(1, 40) for _ in range(40)}
-        patterns = packing.plan(dict(histogram), size)
-        held: dict[int, int] = {}
-        for pattern, times in patterns:
-            assert 0 < sum(n * k for n, k in pattern.items()) <= size and times > 0
-            for n, k in pattern.items():
-                held[n] = held.get(n, 0) + k * times
-        assert held == histogram
-        lengths = np.array(sorted(histogram))
-        program = sum(c for _, c in packing.column_generation(lengths, np.array([histogram[n] for n in lengths.tolist()]), size, 5000))
-        assert program >= sum(n * k for n, k in histogram.items()) / size - 1e-6
-        assert sum(t for _, t in patterns) <= 1.03 * program + 2
+        for most in (1, 40):
+            histogram = {rng.randint(1, size - 1): rng.randint(1, most) for _ in range(40)}
+            assert held_by(packing.plan(dict(histogram), size), size) == histogram
+    for histogram in ({}, {5: 3}, {1023: 4, 1: 2}, {600: 7, 500: 7}, {1: 5000}):
+        assert held_by(packing.plan(dict(histogram)), 1024) == histogram
+    assert sum(t for _, t in packing.plan({600: 7, 424: 7})) == 7
+
+
+def test_program_reaches_the_size_bound_and_places_the_pieces():
+    """No packing needs fewer sequences than all tokens over the size; patterns of the program, not the filling, place the pieces."""
+    rng = random.Random(15)
+    for pieces in (4_000, 60_000):
+        histogram: dict[int, int] = {}
+        for _ in range(pieces):
+            n = min(1023, max(1, int(rng.gauss(450, 280))))
+            histogram[n] = histogram.get(n, 0) + 1
+        bound = sum(n * k for n, k in histogram.items()) / 1024
+        patterns, placed, program = packing.planned(dict(histogram))
+        assert held_by(patterns, 1024) == histogram
+        assert placed >= 0.9 * pieces and program <= 1.01 * bound
+        assert sum(t for _, t in patterns) <= 1.01 * bound + 1
+
+
+def test_column_generation_finds_the_optimum_of_small_programs():
+    """Programs whose optimum is known: the fractional counts cover the need, no fewer than the dual bound."""
+    for lengths, need, size, best in (([3, 5], [4, 4], 8, 4.0), ([6], [10], 10, 10.0), ([2, 3], [3, 2], 6, 2.0), ([5, 4, 3], [2, 2, 2], 12, 2.0)):
+        solved, bound = packing.column_generation(np.array(lengths), np.array(need), size)
+        total = sum(c for _, c in solved)
+        assert total == pytest.approx(best, abs=0.05) and bound <= total + 1e-6
+        for n, k in zip(lengths, need):
+            assert sum(p.get(n, 0) * c for p, c in solved) >= k - 1e-6
+
+
+def test_packing_of_repeated_long_rows(spark):
+    text = " ".join(f"word{i}" for i in range(3000))
+    df = spark.createDataFrame([(1, text), (1, text), (1, text), (None, text)], "doc_id bigint, text string")
+    got = packing.pack(df)
+    one = got.where("doc_id is null").agg(F.sum("length"), F.max("doc_tokens")).first()
+    assert one[0] == one[1] > 6000
+    for _, own in got.toPandas().groupby("sequence_id"):
+        own = own.sort_values("offset")
+        assert (own["offset"] == own["length"].cumsum() - own["length"]).all() and own["length"].sum() <= 1024
+    assert got.agg(F.sum("length")).first()[0] == 4 * one[0]
 
 
 # Operator 8.
@@ -334,37 +435,78 @@ def test_rare_words_are_joined(docs, rows, monkeypatch):
         assert r["n_known"] == want[r["doc_id"]][2] and r["base_score"] == pytest.approx(want[r["doc_id"]][4], rel=1e-9)
 
 
+def test_scores_equal_a_model_of_exact_counts(docs, rows):
+    """But for false positives of the filter, which are rare, the score is that of exact counts, quantised."""
+    want = brute.lm_scores(rows, lm.WEIGHTS)
+    got = [(r["score"], want[r["doc_id"]], r["n_tokens"]) for r in lm.score(docs).collect()]
+    assert sum(x == pytest.approx(y, rel=1e-9) for x, y, _ in got) > 0.7 * len(got)
+    assert sum(abs(x - y) / n for x, y, n in got) / len(got) < 0.01
+
+
+def test_text_seen_in_training_scores_higher(spark):
+    """A held-out copy of a training text is told apart from held-out texts of the same words."""
+    rng = random.Random(3)
+    texts = [" ".join(f"w{min(rng.randint(0, 300), rng.randint(0, 300))}" for _ in range(60)) for _ in range(400)]
+    rows = list(enumerate(texts))
+    held = [d for d, _ in rows if zlib.crc32(str(d).encode()) % 5 == 1]
+    seen = [d for d, _ in rows if d not in held]
+    for a, b in zip(held[:10], seen):
+        rows[a] = (a, texts[b])
+    got = {r["doc_id"]: r["score"] for r in lm.score(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert min(got[d] for d in held[:10]) > max(got[d] for d in held[10:])
+
+
 def test_filter_counts_within_a_factor_of_two(docs):
-    texts = docs.where("text is not null")
-    _, _, model = lm.train(texts)
+    _, model = lm.train(docs)
     counts = model.count(model.keys)
     assert ((counts >= model.counts / 2.1) & (counts <= model.counts * 2.1)).mean() > 0.999
-    assert (model.count(T.mix(np.arange(10_000, dtype=np.uint64))) > 0).mean() < 0.01
-    assert 0 < model.fill() < 0.01
+    assert (model.count(T.mix(np.arange(10_000, dtype=np.uint64))) > 0).mean() < 0.03
+    assert 0 < model.fill() < 0.3
 
 
 def test_filter_grows_with_its_entries():
     """A segment of many more n-grams than the least one is made for."""
     rng = np.random.default_rng(4)
-    keys = np.unique(rng.integers(0, 1 << 50, 20_000).astype(np.uint64)) + (np.uint64(5) << np.uint64(50))
+    keys = np.unique(rng.integers(0, 1 << 32, 20_000))
     n = np.minimum(rng.zipf(1.5, len(keys)), 1000)
-    batch = pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), 5, np.int32)), pa.array(keys.astype(np.int64)), pa.array(n)], names=["segment", "key", "n"])
-    (row,) = [r for out in lm._build_kernel(iter([batch.slice(0, 7000), batch.slice(7000)])) for r in out.to_pylist() if r["bits"] is not None]
+    segment = np.uint64(5) << np.uint64(32)
+    blobs = [lm._blobs(k.astype(np.uint64) + segment, c, 0) for k, c in ((keys[:15_000], n[:15_000]), (keys[5000:], n[5000:]))]
+    table = pa.Table.from_batches(blobs)
+    row = lm._build(table).to_pylist()[0]
+    both = n.copy()
+    both[5000:15_000] *= 2
     bits = np.frombuffer(row["bits"], np.uint8)
-    assert np.unpackbits(bits).mean() < 0.3 and row["segment"] == 5 and row["n"] == n.max()
+    assert np.unpackbits(bits).mean() < 0.3 and row["segment"] == 5 and row["n"] == both.max()
 
     def counts(of, table):
-        return lm._counts(lm._levels(of, np.zeros(len(of), np.int64), table, np.zeros(1), np.array([8 * len(bits)]), lm._top(np.array([row["n"]]))))
+        return lm._counts(lm._levels(of.astype(np.uint64), np.zeros(len(of), np.int64), table, np.zeros(1), np.array([8 * len(bits)]), lm._top(np.array([row["n"]]))))
 
-    unseen = np.setdiff1d(rng.integers(0, 1 << 50, 20_000).astype(np.uint64) + (np.uint64(5) << np.uint64(50)), keys)
+    unseen = np.setdiff1d(rng.integers(0, 1 << 32, 20_000), keys)
     assert (counts(unseen, bits) > 0).mean() < 0.03
-    assert (counts(keys, bits) >= n / 2.1).all() and (counts(keys, bits) <= n * 2.1).mean() > 0.95
-    assert counts(keys, np.full(len(bits), 255, np.uint8)).max() <= 2 * n.max()
+    assert (counts(keys, bits) >= both / 2.1).all() and (counts(keys, bits) <= both * 2.1).mean() > 0.95
+    assert counts(keys, np.full(len(bits), 255, np.uint8)).max() <= 2 * both.max()
+    probed = lm._build_and_probe(table).to_pylist()
+    assert [len(r["levels"]) for r in probed] == [15_000, len(keys) - 5000]
+    assert (lm._counts(np.frombuffer(probed[0]["levels"], np.int8)) == counts(keys[:15_000], bits)).all()
+
+
+def test_filter_keeps_sparse_when_the_corpus_grows():
+    """Segments and slices follow the text, and no segment fills up."""
+    for size in (0, 1 << 20, 1 << 30, 1 << 40, 10**14):
+        share, bits = lm.share_bytes(size), lm.segment_bits(size)
+        assert share >= lm.LEAST_SHARE and size / 2**bits <= share and 4 <= bits <= 31
+    rng = np.random.default_rng(7)
+    for many in (100, 50_000, 400_000):
+        table = lm._segment(np.arange(many, dtype=np.uint64), rng.zipf(2, many))
+        assert np.unpackbits(table).mean() < 0.3
 
 
 def test_scores_by_segments_equal_those_by_broadcast(docs, odd, empty, monkeypatch):
     want = sorted(tuples(lm.score(docs)), key=str)
-    monkeypatch.setattr(lm, "MAX_FILTER_BYTES", 0)
+    monkeypatch.setattr(lm, "MAX_BROADCAST_TEXT", -1)
+    monkeypatch.setattr(lm, "LEAST_SHARE", 1 << 12)
+    monkeypatch.setattr(lm, "ROOT_SHARE", 0)
+    monkeypatch.setattr(lm, "segment_bits", lambda size: 4)
     got = sorted(tuples(lm.score(docs)), key=str)
     assert [r[:5] for r in got] == [r[:5] for r in want]
     assert [x for r in got for x in r[5:]] == pytest.approx([x for r in want for x in r[5:]], rel=1e-9)
