@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 from nearpattern.llm import text as T
 from nearpattern.llm.common import small_batches, stage
 
-BITS_PER_ENTRY, LEAST_BITS, PROBES = 10, 1 << 15, 3
+BITS_PER_ENTRY, LEAST_BITS, PROBES = 10, 1 << 20, 3
 MAX_BROADCAST_TEXT = 1 << 26
 FREQUENT = 1 << 20
 
