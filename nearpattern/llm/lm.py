@@ -11,7 +11,7 @@ it grows with the corpus and is never more than about a quarter full.
 Of up to ``MAX_BROADCAST_TEXT`` bytes of training text the filter is broadcast (it
 can't hold more than 4 bytes for each byte of text). Beyond that every slice of
 texts sends its different n-grams, with their counts in training documents, to the
-segments once; a segment's task sums them, builds the filter's bits and returns the
+segments once, in about 3 bytes each; a segment's task sums them, builds the filter's bits and returns the
 levels that it probes for each slice. Both ways give the same scores.
 
 Probabilities are smoothed towards the shorter context's, with a weight that grows
@@ -28,6 +28,7 @@ columns are not read. An empty table gives an empty result.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -75,12 +76,11 @@ def segment_bits(size: int) -> int:
 
 @dataclass
 class Grams:
-    """Keys of the tokens (words with an end after each text), of the pairs and triples that end there, of the pairs before; tokens before each text."""
+    """Keys of the tokens (words with an end after each text), of the pairs and triples that end there; tokens before each text."""
 
     tokens: np.ndarray
     pairs: np.ndarray
     triples: np.ndarray
-    contexts: np.ndarray
     toff: np.ndarray
 
 
@@ -97,7 +97,7 @@ def _grams(raw: np.ndarray, off: np.ndarray) -> Grams:
 
     pairs = T.mix(shifted(tokens, _END) * _PAIR + tokens) | T.U64(1)
     contexts = shifted(pairs, T.mix(_END * _PAIR + _END) | T.U64(1))
-    return Grams(tokens & _CLEAR, pairs, T.mix(contexts * _TRIPLE + tokens) | T.U64(1), contexts, toff)
+    return Grams(tokens & _CLEAR, pairs, T.mix(contexts * _TRIPLE + tokens) | T.U64(1), toff)
 
 
 def _word_kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,15 +125,32 @@ def _short(keys: np.ndarray, bits: int) -> np.ndarray:
     return keys >> T.U64(32 - bits)
 
 
+def _packed(values: np.ndarray, edges: np.ndarray) -> pa.Array:
+    """Whole numbers between edges as one binary each: the bytes of a number, then the numbers in so many bytes, little-endian."""
+    out = []
+    raw = values.astype("<u4").view(np.uint8).reshape(-1, 4)
+    most = np.maximum.reduceat(values, edges[:-1]) if len(edges) > 1 else np.zeros(0, np.int64)
+    for a, b, top in zip(edges[:-1].tolist(), edges[1:].tolist(), most.tolist()):
+        width = max(1, (int(top).bit_length() + 7) // 8)
+        out.append(bytes([width]) + raw[a:b, :width].tobytes())
+    return pa.array(out, pa.binary())
+
+
+def _unpacked(data: bytes) -> np.ndarray:
+    width = data[0]
+    raw = np.zeros(((len(data) - 1) // width, 4), np.uint8)
+    raw[:, :width] = np.frombuffer(data, np.uint8, offset=1).reshape(-1, width)
+    return raw.view("<u4").ravel()
+
+
 def _blobs(keys: np.ndarray, n: np.ndarray, number: int) -> pa.RecordBatch:
-    """Sorted short keys and their counts, a row for each segment: the keys inside it as 4 bytes each."""
+    """Sorted short keys and their counts, a row for each segment: the differences of the keys inside it, and the counts."""
     segment = (keys >> T.U64(32)).astype(np.int32)
     edges = np.concatenate(([0], 1 + np.flatnonzero(np.diff(segment)), [len(keys)])) if len(keys) else np.zeros(1, np.int64)
-
-    def cut(values: np.ndarray) -> pa.Array:
-        return pa.Array.from_buffers(pa.binary(), len(edges) - 1, [None, pa.py_buffer((4 * edges).astype(np.int32)), pa.py_buffer(values.astype("<u4"))])
-
-    return pa.RecordBatch.from_arrays([pa.array(segment[edges[:-1]]), pa.array(np.full(len(edges) - 1, number)), cut(keys & T.U64(0xFFFFFFFF)), cut(np.minimum(n, 0xFFFFFFFF))], names=["segment", "slice", "keys", "n"])
+    inside = (keys & T.U64(0xFFFFFFFF)).astype(np.int64)
+    steps = np.diff(inside, prepend=0)
+    steps[edges[:-1]] = inside[edges[:-1]]
+    return pa.RecordBatch.from_arrays([pa.array(segment[edges[:-1]]), pa.array(np.full(len(edges) - 1, number)), _packed(steps, edges), _packed(np.minimum(n.astype(np.int64), 0xFFFFFFFF), edges)], names=["segment", "slice", "keys", "n"])
 
 
 _BLOBS = "segment int, slice bigint, keys binary, n binary"
@@ -183,9 +200,9 @@ def _segment(keys: np.ndarray, n: np.ndarray) -> np.ndarray:
 
 def _summed(blobs: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int]]:
     """Different keys of a segment's blobs, their counts, the place of each blob's keys among them, keys of each blob."""
-    each = [np.frombuffer(b, "<u4") for b in blobs["keys"].to_pylist()]
+    each = [np.cumsum(_unpacked(b), dtype=np.int64) for b in blobs["keys"].to_pylist()]
     keys, place = np.unique(np.concatenate(each), return_inverse=True)
-    n = np.bincount(place, np.concatenate([np.frombuffer(b, "<u4") for b in blobs["n"].to_pylist()]), len(keys)).astype(np.int64)
+    n = np.bincount(place, np.concatenate([_unpacked(b) for b in blobs["n"].to_pylist()]), len(keys)).astype(np.int64)
     return keys.astype(T.U64), n, place, [len(e) for e in each]
 
 
@@ -205,7 +222,7 @@ def _build_and_probe(blobs: pa.Table) -> pa.Table:
     else:
         level = np.zeros(len(keys), np.int16)
     own = np.split(level.astype(np.int8)[place], np.cumsum(sizes)[:-1])
-    return pa.table({"slice": blobs["slice"], "segment": blobs["segment"], "levels": pa.array([x.tobytes() for x in own], pa.binary())})
+    return pa.table({"slice": blobs["slice"], "segment": blobs["segment"], "levels": pa.array([zlib.compress(x.tobytes(), 1) for x in own], pa.binary())})
 
 
 @dataclass
@@ -224,7 +241,9 @@ class Model:
 
     def count(self, keys: np.ndarray) -> np.ndarray:
         """Counts by repeated membership probes."""
-        short = _short(keys, self.bits)
+        return self.count_short(_short(keys, self.bits))
+
+    def count_short(self, short: np.ndarray) -> np.ndarray:
         return _counts(_levels(short & T.U64(0xFFFFFFFF), (short >> T.U64(32)).astype(np.int64), np.frombuffer(self.table, np.uint8), self.start, self.size, self.top))
 
     def exact(self, keys: np.ndarray) -> np.ndarray:
@@ -299,22 +318,28 @@ def _smoothed(count: np.ndarray, context: np.ndarray, shorter: np.ndarray, weigh
 
 
 def _judged(m: Model, g: Grams, count: Callable[[np.ndarray], np.ndarray], first: int, docs: list[pa.Array]) -> Iterator[pa.RecordBatch]:
-    """A row with the sums of each text (ids and held_out in ``docs``), then one for each of its words that the model has no exact count of."""
+    """A row with the sums of each text (ids and held_out in ``docs``), then one for each of its words that the model has no exact count of.
+
+    ``count`` returns the counts of sorted different short keys.
+    """
     tokens, toff = g.tokens, g.toff
     docs_n = len(toff) - 1
     owner = np.repeat(np.arange(docs_n), np.diff(toff))
-    different, which = np.unique(tokens, return_inverse=True)
-    exact, rough = m.exact(different), count(different)
+    keys, place = np.unique(_short(np.concatenate((tokens, g.pairs, g.triples)), m.bits), return_inverse=True)
+    rough, pair, triple = np.split(count(keys)[place], 3)
+    different, at, which = np.unique(tokens, return_index=True, return_inverse=True)
+    exact = m.exact(different)
     log_base = np.log10((exact + 0.5) / m.norm)
-    prior = (np.where(exact > 0, exact, rough) + 0.5) / m.norm
-    before = np.empty(len(tokens))
-    before[1:] = rough[which[:-1]]
-    before[toff[:-1]] = count(_END & _CLEAR)[0]
-    pair = count(g.pairs)
-    two = np.empty(len(tokens))
-    two[1:] = pair[:-1]
-    two[toff[:-1]] = 0
-    chance = _smoothed(count(g.triples), two, _smoothed(pair, before, prior[which], WEIGHTS[0]), WEIGHTS[1])
+    prior = (np.where(exact > 0, exact, rough[at]) + 0.5) / m.norm
+
+    def before(counts: np.ndarray, start: float) -> np.ndarray:
+        out = np.empty(len(counts))
+        out[1:] = counts[:-1]
+        out[toff[:-1]] = start
+        return out
+
+    ends = rough[toff[1] - 1] if docs_n else 0.0
+    chance = _smoothed(triple, before(pair, 0.0), _smoothed(pair, before(rough, ends), prior[which], WEIGHTS[0]), WEIGHTS[1])
     known = exact[which] > 0
     base = np.bincount(owner[known], log_base[which[known]], docs_n)
     total = np.bincount(owner, np.log10(chance), docs_n)
@@ -336,7 +361,7 @@ def _by_broadcast(rows: DataFrame, model: Model) -> DataFrame:
         for batch in batches:
             raw, off = T.flatten(batch.column(2))
             for i, j in T.slices(off):
-                yield from _judged(sent.value, _grams(raw[off[i] : off[j]], off[i : j + 1] - off[i]), sent.value.count, row, [batch.column(0)[i:j], batch.column(1)[i:j]])
+                yield from _judged(sent.value, _grams(raw[off[i] : off[j]], off[i : j + 1] - off[i]), sent.value.count_short, row, [batch.column(0)[i:j], batch.column(1)[i:j]])
                 row += j - i
 
     return rows.mapInArrow(kernel, _PARTS)
@@ -359,19 +384,16 @@ def _by_segments(rows: DataFrame, model: Model, size: int) -> DataFrame:
         return pa.Table.from_batches([_blobs(keys, np.bincount(place, np.tile(learnt, 3), len(keys)), texts["slice"][0].as_py())])
 
     def judge(texts: pa.Table, found: pa.Table) -> pa.Table:
-        g = _grams(*_whole(texts))
-        keys = np.unique(_short(np.concatenate((g.tokens, g.pairs, g.triples)), bits))
         order = np.argsort(found["segment"].to_numpy())
-        levels = np.frombuffer(b"".join(found["levels"].take(pa.array(order)).to_pylist()), np.int8)
-        if len(levels) != len(keys):
-            raise ValueError("a slice has other n-grams than were looked up")
+        levels = np.frombuffer(b"".join(map(zlib.decompress, found["levels"].take(pa.array(order)).to_pylist())), np.int8)
 
-        def looked_up(asked: np.ndarray) -> np.ndarray:
-            place = np.minimum(np.searchsorted(keys, _short(asked, bits)), len(keys) - 1)
-            return np.where(keys[place] == _short(asked, bits), _counts(levels[place]), 0.0)
+        def looked_up(keys: np.ndarray) -> np.ndarray:
+            if len(levels) != len(keys):
+                raise ValueError("a slice has other n-grams than were looked up")
+            return _counts(levels)
 
         docs = [texts[c].combine_chunks() for c in ("doc_id", "held_out")]
-        return pa.Table.from_batches(_judged(sent.value, g, looked_up, texts["slice"][0].as_py() << 32, docs))
+        return pa.Table.from_batches(_judged(sent.value, _grams(*_whole(texts)), looked_up, texts["slice"][0].as_py() << 32, docs))
 
     levels = dealt.groupBy("slice").applyInArrow(ask, _BLOBS).groupBy("segment").applyInArrow(_build_and_probe, "slice bigint, segment int, levels binary")
     return dealt.groupBy("slice").cogroup(levels.groupBy("slice")).applyInArrow(judge, _PARTS)

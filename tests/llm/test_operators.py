@@ -486,8 +486,9 @@ def test_filter_grows_with_its_entries():
     assert (counts(keys, bits) >= both / 2.1).all() and (counts(keys, bits) <= both * 2.1).mean() > 0.95
     assert counts(keys, np.full(len(bits), 255, np.uint8)).max() <= 2 * both.max()
     probed = lm._build_and_probe(table).to_pylist()
-    assert [len(r["levels"]) for r in probed] == [15_000, len(keys) - 5000]
-    assert (lm._counts(np.frombuffer(probed[0]["levels"], np.int8)) == counts(keys[:15_000], bits)).all()
+    levels = [np.frombuffer(zlib.decompress(r["levels"]), np.int8) for r in probed]
+    assert [len(x) for x in levels] == [15_000, len(keys) - 5000]
+    assert (lm._counts(levels[0]) == counts(keys[:15_000], bits)).all()
 
 
 def test_filter_keeps_sparse_when_the_corpus_grows():
