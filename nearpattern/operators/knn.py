@@ -6,7 +6,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, GroupedData, Window
 from pyspark.sql import functions as F
 
 from nearpattern.functions.metrics import METRICS, l2
@@ -14,6 +14,12 @@ from nearpattern.sources.tables import stage
 
 #: Most bytes of vectors that are broadcast as one block.
 MAX_BLOCK_BYTES = 64 << 20
+
+#: Rows of a cell or leaf up to which it is one group; larger ones are dealt into pairs of blocks.
+MAX_GROUP = 20_000
+
+#: Recall that the approximate builders work up to, measured on so many of the elements against all.
+TARGET, PROBES = 0.92, 200
 RESULT = "u bigint, rank int, v bigint, dist double"
 
 
@@ -149,24 +155,56 @@ def knn_pivot(df: DataFrame, id_col: str, vec_col: str, k: int, pivots: int = 16
 
     placed = stage(rows.mapInArrow(assign, "u bigint, x array<double>, cell int, far array<double>"), "cells")
     kernel = _in_group(k, dim, metric, True)
-    own = stage(placed.select("cell", F.lit(2).alias("side"), "u", "x").groupBy("cell").applyInArrow(kernel, RESULT), "own")
+    own = stage(_merged(_dealt(placed.select("cell", "u", "x"), ["cell"]).applyInArrow(kernel, RESULT).drop("rank"), k), "own")
     radius = {r["cell"]: r["r"] for r in placed.groupBy("cell").agg(F.max(F.element_at("far", F.col("cell") + 1)).alias("r")).collect()}
     radii = F.array(*(F.lit(float(radius.get(c, -np.inf))) for c in range(len(centre))))
     bound = own.groupBy("u").agg(F.max("dist").alias("worst"), F.count("*").alias("held"))
     reach = F.when(F.col("held") >= k, F.col("worst")).otherwise(F.lit(float("inf")))
     open_cells = F.filter(F.sequence(F.lit(0), F.lit(len(centre) - 1)), lambda c: (c != F.col("cell")) & (F.get(F.col("far"), c) - F.get(radii, c) <= reach + 1e-9))
-    asks = placed.join(bound, "u", "left").withColumn("held", F.coalesce("held", F.lit(0))).select(F.explode(open_cells).alias("cell"), F.lit(0).alias("side"), "u", "x")
-    asked = placed.select("cell", F.lit(1).alias("side"), "u", "x")
-    more = asks.union(asked).groupBy("cell").applyInArrow(kernel, RESULT)
+    asks = stage(placed.join(bound, "u", "left").withColumn("held", F.coalesce("held", F.lit(0))).select(F.explode(open_cells).alias("cell"), "u", "x"), "asks")
+    sizes = asks.union(placed.select("cell", "u", "x")).groupBy("cell").count().select("cell", F.ceil(F.col("count") / MAX_GROUP).alias("blocks"))  # a row a cell
+    block = F.pmod(F.xxhash64("u"), F.col("blocks"))
+    every = F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1))
+    mine = asks.join(F.broadcast(sizes), "cell").select("cell", block.alias("i"), every.alias("j"), F.lit(0).alias("side"), "u", "x")
+    theirs = placed.join(F.broadcast(sizes), "cell").select("cell", every.alias("i"), block.alias("j"), F.lit(1).alias("side"), "u", "x")
+    more = mine.union(theirs).groupBy("cell", "i", "j").applyInArrow(kernel, RESULT)
     return _merged(own.drop("rank").union(more.drop("rank")), k)
 
 
+def _dealt(coded: DataFrame, keys: list[str], most: int | None = None) -> GroupedData:
+    """Rows (keys, u, x) grouped by keys; of groups above ``most`` rows every pair of blocks is a group of its own."""
+    sizes = coded.groupBy(*keys).count().where(F.col("count") > (most or MAX_GROUP)).select(*keys, F.ceil(F.col("count") / (most or MAX_GROUP)).alias("blocks"))
+    rows = coded.join(sizes, keys, "left").withColumn("blocks", F.coalesce("blocks", F.lit(1).cast("bigint")))
+    block = F.pmod(F.xxhash64("u"), F.col("blocks"))
+    every = F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)
+    ask = F.transform(every, lambda j: F.struct(block.alias("i"), j.alias("j"), F.when(j == block, 2).otherwise(0).alias("side")))
+    asked = F.transform(F.filter(every, lambda j: j != block), lambda j: F.struct(j.alias("i"), block.alias("j"), F.lit(1).alias("side")))
+    return rows.withColumn("at", F.explode(F.concat(ask, asked))).select(*keys, "at.*", "u", "x").groupBy(*keys, "i", "j")
+
+
 def _leaf_lists(coded: DataFrame, keys: list[str], k: int, dim: int, metric: str) -> DataFrame:
     """Exact lists inside each leaf, merged over leaves without repeats."""
-    lists = coded.select(*keys, F.lit(2).alias("side"), "u", "x").groupBy(*keys).applyInArrow(_in_group(k, dim, metric, True), RESULT)
+    lists = _dealt(coded.select(*keys, "u", "x"), keys).applyInArrow(_in_group(k, dim, metric, True), RESULT)
     return _merged(lists.select("u", "v", "dist").distinct(), k)
 
 
+def knn_until(df: DataFrame, id_col: str, vec_col: str, k: int, build: Callable[[int], DataFrame], target: float = TARGET, probes: int = PROBES, turns: int = 12, metric: str = "l2") -> DataFrame:
+    """Merges the lists of build(0), build(1), ... until the recall of ``probes`` elements, against exact lists, is ``target``.
+
+    The probes are those with the smallest hashes; every element is in every turn. After ``turns`` the lists are returned as they are.
+    """
+    probe = stage(df.orderBy(F.xxhash64(id_col), id_col).limit(probes), "probes")
+    exact = stage(knn_join(probe, df, id_col, vec_col, k, metric, exclude_self=True), "exact")
+    lists: DataFrame | None = None
+    for turn in range(turns):
+        fresh = build(turn).select("u", "v", "dist")
+        lists = stage(_merged((fresh if lists is None else lists.select("u", "v", "dist").union(fresh)).dropDuplicates(["u", "v"]), k), "lists")
+        hit = exact.join(lists.select("u", "v"), ["u", "v"], "left_semi").count()
+        if hit >= target * exact.count():
+            break
+    return lists
+
+
 def _with_distance(pairs: DataFrame, rows: DataFrame, dim: int, metric: str) -> DataFrame:
     """(u, v) with their distance, in Arrow batches."""
     function, squared = METRICS[metric]
@@ -192,8 +230,13 @@ def _propagate(lists: DataFrame, rows: DataFrame, k: int, dim: int, metric: str,
     return _merged(lists.select("u", "v", "dist").union(_with_distance(fresh, rows, dim, metric)), k)
 
 
-def knn_refine(df: DataFrame, id_col: str, vec_col: str, k: int, rounds: int = 8, sample: int | None = None, delta: float = 0.01, seed: int = 1, metric: str = "l2") -> DataFrame:
-    """Approximate: random lists improved by neighbours of neighbours until few entries change."""
+def knn_refine(df: DataFrame, id_col: str, vec_col: str, k: int, rounds: int = 8, sample: int | None = None, delta: float = 0.01, seed: int = 1, metric: str = "l2", wide: int = 1) -> DataFrame:
+    """Approximate: random lists improved by neighbours of neighbours until few entries change.
+
+    With ``wide`` the lists are that many times longer while they are improved.
+    """
+    if wide > 1:
+        return cut_ranks(knn_refine(df, id_col, vec_col, wide * k, rounds, sample, delta, seed, metric), k)
     rows = stage(_prepared(df, id_col, vec_col), "vectors")
     dim, n = _dimension(rows), rows.count()
     groups = max(1, n // (k + 1))
@@ -234,10 +277,14 @@ def knn_split(df: DataFrame, id_col: str, vec_col: str, k: int, leaf: int = 64,
     return _propagate(lists, rows, k, dim, metric, k)
 
 
-def knn_lsh(df: DataFrame, id_col: str, vec_col: str, k: int, bands: int = 12, rows_per_band: int = 2, width: float = 0.5, seed: int = 1, metric: str = "l2") -> DataFrame:
-    """Approximate: random projections cut into steps of ``width``; exact lists among those that share a band."""
+def knn_lsh(df: DataFrame, id_col: str, vec_col: str, k: int, bands: int = 12, rows_per_band: int = 2, width: float | None = None, seed: int = 1, metric: str = "l2") -> DataFrame:
+    """Approximate: random projections cut into steps of ``width`` (of the k-th neighbour's distance, if None); exact lists among those that share a band."""
     rows = stage(_prepared(df, id_col, vec_col), "vectors")
     dim = _dimension(rows)
+    if width is None:
+        # The typical distance of the k-th neighbour, from a bounded sample.
+        some = rows.orderBy(F.xxhash64("u"), "u").limit(PROBES)
+        width = knn_join(some, rows, "u", "x", k, metric, exclude_self=True).groupBy("u").agg(F.max("dist").alias("d")).agg(F.median("d")).first()[0] or 1.0
     planes = _planes(bands * rows_per_band, dim, seed)
     shift = np.random.default_rng(seed + 1).uniform(0, width, bands * rows_per_band)
 
@@ -327,6 +374,10 @@ def neighbors_from_table(ranking: DataFrame, k: int | None = None) -> DataFrame:
     return rows.withColumn("dist", F.lit(None).cast("double"))
 
 
+def cut_ranks(knn: DataFrame, k: int) -> DataFrame:
+    return knn.where(F.col("rank") <= k)
+
+
 def cut_off(knn: DataFrame, distance: float) -> DataFrame:
     """Lists cut at a distance: fewer than k neighbours for some."""
     return knn.where(F.col("dist") <= distance)

@@ -52,7 +52,7 @@ def eval_postpone(store: Store, pattern: Pattern, options: L.Options = L.Options
     """
     if N.never(pattern):
         return L._empty(store, pattern)
-    full = N.dedupe(N.expand_mutual(N.orient(N.validate(pattern))))
+    full = N.dedupe(N.expand_mutual(N.orient(N.validate(pattern, store.lengths, store.reach))))
     if not full.edges:
         raise UnsupportedPattern("no atoms")
     steps = postpone_order(full)
@@ -75,7 +75,7 @@ def eval_postpone(store: Store, pattern: Pattern, options: L.Options = L.Options
 def eval_materialized(store: Store, pattern: Pattern, options: L.Options = L.Options(strategy="free"), seconds: dict[str, float] | None = None) -> DataFrame:
     """Copies each clause's k-prefix and sorts it both ways first, then joins it like any other relation."""
     began = time.time()
-    full = N.dedupe(N.expand_mutual(N.orient(N.validate(pattern))))
+    full = N.dedupe(N.expand_mutual(N.orient(N.validate(pattern, store.lengths, store.reach))))
     near = dict(store.near)
     items: list[Item] = []
     for j, i in enumerate(full.items):
@@ -96,7 +96,7 @@ def eval_pairwise(store: Store, pattern: Pattern) -> DataFrame:
     """A tree of two-way joins over atoms and clauses; Catalyst decides the rest."""
     if N.never(pattern):
         return L._empty(store, pattern)
-    full = N.normalize(pattern)
+    full = N.normalize(pattern, store.lengths, reach=store.reach)
     if not L._ground(store, full):
         return L._empty(store, pattern)
     left = [i for i in full.items if i.vars and not isinstance(i, Unlike)]
@@ -116,8 +116,10 @@ def eval_pairwise(store: Store, pattern: Pattern) -> DataFrame:
 
 
 def reference_answers(edges: set[tuple[int, int, int]], lists: dict[str, dict[int, list[int]]], pattern: Pattern, numbers: dict[str, dict[int, float]] | None = None) -> set[tuple[int, ...]]:
-    """Brute force over all assignments of the pattern's nodes, for small tests."""
-    from nearpattern.plans.model import Either, Mutual, Var
+    """Brute force over all assignments of the pattern's nodes, for small tests. Undirected clauses hold in the direction chosen without counts."""
+    from nearpattern.plans.model import Mutual, Var
+
+    pattern = N.orient(pattern)
 
     def value(t, a):
         return a[t.name] if isinstance(t, Var) else t
@@ -133,7 +135,7 @@ def reference_answers(edges: set[tuple[int, int, int]], lists: dict[str, dict[in
         x, y = (value(t, a) for t in i.terms)
         if isinstance(i, Near):
             return near(i, x, y)
-        if isinstance(i, (Mutual, Either)):
+        if isinstance(i, Mutual):
             return near(i, x, y) and near(i, y, x)
         if isinstance(i, Within):
             n = (numbers or {})[i.rel]

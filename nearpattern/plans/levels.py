@@ -1,11 +1,15 @@
 """The level engine: one variable at a time, similarity clauses inside the join, DataFrames only.
 
 For each binding the item with the fewest candidates proposes values for the next
-variable, and the other items that mention it verify them by semi-joins. The item
-is chosen row by row from joined candidate counts; all items' proposals form one
-keyed relation, so that a level is one join whatever the rows chose. With
-``generator='average'`` the item with the fewest candidates on average proposes for
-all rows: fewer joins, but without the bound on skewed data.
+variable, and the other items that mention it verify them by semi-joins. With
+``generator='row'`` the item is chosen row by row from joined candidate counts; all
+items' proposals form one keyed relation, so that a level is one join whatever the
+rows chose. With ``generator='average'`` the item with the fewest candidates on
+average proposes for all rows: fewer joins, but without the bound on skewed data.
+'auto' takes the average where counted statistics say that no binding has more than
+``SKEW`` times its candidates, which keeps the bound up to that factor, and chooses
+by row elsewhere. It also joins a mutual clause as one relation, while the order
+still sees both directions.
 
 The variable is chosen by an ordering policy, once for the pattern ('static'), once
 a level from the counts of the current bindings ('level'), or row by row ('row').
@@ -14,16 +18,16 @@ a level from the counts of the current bindings ('level'), or row by row ('row')
 from __future__ import annotations
 
 import threading
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from nearpattern.plans import normalize as N
 from nearpattern.plans import ordering as O
-from nearpattern.plans.model import Item, Mutual, Pattern, Unlike
+from nearpattern.plans.model import Either, Item, Mutual, Pattern, Unlike
 from nearpattern.plans.relations import count_items, relation
 from nearpattern.plans.store import Store
 from nearpattern.sources.tables import stage
@@ -31,11 +35,12 @@ from nearpattern.sources.tables import stage
 
 @dataclass
 class Trace:
-    """What a run did: the order of variables and, where measured, the bindings after each level."""
+    """What a run did: the order of variables and, where measured, of each level the bindings after it and the least candidates before it."""
 
     order: list[str] = field(default_factory=list)
     orders: list[tuple[tuple[str, ...], int]] = field(default_factory=list)
     bindings: list[int] = field(default_factory=list)
+    candidates: list[int] = field(default_factory=list)
 
     @property
     def total(self) -> int:
@@ -50,10 +55,14 @@ class Options:
     lonely: str = "last"
     order: tuple[str, ...] = ()
     merge_mutual: bool = False
-    generator: str = "row"
+    generator: str = "auto"
     measure: bool = False
 
 
+#: Most candidates of one binding, over the average, up to which one item proposes for all bindings.
+SKEW = 16
+
+
 def _touching(items: Sequence[Item], x: str) -> list[Item]:
     return [i for i in items if x in i.vars and not isinstance(i, Unlike)]
 
@@ -76,9 +85,9 @@ def propose(store: Store, bindings: DataFrame, items: Sequence[Item], x: str, bo
         k = min(range(len(own)), key=lambda j: totals[own[j][0]].n)
         values = reduce(lambda a, f: a.join(f, x, "left_semi"), [f for j, f in enumerate(frames) if j != k], frames[k])
         return bindings.crossJoin(values) if bound else values
-    if generator == "average":
-        counts = count_items(store, [i for i, _ in own])
-        k = min(range(len(own)), key=lambda j: (counts[own[j][0]].candidates(x, frozenset(own[j][1]), "range"), not own[j][1]))
+    counts = count_items(store, [i for i, _ in own]) if generator != "row" else {}
+    k = min(range(len(own)), key=lambda j: (counts[own[j][0]].candidates(x, frozenset(own[j][1]), "range"), not own[j][1])) if counts else 0
+    if generator == "average" or generator == "auto" and counts[own[k][0]].even(frozenset(own[k][1]), SKEW):
         out = bindings.join(frames[k], own[k][1]) if own[k][1] else bindings.crossJoin(frames[k])
         for j, ((_, b), f) in enumerate(zip(own, frames)):
             if j != k:
@@ -154,11 +163,27 @@ def _row_counts(store: Store, bindings: DataFrame, pattern: Pattern, able: list[
     return bindings, {x: (F.least(*c) if len(c) > 1 else c[0]) for x, c in columns.items()}
 
 
+def _candidates(store: Store, bindings: DataFrame | None, pattern: Pattern, x: str, bound: list[str]) -> int:
+    """Sum over the bindings of the least candidates that an item has for x: what a level must look at."""
+    if bindings is None:
+        counts = count_items(store, _touching(pattern.items, x))
+        return int(_estimate(counts, pattern.items, x, bound, "distinct"))
+    counted, least = _row_counts(store, bindings, pattern, [x], bound, Options())
+    return int(counted.agg(F.coalesce(F.sum(least[x]), F.lit(0.0))).first()[0])
+
+
 def prepare(store: Store, pattern: Pattern, merge_mutual: bool = False) -> Pattern:
-    """Normalises; with ``merge_mutual`` mutual clauses stay one relation each, for plans that need no direction."""
-    if not merge_mutual:
-        return N.normalize(pattern)
-    return N.add_domain(N.dedupe(N.orient(N.validate(pattern))))
+    """Normalises, and checks k and d against what the store holds; undirected clauses start at the end with fewer candidates.
+
+    With ``merge_mutual`` mutual clauses stay one relation each, for plans that need no direction.
+    """
+    sizes: dict[str, float] = {}
+    if any(isinstance(i, Either) for i in pattern.items):
+        atoms = Pattern(pattern.edges)
+        counts = count_items(store, list(atoms.items)) if atoms.items else {}
+        sizes = {v: min(counts[i].candidates(v, frozenset(), "distinct") for i in atoms.items if v in i.vars) for v in atoms.vars}
+    p = N.orient(N.validate(pattern, store.lengths, store.reach), sizes)
+    return N.add_domain(N.dedupe(p if merge_mutual else N.expand_mutual(p)))
 
 
 def _empty(store: Store, pattern: Pattern) -> DataFrame:
@@ -183,8 +208,9 @@ def evaluate(store: Store, pattern: Pattern, options: Options = Options(), trace
     full = prepare(store, pattern, options.merge_mutual)
     if not _ground(store, full):
         return _empty(store, pattern)
-    if options.adapt == "row" and not options.order and len(full.vars) <= 8:
-        return _finish(_by_row(store, full, options, trace), pattern)
+    items = prepare(store, pattern, True).items if options.generator == "auto" else full.items
+    if options.adapt == "row" and not options.order:
+        return _finish(_by_row(store, full, items, options, trace), pattern)
     order = list(options.order)
     if not order and options.adapt == "static":
         order = static_order(store, full, options)
@@ -210,7 +236,9 @@ def evaluate(store: Store, pattern: Pattern, options: Options = Options(), trace
         if not x:
             break  # the rest are lonely variables outside the head: every binding has a value for them
         seed = store.spark.range(1).select() if bindings is None else bindings
-        bindings = _filters(propose(store, seed, full.items, x, bound, options.generator), full, [*bound, x], x).select(*bound, x)
+        if options.measure:
+            trace.candidates.append(_candidates(store, bindings, full, x, bound))
+        bindings = _filters(propose(store, seed, items, x, bound, options.generator), full, [*bound, x], x).select(*bound, x)
         bound.append(x)
         if options.measure:
             bindings = stage(bindings, "bindings")
@@ -221,8 +249,8 @@ def evaluate(store: Store, pattern: Pattern, options: Options = Options(), trace
     return _finish(bindings, pattern)
 
 
-def _by_row(store: Store, pattern: Pattern, options: Options, trace: Trace) -> DataFrame:
-    """Every binding chooses its own next variable. Bindings are kept by the set of their bound variables, at most 2^v frames."""
+def _by_row(store: Store, pattern: Pattern, items: Sequence[Item], options: Options, trace: Trace) -> DataFrame:
+    """Every binding chooses its own next variable. Bindings are kept by the set of their bound variables: as many frames as sets that rows reach."""
     frames: dict[frozenset[str], DataFrame] = {frozenset(): store.spark.range(1).select()}
     done: list[DataFrame] = []
     everything = frozenset(pattern.vars)
@@ -245,7 +273,7 @@ def _by_row(store: Store, pattern: Pattern, options: Options, trace: Trace) -> D
             chosen = {pattern.vars[k]: df.where(F.col("_pick") == k).select(*bound) for k in tally}
             trace.orders += [((*bound, pattern.vars[k]), n) for k, n in tally.items()]
         for x, part in chosen.items():
-            grown = _filters(propose(store, part, pattern.items, x, bound, options.generator), pattern, [*bound, x], x)
+            grown = _filters(propose(store, part, items, x, bound, options.generator), pattern, [*bound, x], x)
             key = known | {x}
             names = [v for v in pattern.vars if v in key]
             grown = stage(grown.select(*names), "rows")
@@ -255,8 +283,11 @@ def _by_row(store: Store, pattern: Pattern, options: Options, trace: Trace) -> D
     return reduce(DataFrame.union, done) if done else _empty(store, Pattern(pattern.items))
 
 
-def run(store: Store, pattern: Pattern, options: Options = Options(), timeout_s: float = 600, limit: int | None = None) -> list:
-    """All answers as rows, or those of ``limit``. Spark's jobs are cancelled at the timeout, which raises."""
+def run(store: Store, pattern: Pattern, options: Options = Options(), timeout_s: float = 600, limit: int | None = None, consume: Callable[[Row], None] | None = None) -> int:
+    """Makes all answers, or those of ``limit``, and returns their number. Spark's jobs are cancelled at the timeout, which raises.
+
+    With ``consume`` each answer is handed over, a partition at a time; they never stand on the driver together.
+    """
     context = store.spark.sparkContext
     group = f"pattern-{id(pattern)}-{threading.get_ident()}"
     context.setJobGroup(group, "pattern", interruptOnCancel=True)
@@ -270,7 +301,14 @@ def run(store: Store, pattern: Pattern, options: Options = Options(), timeout_s:
     timer.start()
     try:
         df = evaluate(store, pattern, options)
-        return (df if limit is None else df.limit(limit)).collect()
+        df = df if limit is None else df.limit(limit)
+        if consume is None:
+            return df.count()
+        n = 0
+        for row in df.toLocalIterator():
+            consume(row)
+            n += 1
+        return n
     except Exception as e:
         if late.is_set():
             raise TimeoutError(f"more than {timeout_s} s") from e

@@ -6,6 +6,7 @@ import statistics
 import time
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,7 +17,7 @@ from nearpattern.plans.cells import eval_cells
 from nearpattern.plans.model import Pattern, UnsupportedPattern
 from nearpattern.plans.ordering import trace_fraction
 from nearpattern.plans.store import Store
-from nearpattern.plans.workloads import Instance
+from nearpattern.plans.workloads import Instance, families, instances
 
 TIMEOUT_S = 600.0
 
@@ -29,7 +30,8 @@ RUNNERS: dict[str, Callable[[Store, Pattern], DataFrame]] = {
     "row": lambda s, p: L.evaluate(s, p, L.Options(adapt="row")),
     "distinct": lambda s, p: L.evaluate(s, p, L.Options(counts="distinct")),
     "eager": lambda s, p: L.evaluate(s, p, L.Options(lonely="eager")),
-    "merged": lambda s, p: L.evaluate(s, p, L.Options(merge_mutual=True)),
+    "rowwise": lambda s, p: L.evaluate(s, p, L.Options(generator="row")),
+    "merged": lambda s, p: L.evaluate(s, p, L.Options(generator="row", merge_mutual=True)),
     "lean": lambda s, p: L.evaluate(s, p, L.Options(generator="average", merge_mutual=True)),
     "cells": lambda s, p: eval_cells(s, p),
     "postpone": lambda s, p: B.eval_postpone(s, p),
@@ -76,6 +78,31 @@ def time_instances(store: Store, instances: Iterable[Instance], strategies: Iter
     return out
 
 
+def instance_counts(store: Store, group: str, k: int = 50, strategy: str = "guarded") -> DataFrame:
+    """number and answers of every instance of a class. Instances that differ in constants only are answered together."""
+    frames = []
+    for f in families(group, k):
+        found = RUNNERS[strategy](store, f.pattern)
+        schema = ", ".join(f"{c} bigint" for c in ("number", *f.parameters))
+        values = store.spark.createDataFrame([tuple(map(int, v)) for v in f.values], schema)
+        if f.parameters:
+            counts = found.join(F.broadcast(values), list(f.parameters)).groupBy("number").agg(F.count("*").alias("n"))  # at most 307 rows
+        else:
+            counts = found.groupBy().agg(F.count("*").alias("n")).select(F.lit(int(f.values[0][0])).cast("bigint").alias("number"), "n")
+        frames.append(values.select("number").join(F.broadcast(counts), "number", "left").select("number", F.coalesce("n", F.lit(0)).cast("bigint").alias("answers")))
+    return reduce(DataFrame.union, frames)
+
+
+def experiment(store: Store, groups: Iterable[str], strategies: Iterable[str], k: int = 50, timeout_s: float = TIMEOUT_S, every: int = 1) -> list[Timing]:
+    """Times the instances of classes (each ``every``-th of them) by strategies; a first instance of a class warms up."""
+    out: list[Timing] = []
+    for group in groups:
+        chosen = list(instances(group, k))[::every]
+        time_instances(store, chosen[:1], strategies, timeout_s)
+        out += time_instances(store, chosen, strategies, timeout_s)
+    return out
+
+
 def time_report(spark: SparkSession, timings: list[Timing]) -> DataFrame:
     """Per class and strategy: instances, timeouts, mean, median, quartiles, answers, empty ones, seconds per answer."""
     rows = spark.createDataFrame([(t.group, t.strategy, t.number, t.seconds, t.answers, t.timed_out) for t in timings], "workload string, strategy string, number int, seconds double, answers bigint, timed_out boolean")

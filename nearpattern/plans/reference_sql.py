@@ -52,6 +52,16 @@ def edges_sql(predicates: set[int] | None = None) -> str:
     return " UNION ALL ".join(f"SELECT s, {p}::BIGINT AS p, o FROM ({q})" for p, q in EDGE_SQL.items() if predicates is None or p in predicates)
 
 
+def dictionary_sql() -> str:
+    """kind, n, first, last, pairs: the constants of each kind."""
+    plain = {"customer": ("customer", "c_custkey"), "order": ("orders", "o_orderkey"), "part": ("part", "p_partkey"), "supplier": ("supplier", "s_suppkey"), "nation": ("nation", "n_nationkey"), "region": ("region", "r_regionkey"), "vec": ("embeddings", "vec_id"), "doc": ("documents", "doc_id")}
+    parts = [f"SELECT '{kind}' AS kind, {tag(kind, key)} AS node, {key}::VARCHAR AS natural_key FROM {name}" for kind, (name, key) in plain.items()]
+    parts += [f"SELECT '{kind}', {tag(kind, key)}, {key}::VARCHAR FROM (SELECT DISTINCT {key} FROM {name})" for kind, name, key in (("user", "events", "user_id"), ("label", "embeddings", "label"))]
+    parts += [f"SELECT '{kind}', {tag(kind, _suffix(column))}, {column} FROM (SELECT DISTINCT {column} FROM {name})" for kind, name, column in (("brand", "part", "p_brand"), ("source", "documents", "source"))]
+    parts += [f"SELECT '{kind}', {tag(kind, 'key')}, {column} FROM {_ranked(name, column)} WHERE {column} IS NOT NULL" for kind, name, column in (("lang", "documents", "lang"), ("type", "part", "p_type"))]
+    return f"SELECT kind, count(*) AS n, min(node) AS first, max(node) AS last, count(DISTINCT (node, natural_key)) AS pairs FROM ({' UNION ALL '.join(parts)}) GROUP BY kind"
+
+
 def _letters() -> str:
     parts = []
     for c in LETTERS:
@@ -89,12 +99,22 @@ _NUMBER_SQL = {"price": f"SELECT {tag('part', 'p_partkey')} AS u, p_retailprice
 
 def pattern_sql(pattern: Pattern) -> str:
     """SELECT DISTINCT over one table reference for each item; undirected clauses must be oriented first."""
+    ctes: dict[str, str] = {}
+    select = pattern_select(pattern, ctes)
+    return f"{with_tables(ctes)} {select}"
+
+
+def with_tables(ctes: dict[str, str]) -> str:
+    return "WITH " + ", ".join(f"{name} AS MATERIALIZED ({sql})" for name, sql in ctes.items())
+
+
+def pattern_select(pattern: Pattern, ctes: dict[str, str]) -> str:
+    """The query of a pattern over named tables, which are added to ``ctes``."""
     items: list[Item] = []
     for i in pattern.items:
         if isinstance(i, Either):
             raise ValueError("orient the pattern first")
         items += [Near(i.x, i.k, i.y, i.rel), Near(i.y, i.k, i.x, i.rel)] if isinstance(i, Mutual) else [i]
-    ctes: dict[str, str] = {}
     tables: list[str] = []
     tests: list[str] = []
     columns: dict[str, str] = {}
@@ -143,7 +163,24 @@ def pattern_sql(pattern: Pattern) -> str:
     for i in items:
         if isinstance(i, Unlike):
             tests.append(f"{columns[i.x.name]} <> {columns[i.y.name]}")
-    named = ", ".join(f"{name} AS MATERIALIZED ({sql})" for name, sql in ctes.items())
     head = ", ".join(f"{columns[v]} AS {v}" for v in pattern.head)
     where = f" WHERE {' AND '.join(tests)}" if tests else ""
-    return f"WITH {named} SELECT DISTINCT {head} FROM {', '.join(tables)}{where}"
+    return f"SELECT DISTINCT {head} FROM {', '.join(tables)}{where}"
+
+
+def instance_counts_sql(group: str, k: int = 50) -> str:
+    """number and answers of every instance of a class."""
+    from nearpattern.plans.workloads import families
+
+    ctes: dict[str, str] = {}
+    parts = []
+    for f in families(group, k):
+        select = pattern_select(f.pattern, ctes)
+        names = ", ".join(("number", *f.parameters))
+        rows = ", ".join(f"({', '.join(f'{x}::BIGINT' for x in v)})" for v in f.values)
+        if f.parameters:
+            on = " AND ".join(f"i.{c} = a.{c}" for c in f.parameters)
+            parts.append(f"SELECT i.number AS number, count(a.{f.parameters[0]}) AS answers FROM (VALUES {rows}) i({names}) LEFT JOIN ({select}) a ON {on} GROUP BY i.number")
+        else:
+            parts.append(f"SELECT {f.values[0][0]}::BIGINT AS number, (SELECT count(*) FROM ({select})) AS answers")
+    return f"{with_tables(ctes)} {' UNION ALL '.join(parts)}"

@@ -45,10 +45,15 @@ def relation(store: Store, item: Item) -> DataFrame:
 
 @dataclass(frozen=True)
 class Counts:
-    """Rows of an item and the distinct values of every set of its variables."""
+    """Rows of an item, the distinct values of every set of its variables, and the most rows of one value."""
 
     n: int
     distinct: dict[frozenset[str], int]
+    most: dict[frozenset[str], int]
+
+    def even(self, bound: frozenset[str], skew: float) -> bool:
+        """Has no value of ``bound`` more than ``skew`` times the average rows?"""
+        return self.most.get(bound, self.n) * max(1, self.distinct.get(bound, 1)) <= skew * self.n if bound else True
 
     def candidates(self, x: str, bound: frozenset[str], mode: str) -> float:
         """Average number of candidates for x once ``bound`` is: distinct values, or the length of the range."""
@@ -65,18 +70,24 @@ def _subsets(names: tuple[str, ...]) -> list[frozenset[str]]:
 
 
 def count_items(store: Store, items: list[Item]) -> dict[Item, Counts]:
-    """Counts of items in one job; kept in the store for other patterns. Distinct counts of whole rows are the row counts."""
+    """Counts of items in one job, a grouping for each set of variables; kept in the store for other patterns."""
     known: dict[Item, Counts] = store.cache.setdefault("counts", {})  # type: ignore[assignment]
     missing = [i for i in items if i not in known and i.vars]
     frames = []
     for k, i in enumerate(missing):
         df = relation(store, i)
-        parts = [s for s in _subsets(i.vars) if len(s) < len(i.vars)]
-        cols = [F.count("*").alias("n"), *(F.count_distinct(*sorted(s)).alias(f"d{j}") for j, s in enumerate(parts)), *(F.lit(None).cast("bigint").alias(f"d{j}") for j in range(len(parts), 6))]
-        frames.append(df.agg(*cols).select(F.lit(k).alias("k"), "n", *(f"d{j}" for j in range(6))))
+        for j, s in enumerate(_parts(i)):
+            grouped = df.groupBy(*sorted(s)).agg(F.count("*").alias("_rows"))
+            frames.append(grouped.agg(F.lit(k).alias("k"), F.lit(j).alias("j"), F.coalesce(F.sum("_rows"), F.lit(0)).alias("n"), F.count("*").alias("d"), F.coalesce(F.max("_rows"), F.lit(0)).alias("most")))
     if frames:
-        for r in reduce(DataFrame.union, frames).collect():
-            i = missing[r["k"]]
-            parts = [s for s in _subsets(i.vars) if len(s) < len(i.vars)]
-            known[i] = Counts(r["n"], {**{s: r[f"d{j}"] for j, s in enumerate(parts)}, frozenset(i.vars): r["n"]})
+        rows = reduce(DataFrame.union, frames).collect()  # one row for each set of variables of each item
+        for k, i in enumerate(missing):
+            own = {_parts(i)[r["j"]]: r for r in rows if r["k"] == k}
+            n = next(iter(own.values()))["n"]
+            known[i] = Counts(n, {**{s: r["d"] for s, r in own.items()}, frozenset(i.vars): n}, {s: r["most"] for s, r in own.items()})
     return {i: known[i] for i in items if i.vars}
+
+
+def _parts(item: Item) -> list[frozenset[str]]:
+    """The sets of variables that an item's rows are grouped by: all but the whole, unless there is one variable only."""
+    return [s for s in _subsets(item.vars) if len(s) < max(2, len(item.vars))]

@@ -51,7 +51,10 @@ NUMBERS = {"price": ("part", "p_partkey", "p_retailprice", "part"), "acct": ("su
 
 @dataclass
 class Store:
-    """edges (s, p, o), neighbour relations (u, rank, v, dist) by name, and number columns (u, x) by name."""
+    """edges (s, p, o), neighbour relations (u, rank, v, dist) by name, and number columns (u, x) by name.
+
+    ``lengths`` and ``reach`` say how many neighbours and which distances relations hold; clauses beyond are errors.
+    """
 
     edges: DataFrame
     near: dict[str, DataFrame] = field(default_factory=dict)
@@ -60,6 +63,8 @@ class Store:
     make: Callable[[str], DataFrame] | None = None
     make_lists: Callable[[str], DataFrame] | None = None
     cache: dict[object, object] = field(default_factory=dict)
+    lengths: dict[str, int] = field(default_factory=dict)
+    reach: dict[str, float] = field(default_factory=dict)
 
     @property
     def spark(self) -> SparkSession:
@@ -133,5 +138,5 @@ def open_store(spark: SparkSession, sf_dir: str) -> Store:
         numbers = {rel: table(spark, sf_dir, name).select((F.col(key_col) + KINDS[kind] * TAG).alias("u"), F.col(x).alias("x")) for rel, (name, key_col, x, kind) in NUMBERS.items()}
         make = lambda rel: stage(BUILDERS[rel](spark, sf_dir).repartitionByRange("rank", "u").sortWithinPartitions("rank", "u"), f"near_{rel}")
         make_lists = lambda rel: stage(vector_distances(spark, sf_dir).repartitionByRange("u").sortWithinPartitions("u", "dist"), "distances")
-        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists)
+        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists, lengths={rel: LIST_LENGTH for rel in BUILDERS}, reach={"vec": D_MAX})
     return _stores[key]

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 from nearpattern.plans.model import Edge, Either, Mutual, Near, Pattern, Unlike, Var, Within, pattern
+from nearpattern.plans.ordering import order_topological
 from nearpattern.sources.graph import PREDICATES as P
 from nearpattern.sources.graph import node_id
 
@@ -33,17 +34,39 @@ def q2(k: int = DEFAULT_K, brand: int = 2, event: str = "purchase", label: int =
     return pattern(*items, select=("p", "x", "y", "z"))
 
 
-def q3(k: int = DEFAULT_K, event: str = "purchase", nation: int | None = None) -> Pattern:
-    """Two like vectors of one user by one predicate; optionally users of a nation."""
+def q3(k: int = DEFAULT_K, event: str = "purchase", nation: int | None = None, region: int | None = None, label: int | None = None) -> Pattern:
+    """Two like vectors of one user by one predicate; optionally users of a nation or region, or a first vector with a label."""
     items = [Edge(Q("u"), P["account"], Q("c")), Edge(Q("u"), P[event], Q("y")), Edge(Q("u"), P[event], Q("y2")), Near(Q("y"), k, Q("y2"))]
     if nation is not None:
         items.append(Edge(Q("c"), P["in_nation"], node_id("nation", nation)))
+    if region is not None:
+        items += [Edge(Q("c"), P["in_nation"], Q("n")), Edge(Q("n"), P["in_region"], node_id("region", region))]
+    if label is not None:
+        items.append(Edge(Q("y"), P["has_label"], node_id("label", label)))
     return pattern(*items)
 
 
-def q3_orders(k: int = DEFAULT_K) -> Pattern:
-    """The same shape over orders: two parts of an order with like pictures."""
-    return pattern(Edge(Q("o"), P["contains"], Q("p")), Edge(Q("o"), P["contains"], Q("p2")), Edge(Q("p"), P["pictured"], Q("y")), Edge(Q("p2"), P["pictured"], Q("y2")), Near(Q("y"), k, Q("y2")))
+def q3_orders(k: int = DEFAULT_K, brand: int | None = None, nation: int | None = None) -> Pattern:
+    """The same shape over orders: two parts of an order with like pictures; optionally a brand's parts, or customers of a nation."""
+    items = [Edge(Q("o"), P["contains"], Q("p")), Edge(Q("o"), P["contains"], Q("p2")), Edge(Q("p"), P["pictured"], Q("y")), Edge(Q("p2"), P["pictured"], Q("y2")), Near(Q("y"), k, Q("y2"))]
+    if brand is not None:
+        items.append(Edge(Q("p"), P["has_brand"], node_id("brand", brand)))
+    if nation is not None:
+        items += [Edge(Q("c"), P["placed"], Q("o")), Edge(Q("c"), P["in_nation"], node_id("nation", nation))]
+    return pattern(*items)
+
+
+def q3_next(k: int = DEFAULT_K, label: int | None = None, source: bool = True) -> Pattern:
+    """The same shape over successors: like vectors that follow one vector; optionally with a label on the one or the first."""
+    items = [_next("x", "y"), _next("x", "y2"), Near(Q("y"), k, Q("y2"))]
+    if label is not None:
+        items.append(Edge(Q("x" if source else "y"), P["has_label"], node_id("label", label)))
+    return pattern(*items)
+
+
+def with_lonely(p: Pattern) -> Pattern:
+    """The same with an atom of two lonely variables about y."""
+    return pattern(*p.items, Edge(Q("y"), Q("l1"), Q("l2")))
 
 
 def q4(k: int = DEFAULT_K, event: str = "purchase", event2: str = "view", same_user: bool = False) -> Pattern:
@@ -54,7 +77,7 @@ def q4(k: int = DEFAULT_K, event: str = "purchase", event2: str = "view", same_u
 
 def q5(k: int = DEFAULT_K, event: str = "purchase", nation: int | None = None) -> Pattern:
     """Q3 with an atom of two lonely variables."""
-    return pattern(*q3(k, event, nation).items, Edge(Q("y"), Q("l1"), Q("l2")))
+    return with_lonely(q3(k, event, nation))
 
 
 def _next(a: str, b: str) -> Edge:
@@ -74,11 +97,12 @@ def two_hop(k: int | None = None) -> Pattern:
 
 
 def closing_clause(k: int = DEFAULT_K) -> Pattern:
-    """Two hops whose ends are near: its good order follows the clause, the bad one doesn't."""
+    """Two hops whose ends are near. Binding x before z leaves k candidates for z; z before x leaves any number for x."""
     return pattern(_next("x", "y"), _next("y", "z"), Near(Q("x"), k, Q("z")))
 
 
-CLOSING_GOOD, CLOSING_BAD = ("x", "z", "y"), ("y", "x", "z")
+CLOSING_GOOD, CLOSING_BAD = ("y", "x", "z"), ("y", "z", "x")
+CLOSING_TOPOLOGICAL = tuple(order_topological(closing_clause()))
 
 
 def triangle() -> Pattern:
@@ -143,20 +167,60 @@ class Instance:
     pattern: Pattern
 
 
+@dataclass(frozen=True)
+class Family:
+    """Instances that differ in constants only: the pattern with variables in their place, and their values by instance number."""
+
+    pattern: Pattern
+    parameters: tuple[str, ...]
+    values: tuple[tuple[int, ...], ...]
+
+
+def _siblings(k: int) -> list[Pattern]:
+    """307 different patterns of two like nodes about one: users (by event, nation, region, label), orders and successors."""
+    made = [q3(k, e, nation=n) for e in EVENTS for n in range(25)] + [q3(k, e) for e in EVENTS]
+    made += [q3(k, e, label=v) for e in EVENTS for v in range(10)] + [q3(k, e, region=r) for e in EVENTS for r in range(5)]
+    made += [q3_orders(k), *(q3_orders(k, brand=b) for b in range(1, 26)), *(q3_orders(k, nation=n) for n in range(25))]
+    made += [q3_next(k), *(q3_next(k, v, source) for source in (True, False) for v in range(10))]
+    return made + [q3(k, "purchase", region=r, label=v) for r in range(3) for v in range(10)]
+
+
+GROUPS = ("q1", "q1b", "q2", "q2b", "q2t", "q3", "q4", "q5")
+
+
 def instances(group: str, k: int = 50) -> Iterator[Instance]:
-    """All instances of a class, with the sizes of the experiment: 100, 100, 14, 14, 14, 307, 20, 307."""
+    """All instances of a class, all different, with the sizes of the experiment: 100, 100, 14, 14, 14, 307, 20, 307."""
     made: list[Pattern]
     if group in ("q1", "q1b"):
         made = [q1(k, b, e, group == "q1b") for b in range(1, 26) for e in EVENTS[:4]]
     elif group in ("q2", "q2b", "q2t"):
         made = [q2(k, b, label=b % 10, mutual=group == "q2b", closed=group == "q2t") for b in range(1, 15)]
-    elif group in ("q3", "q5"):
-        shape = q3 if group == "q3" else q5
-        made = [shape(k, e, n) for e in EVENTS for n in range(25)]
-        made += [shape(kk, e, n) for kk in (5, 10) for e in EVENTS for n in range(25)]
-        made = (made[:125] + [shape(k, e) for e in EVENTS] + made[125:])[:307]
+    elif group == "q3":
+        made = _siblings(k)
+    elif group == "q5":
+        made = [with_lonely(p) for p in _siblings(k)]
     elif group == "q4":
         made = [q4(k, a, b) for a in EVENTS for b in EVENTS if a != b]
     else:
         raise KeyError(group)
     yield from (Instance(group, i, p) for i, p in enumerate(made))
+
+
+def families(group: str, k: int = 50) -> list[Family]:
+    """The instances of a class by what they have in common, so that a class is answered by few patterns.
+
+    An atom with a constant object becomes one with a variable (v0, v1, ...); a row of ``values`` has the
+    instance's number and its constants.
+    """
+    found: dict[Pattern, list[tuple[int, ...]]] = {}
+    for instance in instances(group, k):
+        constants: list[int] = []
+        items = []
+        for i in instance.pattern.items:
+            if isinstance(i, Edge) and isinstance(i.o, int):
+                i = Edge(i.s, i.p, Q(f"v{len(constants)}"))
+                constants.append(instance.pattern.items[len(items)].o)
+            items.append(i)
+        general = Pattern(tuple(items), (*instance.pattern.select, *(f"v{j}" for j in range(len(constants)))) if instance.pattern.select else ())
+        found.setdefault(general, []).append((instance.number, *constants))
+    return [Family(p, tuple(f"v{j}" for j in range(len(rows[0]) - 1)), tuple(rows)) for p, rows in found.items()]

@@ -19,7 +19,7 @@ from nearpattern.plans import levels as L
 from nearpattern.plans import quality as QU
 from nearpattern.plans import reference_sql as R
 from nearpattern.plans import workloads as W
-from nearpattern.plans.measures import RUNNERS
+from nearpattern.plans.measures import RUNNERS, instance_counts
 from nearpattern.plans.model import Near, Pattern
 from nearpattern.plans.normalize import orient
 from nearpattern.plans.store import Store, document_relation, open_store
@@ -51,20 +51,20 @@ def _pattern(name: str, p: Pattern, strategies: str = "") -> None:
 
 
 # Workloads.
-_ALL = "free lean component level row distinct cells postpone materialized pairwise"
+_ALL = "free rowwise lean component level row distinct cells postpone materialized pairwise"
 _pattern("q1_near", W.q1(), _ALL)
 _pattern("q1b_mutual", W.q1(mutual=True), _ALL + " merged")
-_pattern("q2_path", W.q2(), "free lean row cells postpone materialized pairwise")
+_pattern("q2_path", W.q2(), "free rowwise lean row cells postpone materialized pairwise")
 _pattern("q2b_mutual_path", W.q2(mutual=True), "free component cells postpone pairwise")
 _pattern("q2t_triangle", W.q2(closed=True), "free component postpone pairwise")
-_pattern("q3_sibling", W.q3(), "free lean row cells postpone materialized pairwise")
+_pattern("q3_sibling", W.q3(), "free rowwise lean row cells postpone materialized pairwise")
 _pattern("q3_nation", W.q3(nation=3), "postpone")
 _pattern("q3_orders", W.q3_orders(), "postpone")
-_pattern("q4_twins", W.q4(), "free lean row cells postpone materialized pairwise")
+_pattern("q4_twins", W.q4(), "free rowwise lean row cells postpone materialized pairwise")
 _pattern("q4_same_user", W.q4(same_user=True), "postpone")
-_pattern("q5_lonely", W.q5(5), "free lean eager postpone materialized pairwise")
+_pattern("q5_lonely", W.q5(5), "free rowwise lean eager postpone materialized pairwise")
 _pattern("diamond_plain", W.diamond_plain(), "cells pairwise")
-_pattern("diamond_similar", W.diamond_similar(), "free lean component row cells postpone pairwise merged")
+_pattern("diamond_similar", W.diamond_similar(), "free rowwise lean component row cells postpone pairwise merged")
 _pattern("two_hop", W.two_hop(), "pairwise")
 _pattern("two_hop_mutual", W.two_hop(10), "free cells postpone")
 _pattern("bgp_triangle", W.triangle(), "free cells pairwise")
@@ -79,6 +79,7 @@ _pattern("within_pattern", W.within_pattern(), "postpone pairwise cells")
 _pattern("within_vectors", W.within_vectors(), "free lean postpone pairwise cells")
 _pattern("unsafe_source", W.unsafe_source(), "postpone")
 add("ex4_good_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_GOOD))), R.pattern_sql(W.closing_clause()))
+add("ex4_topological_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_TOPOLOGICAL))), R.pattern_sql(W.closing_clause()))
 add("ex4_bad_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_BAD))), R.pattern_sql(W.closing_clause()))
 add("q1_either", _on_store(lambda s: L.evaluate(s, W.q1_either())), R.pattern_sql(orient(W.q1_either())))
 add(
@@ -90,7 +91,7 @@ add(
 # Storage.
 _EDGES = R.edges_sql()
 add("graph_edges", lambda s, d: build_edges(s, d), _EDGES)
-add("graph_dictionary", lambda s, d: build_dictionary(s, d).groupBy("kind").agg(F.count("*").alias("n")))
+add("graph_dictionary", lambda s, d: build_dictionary(s, d).groupBy("kind").agg(F.count("*").alias("n"), F.min("node").alias("first"), F.max("node").alias("last"), F.count_distinct("node", "natural_key").alias("pairs")), R.dictionary_sql())
 add("edge_degrees", _on_store(lambda s: degree_tables(s.edges)["sp"].select("s", "p", "n_rows", "n_distinct_o")), f"SELECT s, p, count(*) AS n_rows, count(DISTINCT o) AS n_distinct_o FROM ({_EDGES}) GROUP BY s, p")
 add("edge_degrees_p", _on_store(lambda s: degree_tables(s.edges)["p"]), f"SELECT p, count(*) AS n_rows, count(DISTINCT s) AS n_distinct_s, count(DISTINCT o) AS n_distinct_o FROM ({_EDGES}) GROUP BY p")
 add("edge_degrees_o", _on_store(lambda s: degree_tables(s.edges)["o"]), f"SELECT o, count(*) AS n_rows, count(DISTINCT s) AS n_distinct_s, count(DISTINCT p) AS n_distinct_p FROM ({_EDGES}) GROUP BY o")
@@ -103,7 +104,7 @@ add(
     f"WITH n AS (SELECT * FROM ({_VEC}) WHERE rank <= 10) SELECT v, string_agg(u::VARCHAR, ',' ORDER BY rank, u) AS srcs, " + " || ',' || ".join(f"count(*) FILTER (rank <= {r})" for r in range(1, 11)) + " AS cum FROM n GROUP BY v",
 )
 add("clause_counts", _on_store(lambda s: NB.clause_counts(s.relation("vec"), 10)[1]), f"SELECT v, count(*) AS n FROM ({_VEC}) WHERE rank <= 10 GROUP BY v")
-add("mutual_pairs", _on_store(lambda s: s.mutual("vec").select("u", "v", F.col("rank").cast("bigint").alias("rank"))), f"WITH n AS ({_VEC}) SELECT a.u AS u, a.v AS v, greatest(a.rank, b.rank) AS rank FROM n a JOIN n b ON a.u = b.v AND a.v = b.u")
+add("mutual_pairs", _on_store(lambda s: s.mutual("vec").select("u", "v", F.col("rank").cast("bigint").alias("rank"))), f"WITH n AS MATERIALIZED ({_VEC}) SELECT a.u AS u, a.v AS v, greatest(a.rank, b.rank) AS rank FROM n a JOIN n b ON a.u = b.v AND a.v = b.u")
 _VECTORS = "(SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings)"
 add(
     "within_prefix",
@@ -156,17 +157,49 @@ add(
 )
 
 
-def _recall(builder: Callable[[DataFrame], DataFrame]) -> Query:
+def _recall(builder: Callable[[DataFrame, int], DataFrame]) -> Query:
+    """Does an approximate builder, worked up to its target, reach a recall of 0.9 over all elements?"""
+
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows = table(spark, sf_dir, "embeddings")
-        return K.knn_recall(stage(builder(rows), "approximate"), stage(K.knn_exact(rows, "vec_id", "embedding", 10), "exact"))
+        lists = K.knn_until(rows, "vec_id", "embedding", 10, lambda turn: builder(rows, turn))
+        found = K.knn_recall(lists, stage(K.knn_exact(rows, "vec_id", "embedding", 10), "exact"))
+        return found.select((F.col("recall") >= 0.9).alias("recall_reached"), (F.col("distance_ratio") < 1.02).alias("distances_close"))
 
     return query
 
 
-add("knn_refine_recall", _recall(lambda r: K.knn_refine(r, "vec_id", "embedding", 10, rounds=5)))
-add("knn_split_recall", _recall(lambda r: K.knn_split(r, "vec_id", "embedding", 10)))
-add("knn_lsh_recall", _recall(lambda r: K.knn_lsh(r, "vec_id", "embedding", 10, bands=16, rows_per_band=2, width=0.35)))
+_REACHED = "SELECT true AS recall_reached, true AS distances_close"
+add("knn_refine_recall", _recall(lambda r, turn: K.knn_refine(r, "vec_id", "embedding", 10, rounds=5, seed=1 + 3 * turn, wide=2)), _REACHED)
+add("knn_split_recall", _recall(lambda r, turn: K.knn_split(r, "vec_id", "embedding", 10, seed=1 + turn)), _REACHED)
+add("knn_lsh_recall", _recall(lambda r, turn: K.knn_lsh(r, "vec_id", "embedding", 10, bands=16, rows_per_band=2, seed=1 + 2 * turn)), _REACHED)
+
+# Metrics.
+
+
+def _metric_lists(metric: str, k: int = 10) -> Query:
+    """The k nearest of the whole table by another metric than the Euclidean."""
+    return lambda s, d: _ranks(K.knn_exact(table(s, d, "embeddings"), "vec_id", "embedding", k, metric))
+
+
+def _metric_sql(distance: str, k: int = 10) -> str:
+    rows = "(SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings)"
+    return f"SELECT u, rank, v, round(dist, 6) AS dist FROM (SELECT u, v, dist, row_number() OVER (PARTITION BY u ORDER BY dist, v) AS rank FROM (SELECT a.vec_id AS u, b.vec_id AS v, {distance} AS dist FROM {rows} a, {rows} b WHERE a.vec_id <> b.vec_id)) WHERE rank <= {k}"
+
+
+add("knn_manhattan", _metric_lists("l1"), _metric_sql("list_sum(list_transform(list_zip(a.e, b.e), lambda p: abs(p[1] - p[2])))"))
+add("knn_cosine", _metric_lists("cosine"), _metric_sql("1 - list_cosine_similarity(a.e, b.e)"))
+add("knn_trivial", _metric_lists("trivial"), _metric_sql("(a.e <> b.e)::INT::DOUBLE"))
+
+
+def _jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Types of parts as sets of brands: distance of every two types by the brands they share."""
+    sets = table(spark, sf_dir, "part").groupBy("p_type").agg(F.collect_set("p_brand").alias("brands"))
+    a, b = (sets.select(F.col("p_type").alias(t), F.col("brands").alias(f"{t}_brands"), F.lit(1).alias("one")) for t in ("u", "v"))
+    return a.join(F.broadcast(b), "one").where("u < v").select("u", "v", F.round(M.jaccard(F.col("u_brands"), F.col("v_brands")), 6).alias("dist"))
+
+
+add("jaccard_types", _jaccard, "WITH s AS (SELECT p_type, list(DISTINCT p_brand) AS b FROM part GROUP BY p_type) SELECT x.p_type AS u, y.p_type AS v, round(1 - len(list_intersect(x.b, y.b)) / len(list_distinct(list_concat(x.b, y.b)))::DOUBLE, 6) AS dist FROM s x, s y WHERE x.p_type < y.p_type")
 
 
 def _given(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -213,28 +246,39 @@ add(
 add("strategy_intersection", _on_store(lambda s: QU.answers(s.relation("vec"), 10, "intersection")), f"WITH n AS (SELECT * FROM ({_VEC}) WHERE rank <= 10) SELECT u AS x, v AS y FROM n INTERSECT SELECT v, u FROM n")
 add("strategy_union", _on_store(lambda s: QU.answers(s.relation("vec"), 10, "union")), f"WITH n AS (SELECT * FROM ({_VEC}) WHERE rank <= 10) SELECT u AS x, v AS y FROM n UNION SELECT v, u FROM n")
 
+# The experiment: answers of every instance of a class, at k = 50.
+for _group in W.GROUPS:
+    add(f"instances_{_group}", _on_store(lambda s, group=_group: instance_counts(s, group)), R.instance_counts_sql(_group))
+
+
 # Measures.
 def _bindings(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Bindings of the good and the bad order of the closing clause, by level."""
+    """Bindings after each level, and candidates looked at before it, of three orders of the closing clause at k = 2."""
     from nearpattern.plans.measures import bindings
 
     store = open_store(spark, sf_dir)
     rows = []
-    for name, order in (("good", W.CLOSING_GOOD), ("bad", W.CLOSING_BAD)):
-        trace = bindings(store, W.closing_clause(), "guarded", order=order)
-        rows += [(name, k, v, n) for k, (v, n) in enumerate(zip(trace.order, trace.bindings), 1)]
-    return spark.createDataFrame(rows, "plan string, level int, variable string, bindings bigint")
+    for name, order in (("good", W.CLOSING_GOOD), ("bad", W.CLOSING_BAD), ("topological", W.CLOSING_TOPOLOGICAL)):
+        trace = bindings(store, W.closing_clause(2), "guarded", order=order)
+        rows += [(name, k, v, n, c) for k, (v, n, c) in enumerate(zip(trace.order, trace.bindings, trace.candidates), 1)]
+    return spark.createDataFrame(rows, "plan string, level int, variable string, bindings bigint, candidates bigint")
 
 
-_N13, _NV = R.EDGE_SQL[13], f"SELECT u, v FROM ({_VEC}) WHERE rank <= 10"
+_N13, _NV = R.EDGE_SQL[13], f"SELECT u, v FROM ({_VEC}) WHERE rank <= 2"
 add(
     "bindings_by_order",
     _bindings,
-    f"WITH e AS MATERIALIZED ({_N13}), n AS MATERIALIZED ({_NV}), xs AS (SELECT DISTINCT s AS x FROM e INTERSECT SELECT u FROM n), zs AS (SELECT DISTINCT o AS z FROM e INTERSECT SELECT v FROM n), ys AS (SELECT s AS y FROM e INTERSECT SELECT o FROM e), "
-    "xy AS (SELECT s AS x, o AS y FROM e WHERE s IN (SELECT x FROM xs) AND o IN (SELECT y FROM ys)), xz AS (SELECT u AS x, v AS z FROM n WHERE u IN (SELECT x FROM xs) AND v IN (SELECT z FROM zs)), "
-    "answers AS (SELECT count(*) AS c FROM e a JOIN e b ON a.o = b.s JOIN n ON n.u = a.s AND n.v = b.o) "
-    "SELECT 'good' AS plan, 1::INT AS level, 'x' AS variable, (SELECT count(*) FROM xs) AS bindings UNION ALL SELECT 'good', 2, 'z', (SELECT count(*) FROM xz) UNION ALL SELECT 'good', 3, 'y', (SELECT c FROM answers) "
-    "UNION ALL SELECT 'bad', 1, 'y', (SELECT count(*) FROM ys) UNION ALL SELECT 'bad', 2, 'x', (SELECT count(*) FROM xy) UNION ALL SELECT 'bad', 3, 'z', (SELECT c FROM answers)",
+    f"WITH e AS MATERIALIZED ({_N13}), n AS MATERIALIZED ({_NV}), ahead AS (SELECT s, count(*) AS c FROM e GROUP BY s), back AS (SELECT o, count(*) AS c FROM e GROUP BY o), lists AS (SELECT u, count(*) AS c FROM n GROUP BY u), listed AS (SELECT v, count(*) AS c FROM n GROUP BY v), "
+    "size AS (SELECT (SELECT count(*) FROM e) AS e, (SELECT count(*) FROM n) AS n, (SELECT count(*) FROM ahead) AS s, (SELECT count(*) FROM back) AS o, (SELECT count(*) FROM lists) AS u), "
+    "ys AS (SELECT s AS y FROM ahead INTERSECT SELECT o FROM back), xs AS (SELECT s AS x FROM ahead INTERSECT SELECT u FROM lists), "
+    "xy AS MATERIALIZED (SELECT s AS x, o AS y FROM e WHERE o IN (SELECT y FROM ys) AND s IN (SELECT x FROM xs)), yz AS MATERIALIZED (SELECT s AS y, o AS z FROM e WHERE s IN (SELECT y FROM ys) AND o IN (SELECT v FROM listed)), "
+    "answers AS (SELECT count(*) AS c FROM e a JOIN e b ON a.o = b.s JOIN n ON n.u = a.s AND n.v = b.o), "
+    "third AS (SELECT sum(least(ahead.c, lists.c))::BIGINT AS c FROM xy JOIN ahead ON ahead.s = xy.y JOIN lists ON lists.u = xy.x) "
+    "SELECT 'good' AS plan, 1::INT AS level, 'y' AS variable, (SELECT count(*) FROM ys) AS bindings, (SELECT least(s, o) FROM size) AS candidates "
+    "UNION ALL SELECT 'good', 2, 'x', (SELECT count(*) FROM xy), (SELECT sum(least(back.c, size.n))::BIGINT FROM ys JOIN back ON back.o = ys.y, size) UNION ALL SELECT 'good', 3, 'z', (SELECT c FROM answers), (SELECT c FROM third) "
+    "UNION ALL SELECT 'bad', 1, 'y', (SELECT count(*) FROM ys), (SELECT least(s, o) FROM size) UNION ALL SELECT 'bad', 2, 'z', (SELECT count(*) FROM yz), (SELECT sum(least(ahead.c, size.n))::BIGINT FROM ys JOIN ahead ON ahead.s = ys.y, size) "
+    "UNION ALL SELECT 'bad', 3, 'x', (SELECT c FROM answers), (SELECT sum(least(back.c, listed.c))::BIGINT FROM yz JOIN back ON back.o = yz.y JOIN listed ON listed.v = yz.z) "
+    "UNION ALL SELECT 'topological', 1, 'x', (SELECT count(*) FROM xs), (SELECT least(s, u) FROM size) UNION ALL SELECT 'topological', 2, 'y', (SELECT count(*) FROM xy), (SELECT sum(least(ahead.c, size.e))::BIGINT FROM xs JOIN ahead ON ahead.s = xs.x, size) UNION ALL SELECT 'topological', 3, 'z', (SELECT c FROM answers), (SELECT c FROM third)",
 )
 
 
@@ -290,11 +334,15 @@ def _violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nearpattern.plans.measures import violations
 
     store = open_store(spark, sf_dir)
-    rows = [(n, v["repeats"], v["over_bound"]) for n, p in (("q1_near", W.q1()), ("q3_sibling", W.q3()), ("closing", W.closing_clause()), ("two_hop_mutual", W.two_hop(10)), ("bgp_triangle", W.triangle())) for v in [violations(store, p)]]
+    rows = [(n, v["repeats"], v["over_bound"]) for n, p in _CHECKED.items() for v in [violations(store, p)]]
     return spark.createDataFrame(rows, "workload string, repeats bigint, over_bound bigint")
 
 
-add("violations", _violations, "SELECT * FROM (VALUES ('q1_near', 0::BIGINT, 0::BIGINT), ('q3_sibling', 0, 0), ('closing', 0, 0), ('two_hop_mutual', 0, 0), ('bgp_triangle', 0, 0)) t(workload, repeats, over_bound)")
+_CHECKED = {
+    "q1_near": W.q1(), "q1b_mutual": W.q1(mutual=True), "q2_path": W.q2(), "q3_sibling": W.q3(), "q3_next": W.q3_next(), "q4_twins": W.q4(), "q5_lonely": W.q5(5), "closing": W.closing_clause(),
+    "two_hop_mutual": W.two_hop(10), "bgp_triangle": W.triangle(), "diamond_plain": W.diamond_plain(), "similar_parts_nation": W.similar_parts_nation(), "near_constant_source": W.near_constant(10),
+}
+add("violations", _violations, "SELECT * FROM (VALUES " + ", ".join(f"('{n}', 0::BIGINT, 0::BIGINT)" for n in _CHECKED) + ") t(workload, repeats, over_bound)")
 
 
 def _index_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,6 +37,35 @@ def _suffix(column: str) -> Column:
     return F.regexp_extract(column, r"(\d+)$", 1).cast("bigint")
 
 
+#: Strings up to which a dictionary is ranked in one range and broadcast.
+MAX_RANKED = 1_000_000
+
+
+def _bucket(value: Column, edges: list) -> Column:
+    """How many of the edges are at most the value."""
+    return F.size(F.filter(F.array(*map(F.lit, edges)), lambda e: e <= value)) if edges else F.lit(0)
+
+
+def ranked(values: DataFrame, column: str, most: int = MAX_RANKED, buckets: int = 256) -> DataFrame:
+    """Distinct strings with key, their dense rank from 1.
+
+    More than ``most`` strings are ranked by ranges between sampled ones, with offsets from the ranges' counts.
+    The result is marked for a broadcast only when it was counted small.
+    """
+    strings = values.select(column).where(F.col(column).isNotNull()).distinct()
+    n = strings.count()
+    edges: list[str] = []
+    if n > most:
+        drawn = sorted(r[0] for r in strings.sample(min(1.0, 40 * buckets / n), 1).limit(80 * buckets).collect())
+        edges = drawn[:: max(1, len(drawn) // buckets)]
+    dealt = strings.withColumn("bucket", _bucket(F.col(column), edges))
+    before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = dealt.groupBy("bucket").count().select("bucket", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("before"))
+    nth = F.row_number().over(Window.partitionBy("bucket").orderBy(column))
+    out = dealt.withColumn("nth", nth).join(F.broadcast(offsets), "bucket").select(column, (F.col("before") + F.col("nth")).alias("key"))
+    return out if n > most else F.broadcast(out)
+
+
 def next_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Consecutive view or purchase vectors of a user: a, b (vec keys), repeats included."""
     rows = table(spark, sf_dir, "events").where(F.col("event_type").isin("view", "purchase")).select("user_id", "ts", "event_id", _vec_of_event().alias("a"))
@@ -50,10 +79,6 @@ def build_edges(spark: SparkSession, sf_dir: str, predicates: set[int] | None =
     c = F.col
     vectors = t("embeddings").agg(F.count("*").alias("vectors"))
 
-    def ranked(name: str, column: str) -> DataFrame:
-        """Strings to dense ranks from 1; the distinct strings are few."""
-        return t(name).select(column).distinct().select(column, F.dense_rank().over(Window.orderBy(column)).alias("key"))
-
     def events(kind: str) -> DataFrame:
         return t("events").where(c("event_type") == kind).select(node("user", c("user_id")), node("vec", _vec_of_event())).distinct()
 
@@ -71,8 +96,8 @@ def build_edges(spark: SparkSession, sf_dir: str, predicates: set[int] | None =
         **{PREDICATES[k]: (lambda k=k: events(k)) for k in ("view", "click", "purchase", "signup", "error")},
         13: lambda: next_edges(spark, sf_dir).select(node("vec", c("a")), node("vec", c("b"))).distinct(),
         14: lambda: t("part").select(node("part", c("p_partkey")), node("brand", _suffix("p_brand"))),
-        15: lambda: t("part").join(F.broadcast(ranked("part", "p_type")), "p_type").select(node("part", c("p_partkey")), node("type", c("key"))),
-        16: lambda: t("documents").join(F.broadcast(ranked("documents", "lang")), "lang").select(node("doc", c("doc_id")), node("lang", c("key"))),
+        15: lambda: t("part").join(ranked(t("part"), "p_type"), "p_type").select(node("part", c("p_partkey")), node("type", c("key"))),
+        16: lambda: t("documents").join(ranked(t("documents"), "lang"), "lang").select(node("doc", c("doc_id")), node("lang", c("key"))),
         17: lambda: t("documents").select(node("doc", c("doc_id")), node("source", _suffix("source"))),
         18: lambda: t("events").select("user_id").distinct().join(t("customer").select("c_custkey"), c("user_id") == c("c_custkey")).select(node("user", c("user_id")), node("customer", c("user_id"))),
         19: lambda: t("embeddings").select(node("vec", c("vec_id")), node("label", c("label"))),
@@ -94,7 +119,7 @@ def build_dictionary(spark: SparkSession, sf_dir: str) -> DataFrame:
     for kind, name, column in (("brand", "part", "p_brand"), ("source", "documents", "source")):
         frames.append(t(name).select(column).distinct().select(node(kind, _suffix(column)).alias("node"), F.lit(kind).alias("kind"), F.col(column).alias("natural_key")))
     for kind, name, column in (("lang", "documents", "lang"), ("type", "part", "p_type")):
-        frames.append(t(name).select(column).distinct().select(node(kind, F.dense_rank().over(Window.orderBy(column))).alias("node"), F.lit(kind).alias("kind"), F.col(column).alias("natural_key")))
+        frames.append(ranked(t(name), column).select(node(kind, F.col("key")).alias("node"), F.lit(kind).alias("kind"), F.col(column).alias("natural_key")))
     frames.append(t("embeddings").select("label").distinct().select(node("label", F.col("label")).alias("node"), F.lit("label").alias("kind"), F.col("label").cast("string").alias("natural_key")))
     out = frames[0]
     for f in frames[1:]:
@@ -114,16 +139,18 @@ def degree_tables(edges: DataFrame) -> dict[str, DataFrame]:
     return out
 
 
-def cumulative_counts(edges: DataFrame, column: str) -> DataFrame:
+def cumulative_counts(edges: DataFrame, column: str, buckets: int = 256) -> DataFrame:
     """symbol, n, start: where the block of each symbol of a column begins in sorted order.
 
-    Two levels: symbols are dealt into ranges, each range is summed by itself, and
-    the ranges' totals (one row a range) give the offsets.
+    Two levels: symbols are dealt into ranges between quantiles, so that each has about as many, each range is
+    summed by itself, and the ranges' totals (one row a range) give the offsets.
     """
     counts = edges.groupBy(F.col(column).alias("symbol")).agg(F.count("*").alias("n"))
-    span = counts.withColumn("block", F.floor(F.col("symbol") / F.lit(TAG // 1000)).cast("bigint"))
+    shares = F.array(*(F.lit(i / buckets) for i in range(1, buckets)))
+    found = counts.agg(F.percentile_approx("symbol", shares, 20 * buckets).alias("q")).first()["q"]
+    span = counts.withColumn("block", _bucket(F.col("symbol"), sorted(set(found or []))))
     inside = Window.partitionBy("block").orderBy("symbol").rowsBetween(Window.unboundedPreceding, -1)
     totals = span.groupBy("block").agg(F.sum("n").alias("total"))
     before = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     offsets = totals.select("block", F.coalesce(F.sum("total").over(before), F.lit(0)).alias("offset"))
-    return span.withColumn("own", F.coalesce(F.sum("n").over(inside), F.lit(0))).join(offsets, "block").select("symbol", "n", (F.col("offset") + F.col("own")).alias("start"))
+    return span.withColumn("own", F.coalesce(F.sum("n").over(inside), F.lit(0))).join(F.broadcast(offsets), "block").select("symbol", "n", (F.col("offset") + F.col("own")).alias("start"))

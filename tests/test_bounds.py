@@ -60,6 +60,9 @@ def test_guarantees():
     assert guarantee(W.two_hop(5), "guarded") == "single_two_cycle"
     assert guarantee(W.q2(mutual=True), "guarded") in ("targeted_two_cycles", None)
     assert guarantee(W.q2(closed=True), "guarded") is None
+    e = (Edge(X, 13, Y), Edge(Y, 13, Z))
+    assert guarantee(pattern(*e, Mutual(X, 3, Y), Near(Z, 3, X)), "guarded") == "single_two_cycle"
+    assert guarantee(pattern(*e, Mutual(X, 3, Y), Near(X, 3, Z)), "guarded") != "single_two_cycle"  # a clause leaves the cycle
 
 
 def test_graph():
@@ -97,3 +100,7 @@ def test_rewrites():
 
 def test_instance_counts():
     assert {g: sum(1 for _ in W.instances(g)) for g in ("q1", "q1b", "q2", "q2b", "q2t", "q3", "q4", "q5")} == {"q1": 100, "q1b": 100, "q2": 14, "q2b": 14, "q2t": 14, "q3": 307, "q4": 20, "q5": 307}
+    for g in W.GROUPS:
+        made = list(W.instances(g))
+        assert len({i.pattern for i in made}) == len(made), g
+        assert sorted(v[0] for f in W.families(g) for v in f.values) == [i.number for i in made]

@@ -8,7 +8,7 @@ import pytest
 
 from nearpattern.plans import baselines as B
 from nearpattern.plans import levels as L
-from nearpattern.plans.model import Edge, Mutual, Near, Pattern, PatternError, UnsupportedPattern, Var, Within, pattern
+from nearpattern.plans.model import Edge, Either, Mutual, Near, Pattern, PatternError, UnsupportedPattern, Var, Within, pattern
 from nearpattern.plans.normalize import normalize
 from nearpattern.plans.parse import parse_pattern
 from nearpattern.plans.store import Store
@@ -88,8 +88,42 @@ def test_degenerate(spark):
 def test_timeout_and_limit(spark):
     store = make_store(spark, {(1, 20, 2), (2, 20, 3)}, {"vec": {1: [2]}})
     p = pattern(Edge(X, 20, Y))
-    assert len(L.run(store, p, limit=1)) == 1
-    assert len(L.run(store, p)) == 2
+    assert L.run(store, p, limit=1) == 1
+    seen: list = []
+    assert L.run(store, p, consume=seen.append) == 2 and {tuple(r) for r in seen} == {(1, 2), (2, 3)}
+    many = spark.range(3000).selectExpr("id AS s", "20L AS p", "pmod(id, 2) AS o")
+    slow = Store(many)
+    with pytest.raises(TimeoutError):
+        L.run(slow, pattern(Edge(X, 20, Y), Edge(Z, 20, Y), Edge(W, 20, Y), Edge(Var("t"), 20, Y)), timeout_s=2)
+
+
+def test_limits_of_the_store(spark):
+    store = make_store(spark, {(1, 20, 2)}, {"vec": {1: [2, 3]}}, {"price": {1: 0.0, 2: 0.5}})
+    store.lengths["vec"] = 2
+    store.reach["price"] = 1.0
+    assert answers(L.evaluate(store, pattern(Edge(X, 20, Y), Near(X, 2, Y)))) == {(1, 2)}
+    for clause in (Near(X, 3, Y), Mutual(X, 3, Y), Within(X, 1.5, Y)):
+        p = pattern(Edge(X, 20, Y), clause)
+        for run in (L.evaluate, B.eval_postpone, B.eval_pairwise):
+            with pytest.raises(PatternError):
+                run(store, p)
+
+
+def test_undirected_clauses(spark):
+    """The direction comes from the counted atoms; answers are those of the directed clause."""
+    edges = {(1, 20, 9), (2, 20, 9), (3, 20, 9), (4, 21, 9)}
+    lists = {"vec": {1: [4], 2: [1], 3: [4], 4: [2]}}
+    store = make_store(spark, edges, lists)
+    p = pattern(Edge(X, 20, Z), Edge(Y, 21, Z), Either(X, 1, Y))
+    from_x, from_y = (B.reference_answers(edges, lists, pattern(*p.items[:2], c)) for c in (Near(X, 1, Y), Near(Y, 1, X)))
+    assert from_x != from_y and answers(L.evaluate(store, p)) == from_y  # y has one candidate, x three
+
+
+def test_row_choice_of_many_variables(spark):
+    edges = {(i, 20, i + 1) for i in range(1, 10)}
+    store = make_store(spark, edges, {"vec": {1: [2]}})
+    p = pattern(*(Edge(Var(f"a{i}"), 20, Var(f"a{i + 1}")) for i in range(9)), Near(Var("a0"), 1, Var("a1")))
+    assert answers(L.evaluate(store, p, L.Options(adapt="row"))) == {tuple(range(1, 11))}
 
 
 def test_parse_round_trip():
