@@ -5,6 +5,7 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import threading
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -15,9 +16,11 @@ MAX_BROADCAST_IDS = 1_000_000
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where it is unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where it is unset on one machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         base = tempfile.mkdtemp(prefix="nearpattern-")
         spark.conf.set("spark.checkpoint.dir", base)
         atexit.register(shutil.rmtree, base, ignore_errors=True)
@@ -31,13 +34,20 @@ def fresh_path(spark: SparkSession, tag: str) -> str:
 class temporary:
     """Tables staged inside this context are deleted at its end, but for those kept."""
 
-    _open: list[temporary] = []
+    _threads = threading.local()
 
     def __init__(self, spark: SparkSession) -> None:
         self.spark, self.paths = spark, []
 
+    @staticmethod
+    def open_ones() -> list[temporary]:
+        """Those of this thread, so that queries of several threads don't delete each other's tables."""
+        if not hasattr(temporary._threads, "open"):
+            temporary._threads.open = []
+        return temporary._threads.open
+
     def __enter__(self) -> temporary:
-        temporary._open.append(self)
+        temporary.open_ones().append(self)
         return self
 
     def keep(self, df: DataFrame) -> DataFrame:
@@ -47,7 +57,7 @@ class temporary:
         return df
 
     def __exit__(self, *_: object) -> None:
-        temporary._open.remove(self)
+        temporary.open_ones().remove(self)
         for p in self.paths:
             path = self.spark._jvm.org.apache.hadoop.fs.Path(p)
             path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
@@ -60,8 +70,8 @@ def stage(df: DataFrame, tag: str, small: bool = False) -> DataFrame:
     file and not one for each partition; a large one still has many.
     """
     path = fresh_path(df.sparkSession, tag)
-    if temporary._open:
-        temporary._open[-1].paths.append(path)
+    if temporary.open_ones():
+        temporary.open_ones()[-1].paths.append(path)
     (df.hint("rebalance") if small else df).write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

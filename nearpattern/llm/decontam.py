@@ -7,7 +7,9 @@ gives all places of its first 13 words and the neighbours that hold the longest
 verbatim match. Matches never cross the border of a text.
 
 The benchmark is read to the driver in blocks of at most ``BLOCK_WORDS`` words,
-each broadcast by itself; any number of blocks is searched one after the other.
+each broadcast by itself and searched one after the other; equal windows are searched
+once. A benchmark of more than ``MAX_BENCHMARK_BYTES`` is refused before it is read,
+as its blocks stay on the executors together.
 
 Null or empty texts have no words: such documents are clean and such items occur
 nowhere. Every different text of an id is searched, and the id counts once. Texts
@@ -20,6 +22,7 @@ from __future__ import annotations
 import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pandas as pd
@@ -34,6 +37,7 @@ WINDOW = 13
 DEPTH = 16
 SHARD_WORDS = 1 << 19
 BLOCK_WORDS = 1 << 20
+MAX_BENCHMARK_BYTES = 1 << 30
 
 
 @dataclass
@@ -60,6 +64,22 @@ class Block:
         return np.concatenate(start), np.concatenate(depth), np.concatenate(item)
 
 
+    @cached_property
+    def windows(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Start and words of every different window, and the items that hold it: the end of each window's run in the last array."""
+        start, depth, item = self.suffixes()
+        whole = T.window_hashes(self.words, WINDOW)
+        key = np.zeros(len(start), T.U64)
+        key[depth == WINDOW] = whole[start[depth == WINDOW]]
+        for i in np.flatnonzero(depth < WINDOW).tolist():
+            n = int(depth[i])
+            key[i] = T.window_hashes(np.append(self.words[start[i] : start[i] + n], T.U64(n)), n + 1)[0]
+        _, first, window = np.unique(key, return_index=True, return_inverse=True)
+        held = np.unique(window * len(self.ids) + item) if len(window) else np.zeros(0, np.int64)
+        ends = np.searchsorted(held, (np.arange(len(first)) + 1) * len(self.ids))
+        return start[first], depth[first], ends, held % max(1, len(self.ids))
+
+
 class Shard:
     """Suffix array over the words of whole texts."""
 
@@ -133,16 +153,14 @@ def _present(words: np.ndarray, block: Block, start: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.isin(block.words[start], words))
 
 
-def _places(shard: Shard, block: Block) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Every occurrence of every window: place, length, item, start in the block."""
-    start, depth, item = block.suffixes()
+def _places(shard: Shard, block: Block, start: np.ndarray, depth: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Every occurrence of the given windows: its place, and which window it is."""
     some = _present(shard.words, block, start)
-    start, depth, item = start[some], depth[some], item[some]
-    low, high = shard.ranges(block, start, depth)
+    low, high = shard.ranges(block, start[some], depth[some])
     count = high - low
-    hit = np.repeat(np.arange(len(start)), count)
+    hit = np.repeat(np.arange(len(some)), count)
     nth = np.arange(len(hit)) - np.repeat(np.cumsum(count) - count, count)
-    return shard.order[low[hit] + nth], depth[hit], item[hit], start[hit]
+    return shard.order[low[hit] + nth], some[hit]
 
 
 def _shards(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[list[pa.Array], Shard]]:
@@ -176,12 +194,14 @@ def _judge(shard: Shard, blocks: list[Block]) -> tuple[np.ndarray, list[set[str
     edges = np.zeros(n + 1, np.int64)
     items: list[set[str | None]] = [set() for _ in range(docs)]
     for block in blocks:
-        at, length, item, _ = _places(shard, block)
+        start, depth, ends, held = block.windows
+        at, window = _places(shard, block, start, depth)
         np.add.at(edges, at, 1)
-        np.add.at(edges, at + length, -1)
+        np.add.at(edges, at + depth[window], -1)
         doc = np.searchsorted(shard.woff, at, "right") - 1
-        for pair in np.unique(doc * len(block.ids) + item) if len(at) else ():
-            items[pair // len(block.ids)].add(block.ids[pair % len(block.ids)])
+        for pair in np.unique(doc * len(start) + window).tolist() if len(at) else ():
+            own = pair % len(start)
+            items[pair // len(start)].update(block.ids[i] for i in held[ends[own - 1] if own else 0 : ends[own]])
     covered = np.concatenate(([0], np.cumsum(np.cumsum(edges[:-1]) > 0)))
     return covered[shard.woff[1:]] - covered[shard.woff[:-1]], items
 
@@ -190,6 +210,8 @@ def read_blocks(bench: DataFrame, id_col: str = "item_id", text_col: str = "text
     """The benchmark in blocks of bounded size. One aggregate sizes the blocks before anything is collected."""
     rows = narrow(bench, id_col, text_col).toDF("item_id", "text").where("text is not null").distinct()
     size = rows.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)).alias("n")).first()["n"]
+    if size > MAX_BENCHMARK_BYTES:
+        raise ValueError(f"a benchmark of {size} bytes: search it in tables of at most {MAX_BENCHMARK_BYTES}")
     parts = 1 + size // (2 * BLOCK_WORDS)
     out = []
     for part in range(parts):
@@ -236,9 +258,11 @@ def longest_matches(docs: DataFrame, bench: DataFrame, least: int = WINDOW, id_c
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for (ids,), shard in _shards(batches):
             for block in (b.value for b in sent):
-                at, _, item, start = _places(shard, block)
+                starts, depth, of = block.suffixes()
+                at, hit = _places(shard, block, starts, depth)
                 if not len(at):
                     continue
+                item, start = of[hit], starts[hit]
                 length = shard.common(at, block, start, block.woff[item + 1] - start)
                 best = pd.DataFrame({"at": at, "item": item, "start": start, "n": length}).sort_values(["start", "n", "at"], ascending=[True, False, True]).drop_duplicates("start")
                 best = best[best["n"] >= least]

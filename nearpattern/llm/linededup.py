@@ -3,14 +3,16 @@
 A text is split at line feeds. A rolling hash over the hashes of two lines in a
 row ends a chunk wherever it is 0 modulo ``EVERY``, so inserted or removed lines
 shift no boundary beyond their neighbours. A line of ``ALONE`` characters or more is
-a chunk of its own. A chunk counts as multi-line with two lines or with over
-``LONG_LINE`` words in its one line; with ``long_lines`` also with ``ALONE``
-characters there, however few their words. Multi-line chunks whose hash occurs again anywhere are compared byte by byte; of equal ones the first (by
-document id, then place) stays and the others are removed.
+a chunk of its own. A chunk is compared if it has two lines, or over ``LONG_LINE``
+words or ``ALONE`` characters in its one line. Chunks whose hash occurs again
+anywhere are compared byte by byte; of equal ones the first (by document id, then
+place) stays and the others are removed.
 
 Documents are known by id and text: rows that repeat both are one document, and
 none of their chunks repeats because of that. A null text stays null; a null id
 sorts before all others. A document whose lines all go stays with an empty text.
+Texts of any length are read whole; other columns pass through. An empty table gives
+an empty result.
 """
 
 from __future__ import annotations
@@ -58,19 +60,18 @@ def _chunked(rows: DataFrame, *keep: str) -> DataFrame:
     return cut.select(*keep, F.posexplode(texts).alias("nth", "chunk")).select(*keep, "nth", "chunk.*")
 
 
-def _multi_line(body: Column, lines: Column, long_lines: bool) -> Column:
-    enough = (lines >= 2) | (F.regexp_count(body, F.lit("[^\\x20\\x09-\\x0D]+")) > LONG_LINE)
-    return enough | (F.length(body) >= ALONE) if long_lines else enough
+def _compared(body: Column, lines: Column) -> Column:
+    return (lines >= 2) | (F.length(body) >= ALONE) | (F.regexp_count(body, F.lit("[^\\x20\\x09-\\x0D]+")) > LONG_LINE)
 
 
-def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", long_lines: bool = False) -> DataFrame:
+def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, seal, first, n: the chunks to remove.
 
     Hashes of all chunks are counted (map-side first); only texts of chunks whose
     hash repeats are shuffled, for the byte comparison and to find the first.
     """
     rows = _identified(docs, id_col, text_col)
-    hashed = _chunked(rows, "doc_id", "seal").where(_multi_line(F.col("body"), F.col("n"), long_lines)).select("doc_id", "seal", "nth", "first", "n", F.xxhash64("body").alias("key"))
+    hashed = _chunked(rows, "doc_id", "seal").where(_compared(F.col("body"), F.col("n"))).select("doc_id", "seal", "nth", "first", "n", F.xxhash64("body").alias("key"))
     chunks = stage(hashed.distinct(), "chunks")
     shared = chunks.groupBy("key").agg(F.count("*").alias("places")).where("places > 1").select("key")
     doubtful = stage(chunks.join(shared, "key"), "doubtful", small=True)
@@ -78,7 +79,8 @@ def repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     found = _join_rows(rows, of, "inner")
     lines = found.select("doc_id", "seal", F.split("text", "\n", -1).alias("lines"), F.explode("spans").alias("s"))
     bodies = stage(lines.select("doc_id", "seal", "s.*", F.array_join(F.slice("lines", F.col("s.first") + 1, F.col("s.n")), "\n").alias("body")), "bodies")
-    kept = bodies.groupBy("key", "body").agg(F.min(F.struct("doc_id", "seal", "nth")).alias("kept"), F.count("*").alias("places")).where("places > 1")
+    # Staged, so that the join has a shuffle of its own, in which a chunk of very many places is split.
+    kept = stage(bodies.groupBy("key", "body").agg(F.min(F.struct("doc_id", "seal", "nth")).alias("kept"), F.count("*").alias("places")).where("places > 1"), "kept", small=True)
     later = bodies.join(kept, ["key", "body"]).where(F.col("kept") != F.struct("doc_id", "seal", "nth"))
     return later.select("doc_id", "seal", "first", "n")
 
@@ -99,13 +101,13 @@ def _without(lines: Column, spans: Column) -> Column:
     return F.array_join(F.transform(gaps, lambda g: F.array_join(F.slice(lines, g["a"] + 1, g["n"]), "\n")), "\n")
 
 
-def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False, long_lines: bool = False) -> DataFrame:
+def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", report: bool = False) -> DataFrame:
     """The documents with repeated chunks removed from their texts, all columns kept.
 
     With ``report``: doc_id, text, n_lines and n_removed instead of the columns.
     """
     with temporary(docs.sparkSession) as scratch:
-        gone = repeated_chunks(docs, id_col, text_col, long_lines)
+        gone = repeated_chunks(docs, id_col, text_col)
         spans = scratch.keep(stage(gone.groupBy("doc_id", "seal").agg(F.collect_set(F.struct("first", "n")).alias("spans")), "spans", small=True))
     plain = [f"c{i}" for i in range(len(docs.columns))]
     ident, body = (F.col(plain[docs.columns.index(c)]) for c in (id_col, text_col))

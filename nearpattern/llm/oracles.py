@@ -41,6 +41,10 @@ b AS (SELECT *, ((n_words < 50)::BIGINT + 2 * (100 * n_repeat_words > 50 * n_wor
   + 16 * (100 * n_dup_lines > 50 * n_lines)::BIGINT + 32 * (n_words > 1000000)::BIGINT) AS mask FROM m)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (mask & 3) <> 0 AS base_failed, (mask & 31) = 0 AS kept, n_lines, mask FROM b"""
 
+ABLATIONS = f"""
+SELECT rule, bit, count(*) FILTER ((mask & bit) <> 0) AS failed, count(*) FILTER ((mask & 31) = bit) AS only_this_rule
+FROM ({QUALITY}) q, (VALUES ('few_words', 1::BIGINT), ('repeated_words', 2), ('word_length', 4), ('symbols', 8), ('repeated_lines', 16)) r(rule, bit) GROUP BY rule, bit"""
+
 #: The given pages keep their main text in one article of headings and paragraphs, and use these references.
 HTML_TEXT = r"""
 WITH m AS (SELECT page_id, url, regexp_replace(regexp_extract(coalesce(html, ''), '(?s)<article>(.*)</article>', 1), '\s+', ' ', 'g') AS m FROM pages),
@@ -54,7 +58,7 @@ h AS (SELECT *, ('0x' || substr(md5(line), 1, 5))::BIGINT AS h FROM l),
 b AS (SELECT *, ((lag(h, 1, 0) OVER w * 31 + h) % 1048576) % 3 = 0 OR length(line) >= 300 OR coalesce(length(lead(line) OVER w) >= 300, false) AS ended FROM h WINDOW w AS (PARTITION BY doc_id ORDER BY i)),
 c AS (SELECT *, coalesce(sum(ended::INT) OVER (PARTITION BY doc_id ORDER BY i ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS chunk FROM b),
 g AS (SELECT doc_id, chunk, count(*) AS n, string_agg(line, chr(10) ORDER BY i) AS body FROM c GROUP BY doc_id, chunk),
-r AS (SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, chunk) > 1 AND (n >= 2 OR len(regexp_extract_all(body, '{_SPACED}')) > 50) AS gone FROM g),
+r AS (SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, chunk) > 1 AND (n >= 2 OR length(body) >= 300 OR len(regexp_extract_all(body, '{_SPACED}')) > 50) AS gone FROM g),
 k AS (SELECT doc_id, coalesce(string_agg(body, chr(10) ORDER BY chunk) FILTER (NOT gone), '') AS text, sum(n)::BIGINT AS n_lines, coalesce(sum(n) FILTER (gone), 0)::BIGINT AS n_removed FROM r GROUP BY doc_id)
 SELECT d.doc_id AS doc_id, k.text AS text, coalesce(n_lines, 0) AS n_lines, coalesce(n_removed, 0) AS n_removed FROM documents d LEFT JOIN k USING (doc_id)"""
 
@@ -76,4 +80,5 @@ ORACLES = {
     "op5_html_text": HTML_TEXT,
     "op6_line_dedup": LINE_DEDUP,
     "op8_decontamination": DECONTAMINATION,
+    "quality_ablations": ABLATIONS,
 }

@@ -28,6 +28,11 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.verdicts(read_table(spark, sf_dir, "documents")).select(*columns)
 
 
+def quality_ablations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per rule of the policy: documents that fail it, and documents that only it rejects, from the ledger's masks."""
+    return quality.ablations(quality.ledger(read_table(spark, sf_dir, "documents")))
+
+
 def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
@@ -53,5 +58,5 @@ def op10_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op3_secret_scan, op4_quality_rules, op5_html_text, op6_line_dedup, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores)
+    f.__name__: f for f in (op1_near_duplicates, op2_sharding, op3_secret_scan, op4_quality_rules, op5_html_text, op6_line_dedup, op7_packing, op8_decontamination, op9_token_tables, op10_lm_scores, quality_ablations)
 }

@@ -10,9 +10,10 @@ reader finds the block by binary search in the index and scans that block.
     footer  offset and length of index and filter, entries, ids, width of an id,
             filter probes, crc32 of index and filter, magic
 
-A null id sorts before all others (its key is 8 zero bytes after the sign is
-flipped, shared with the least BIGINT). Null texts are empty and hold the end id
-only. Repeated ids are separate entries. An empty table writes no file.
+A null id sorts before all others (its key is 8 zero bytes, so the least BIGINT
+can't be an id and raises) and is read back as null. Null texts are empty and hold the end
+id only. Repeated ids are separate entries, and a lookup finds all of them. Very long
+texts are one entry; other columns are not read. An empty table writes no file.
 
 Every attempt of a task writes a file of its own, and only the attempts that
 succeed are in the manifest, so a lost executor costs a rewrite and no more.
@@ -42,11 +43,13 @@ _INDEX = struct.Struct("<8sQIIQ")
 
 
 def sort_key(doc_id: int | None) -> bytes:
+    if doc_id == -(1 << 63):
+        raise ValueError("the least BIGINT is the key of null ids")
     return ((doc_id if doc_id is not None else -(1 << 63)) + (1 << 63)).to_bytes(8, "big")
 
 
-def from_key(key: bytes) -> int:
-    return int.from_bytes(key, "big") - (1 << 63)
+def from_key(key: bytes) -> int | None:
+    return int.from_bytes(key, "big") - (1 << 63) if any(key) else None
 
 
 def _varint(n: int) -> bytes:
@@ -149,11 +152,15 @@ class Reader:
         for _, at, size, _, _ in self.index:
             yield from self._block(at, size)
 
-    def get(self, doc_id: int) -> np.ndarray | None:
-        """The ids of a document, or None: filter, binary search over blocks, scan of one block (of more for repeated ids)."""
+    def get(self, doc_id: int | None) -> np.ndarray | None:
+        """The ids of a document, or None; of a repeated id the first entry."""
+        return next(iter(self.get_all(doc_id)), None)
+
+    def get_all(self, doc_id: int | None) -> list[np.ndarray]:
+        """The ids of every entry of a document: filter, binary search over blocks, scan of the blocks that can hold the key."""
         key = sort_key(doc_id)
         if not all(self.bloom[p >> 3] >> (p & 7) & 1 for p in _bloom_places(key, self.bits, self.probes)):
-            return None
+            return []
         low, high = 0, len(self.index)
         while low < high:
             middle = (low + high) // 2
@@ -161,11 +168,12 @@ class Reader:
                 low = middle + 1
             else:
                 high = middle
-        for _, at, size, _, _ in self.index[max(0, low - 1) : low + 1]:
-            for found, ids in self._block(at, size):
-                if found == key:
-                    return ids
-        return None
+        out = []
+        for first, at, size, _, _ in self.index[max(0, low - 1) :]:
+            if first > key:
+                break
+            out += [ids for found, ids in self._block(at, size) if found == key]
+        return out
 
 
 def write_table(docs: DataFrame, path: str, vocabulary: str | None = None, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

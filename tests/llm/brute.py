@@ -186,7 +186,7 @@ def line_dedup(rows: list[tuple[int, str | None]], every: int = 3) -> dict[int,
         keep, gone = [], 0
         for k, c in enumerate(chunks[d]):
             body = "\n".join(c)
-            if first[body] != (d, k) and (len(c) > 1 or len(SPACED.findall(body)) > 50):
+            if first[body] != (d, k) and (len(c) > 1 or len(body) >= 300 or len(SPACED.findall(body)) > 50):
                 gone += len(c)
             else:
                 keep.append(body)

@@ -345,8 +345,7 @@ def test_packing_of_repeated_long_rows(spark):
 # Operator 8.
 def test_decontamination(spark, docs, rows, odd, empty):
     rng = random.Random(6)
-    items: list[tuple] = [(i, (t or "")[40:260]) for i, t in rows[:30:3]] + [(100, None), (101, ""), (102, "one"), (103, "zz yy"), (104, "a B c d"), (3, "another text under an id that repeats")]
-    items = list({i: (i, t) for i, t in items}.values())
+    items: list[tuple] = [(i, (t or "")[40:260]) for i, t in rows[:30:3]] + [(100, None), (101, ""), (102, "one"), (103, "zz yy"), (104, "a B c d"), (3, "another text under an id that repeats"), (3, (rows[50][1] or "")[20:200])]
     rng.shuffle(items)
     bench = spark.createDataFrame(items, "item_id bigint, text string")
     got = set(tuples(decontam.contamination(docs, bench)))
@@ -368,6 +367,17 @@ def test_benchmark_in_blocks(spark, docs, rows, monkeypatch):
     assert set(tuples(decontam.contamination(docs, bench))) == brute.contamination(rows, items)
 
 
+def test_equal_windows_are_searched_once(spark):
+    """Many items with one common text: one window, and every item is named."""
+    items = [(i, "the very same words of an item") for i in range(300)] + [(1000 + i, f"the very same words of an item {'and more words ' * 5} {i}") for i in range(5)]
+    block = decontam.read_blocks(spark.createDataFrame(items, "item_id bigint, text string"))[0]
+    start, depth, ends, held = block.windows
+    assert len(start) < 30 and sorted(set(held.tolist())) == list(range(305)) and ends[-1] == len(held)
+    rows = [(1, "x the very same words of an item y"), (2, items[300][1]), (3, "the very same words of an items")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert set(tuples(decontam.contamination(docs, spark.createDataFrame(items, "item_id bigint, text string")))) == brute.contamination(rows, items)
+
+
 def test_every_text_of_the_benchmark_is_searched(spark):
     """Texts without an id, and further texts of an id, of which one sorts first."""
     bench = spark.createDataFrame([(None, "lonely words of nobody"), (1, "a text that sorts first"), (1, "the other text of one"), (1, "the other text of one")], "item_id bigint, text string")
@@ -387,6 +397,7 @@ def test_token_tables(spark, docs, rows, odd, empty):
     manifest = sstable.write_table(docs, sstable.fresh_path(spark, "lookup"))
     assert sstable.lookup(manifest, 3) == brute.token_ids([rows[3][1]], 2)[0]
     assert sstable.lookup(manifest, 10_000) is None
+    assert sum(r["doc_id"] is None for r in sstable.round_trip(odd).collect()) == 2
     assert sstable.round_trip(odd).count() == 7 and sstable.round_trip(empty).count() == 0
 
 
@@ -403,7 +414,25 @@ def test_table_file_round_trip(tmp_path):
     assert len(reader.index) > 3 and [sstable.from_key(k) for k, _ in reader] == list(data)
     for k in list(data)[::97]:
         assert reader.get(k).tolist() == data[k].tolist()
-    assert reader.get(12345) is None
+    assert reader.get(12345) is None and reader.get_all(12345) == []
+
+
+def test_repeated_and_null_keys_in_a_table_file(tmp_path):
+    path = str(tmp_path / "y.sst")
+    with open(path, "wb") as sink:
+        writer = sstable.Writer(sink, 4)
+        for n in range(3):
+            writer.add(sstable.sort_key(None), np.array([n]))
+        for n in range(6):
+            writer.add(sstable.sort_key(7), np.arange(n * 10_000, n * 10_000 + 9000))
+        writer.add(sstable.sort_key(8), np.array([5]))
+        writer.close()
+    reader = sstable.Reader(path)
+    assert len(reader.index) > 2 and [sstable.from_key(k) for k, _ in reader] == [None] * 3 + [7] * 6 + [8]
+    assert [x.tolist() for x in reader.get_all(None)] == [[0], [1], [2]]
+    assert [int(x[0]) for x in reader.get_all(7)] == [0, 10_000, 20_000, 30_000, 40_000, 50_000] and reader.get(8).tolist() == [5]
+    with pytest.raises(ValueError):
+        sstable.sort_key(-(1 << 63))
 
 
 def test_encoder_equals_library():
