@@ -2,14 +2,16 @@
 
 Every variable has a share of the grid; a row goes to all cells that agree with the
 hashes of its variables. An assignment belongs to exactly one cell, so answers are
-unique. Shares come from the weights of the size program.
+unique. The grid has as many cells as the counted rows need. Cells stream through
+their tasks one after the other, and answers leave in batches.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Mapping
+from collections.abc import Iterator, Mapping
 from functools import reduce
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +26,21 @@ from nearpattern.plans.relations import count_items
 from nearpattern.plans.store import Store
 
 
+#: Rows of a cell, on average, that the grid is made for, fewest and most cells, and answers of a batch.
+CELL_ROWS, FEWEST, MOST, BATCH = 200_000, 8, 1 << 20, 1 << 16
+
+
+def cells_for(pattern: Pattern, sizes: Mapping[Item, int]) -> int:
+    """Cells, a power of two, of a grid that sends each about ``CELL_ROWS`` rows at most."""
+    cells = FEWEST
+    while cells < MOST:
+        of = shares(pattern, sizes, cells)
+        if sum(n / math.prod(of[v] for v in i.vars) for i, n in sizes.items()) <= CELL_ROWS:
+            break
+        cells *= 2
+    return cells
+
+
 def shares(pattern: Pattern, sizes: Mapping[Item, int], cells: int) -> dict[str, int]:
     """Whole shares of each variable, at most ``cells`` together, that keep the replicated rows few (greedy doubling)."""
     out = {v: 1 for v in pattern.vars}
@@ -67,7 +84,7 @@ def _rows(store: Store, item: Item, k: int) -> DataFrame:
     return df.select(F.lit(k).alias("item"), *(F.col(c).cast("bigint").alias(n) if c else none.alias(n) for c, n in zip(columns + [""] * (3 - len(columns)), "abc")))
 
 
-def eval_cells(store: Store, pattern: Pattern, cells: int = 8, strategy: str = "guarded", order: tuple[str, ...] = (), counters: bool = False) -> DataFrame:
+def eval_cells(store: Store, pattern: Pattern, cells: int | None = None, strategy: str = "guarded", order: tuple[str, ...] = (), counters: bool = False) -> DataFrame:
     """The answers, or with ``counters`` one row a cell: leaps, intersections, bindings, clause_at, answers."""
     if N.never(pattern):
         return L._empty(store, pattern)
@@ -76,7 +93,7 @@ def eval_cells(store: Store, pattern: Pattern, cells: int = 8, strategy: str = "
     if not L._ground(store, full):
         return L._empty(store, pattern)
     sizes = {i: c.n for i, c in count_items(store, [i for i in items if i.vars]).items()}
-    grid = shares(full, sizes, cells)
+    grid = shares(full, sizes, cells or cells_for(full, sizes))
     stride, step = {}, 1
     for v in full.vars:
         stride[v], step = step, step * grid[v]
@@ -96,20 +113,39 @@ def eval_cells(store: Store, pattern: Pattern, cells: int = 8, strategy: str = "
     head = full.vars
     names = ("leaps", "intersections", "bindings", "clause_at", "answers")
 
-    def kernel(key: tuple, group: pa.Table) -> pa.Table:
-        kind = group["item"].to_numpy()
-        columns = np.stack([group[c].to_numpy() for c in "abc"], axis=1)
+    def solved(cell_id: int, rows: np.ndarray) -> Iterator[pa.RecordBatch]:
         searched = full if all(i.vars or isinstance(i, Unlike) for i in full.items) else Pattern(tuple(i for i in full.items if i.vars))
         places = {i: k for k, i in enumerate(full.items)}
-        cell = make_cell(searched, {k: columns[kind == places[i]] for k, i in enumerate(searched.items)})
+        cell = make_cell(searched, {k: rows[rows[:, 0] == places[i], 1:] for k, i in enumerate(searched.items)})
         found = cell.search(searched, strategy, order)
         if counters:
             n = sum(1 for _ in found)
             assert n == cell.counters["answers"]
-            return pa.table({"cell": pa.array([key[0].as_py()], pa.int64()), **{c: pa.array([cell.counters[c]], pa.int64()) for c in names}})
-        rows = np.array(list(found), np.int64).reshape(-1, len(head))
-        return pa.table({v: pa.array(rows[:, k]) for k, v in enumerate(head)})
+            yield pa.RecordBatch.from_arrays([pa.array([cell_id], pa.int64()), *(pa.array([cell.counters[c]], pa.int64()) for c in names)], names=["cell", *names])
+            return
+        while some := list(islice(found, BATCH)):
+            answers = np.array(some, np.int64).reshape(-1, len(head))
+            yield pa.RecordBatch.from_arrays([pa.array(answers[:, k]) for k in range(len(head))], names=list(head))
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by cell."""
+        held: list[np.ndarray] = []
+        current = -1
+        for batch in batches:
+            cell = batch.column(0).to_numpy()
+            rows = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in range(1, 5)], axis=1)
+            edges = [0, *(1 + np.flatnonzero(np.diff(cell))).tolist(), len(cell)]
+            for a, b in zip(edges[:-1], edges[1:]):
+                if a == b:
+                    continue
+                if cell[a] != current and held:
+                    yield from solved(current, np.concatenate(held))
+                    held = []
+                current = int(cell[a])
+                held.append(rows[a:b])
+        if held:
+            yield from solved(current, np.concatenate(held))
 
     schema = "cell bigint, " + ", ".join(f"{c} bigint" for c in names) if counters else ", ".join(f"{v} bigint" for v in head)
-    out = tagged.select("cell", "item", "a", "b", "c").groupBy("cell").applyInArrow(kernel, schema)
+    out = tagged.select("cell", "item", "a", "b", "c").repartition("cell").sortWithinPartitions("cell").mapInArrow(kernel, schema)
     return out if counters else L._finish(out, pattern)
