@@ -1,8 +1,10 @@
 """The indexed relations that patterns are answered from: edges and neighbour relations.
 
-Both are built once and kept as Parquet in the shared folder: edges in folders by
-predicate, neighbours in folders by relation, so that a constant predicate or a
-relation's name prunes files.
+Both are kept as Parquet in the shared folder. Edges have three copies, each made
+when it is first asked for: by predicate and sorted by subject, by predicate and sorted by
+object, and sorted by subject over all predicates; constants of an atom choose the one
+whose files they prune. Neighbours lie in folders by rank band (1, 2, 3-4, 5-8, ...), so
+that a small k opens few.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nearpattern.operators import knn as K
+from nearpattern.sources.formats import access_path
 from nearpattern.sources.graph import KINDS, TAG, build_edges
 from nearpattern.sources.tables import stage, table
 
@@ -65,6 +68,17 @@ class Store:
     cache: dict[object, object] = field(default_factory=dict)
     lengths: dict[str, int] = field(default_factory=dict)
     reach: dict[str, float] = field(default_factory=dict)
+    copies: dict[str, DataFrame] = field(default_factory=dict)
+    make_copy: Callable[[DataFrame, str], DataFrame] | None = None
+
+    def edges_for(self, constants: str) -> DataFrame:
+        """The copy of the edges that serves constants at these positions (a string over s, p, o)."""
+        name = access_path(constants)
+        if self.make_copy is None or name == "p_s":
+            return self.edges
+        if name not in self.copies:
+            self.copies[name] = self.make_copy(self.edges, name)
+        return self.copies[name]
 
     @property
     def spark(self) -> SparkSession:
@@ -76,11 +90,14 @@ class Store:
             if self.make is None:
                 raise KeyError(f"no neighbour relation {rel!r}")
             self.near[rel] = self.make(rel)
-        return self.near[rel]
+        return self.near[rel].drop("band")
 
     def prefix(self, rel: str, k: int) -> DataFrame:
-        """u, v of the first k ranks: never copied, the rank filter reaches the files."""
-        return self.relation(rel).where(F.col("rank") <= k).select("u", "v")
+        """u, v of the first k ranks: never copied, the filters of band and rank reach the files."""
+        rows = self.relation(rel)
+        if "band" in self.near[rel].columns:
+            rows = self.near[rel].where(F.col("band") <= max(0, (k - 1).bit_length()))
+        return rows.where(F.col("rank") <= k).select("u", "v")
 
     def mutual(self, rel: str) -> DataFrame:
         """u, v, rank with the least k at which both list each other; made once for all k."""
@@ -104,16 +121,17 @@ class Store:
         """Nodes that have a list (u)."""
         return self.relation(rel).select("u").distinct()
 
-    def index_bytes(self) -> dict[str, int]:
-        """Bytes of each stored structure, from the file system that holds it."""
+    def index_bytes(self) -> dict[str, tuple[int, int]]:
+        """Of each stored structure its bytes, from the file system that holds it, and the bytes of its plain data as 32-bit numbers."""
         spark = self.spark
         out = {}
-        for name, df in {"edges": self.edges, **{f"near_{k}": v for k, v in self.near.items()}}.items():
+        plain = {"edges": 3, **{f"edges_{k}": 3 for k in self.copies}}
+        for name, df in {"edges": self.edges, **{f"edges_{k}": v for k, v in self.copies.items()}, **{f"near_{k}": v for k, v in self.near.items()}}.items():
             total = 0
             for f in df.inputFiles():
                 path = spark._jvm.org.apache.hadoop.fs.Path(f)
                 total += path.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(path).getLen()
-            out[name] = total
+            out[name] = total, 4 * plain.get(name, 1) * df.count()
         return out
 
 
@@ -127,6 +145,20 @@ def vector_distances(spark: SparkSession, sf_dir: str, d_max: float = D_MAX) ->
     return K.distance_lists(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", d_max).select((F.col("u") + tag).alias("u"), (F.col("v") + tag).alias("v"), "dist")
 
 
+def edge_copy(edges: DataFrame, name: str) -> DataFrame:
+    """A sorted copy: ``p_s``, ``p_o`` (in folders by predicate) or ``s``."""
+    if name == "s":
+        return stage(edges.repartitionByRange("s", "p").sortWithinPartitions("s", "p", "o"), "edges-s").select("s", "p", "o")
+    order = ("p", "s", "o") if name == "p_s" else ("p", "o", "s")
+    return stage(edges.repartitionByRange(*order[:2]).sortWithinPartitions(*order), f"edges-{name}", "p").select("s", "p", "o")
+
+
+def banded(knn: DataFrame, tag: str) -> DataFrame:
+    """A neighbour relation in folders by rank band, sorted by u and rank within."""
+    band = F.ceil(F.log2("rank")).cast("int")
+    return stage(knn.withColumn("band", band).repartitionByRange("band", "u").sortWithinPartitions("band", "u", "rank"), tag, "band")
+
+
 _stores: dict[tuple[str, str], Store] = {}
 
 
@@ -134,9 +166,9 @@ def open_store(spark: SparkSession, sf_dir: str) -> Store:
     """The store of a folder of tables, indexed once in an application."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _stores:
-        edges = stage(build_edges(spark, sf_dir).repartitionByRange("p", "s").sortWithinPartitions("p", "s", "o"), "edges", "p")
+        edges = edge_copy(build_edges(spark, sf_dir), "p_s")
         numbers = {rel: table(spark, sf_dir, name).select((F.col(key_col) + KINDS[kind] * TAG).alias("u"), F.col(x).alias("x")) for rel, (name, key_col, x, kind) in NUMBERS.items()}
-        make = lambda rel: stage(BUILDERS[rel](spark, sf_dir).repartitionByRange("rank", "u").sortWithinPartitions("rank", "u"), f"near_{rel}")
+        make = lambda rel: banded(BUILDERS[rel](spark, sf_dir), f"near_{rel}")
         make_lists = lambda rel: stage(vector_distances(spark, sf_dir).repartitionByRange("u").sortWithinPartitions("u", "dist"), "distances")
-        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists, lengths={rel: LIST_LENGTH for rel in BUILDERS}, reach={"vec": D_MAX})
+        _stores[key] = Store(edges.select("s", "p", "o"), {}, numbers, {}, make, make_lists, lengths={rel: LIST_LENGTH for rel in BUILDERS}, reach={"vec": D_MAX}, make_copy=edge_copy)
     return _stores[key]

@@ -348,7 +348,10 @@ add("violations", _violations, "SELECT * FROM (VALUES " + ", ".join(f"('{n}', 0:
 def _index_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     store = open_store(spark, sf_dir)
     store.relation("vec")
-    return spark.createDataFrame(list(store.index_bytes().items()), "structure string, bytes bigint")
+    for constants in ("po", "s"):
+        store.edges_for(constants)
+    rows = [(name, used, plain, round(used / plain, 4)) for name, (used, plain) in store.index_bytes().items() if plain]
+    return spark.createDataFrame(rows, "structure string, bytes bigint, plain_bytes bigint, ratio double")
 
 
 add("index_bytes", _index_bytes)

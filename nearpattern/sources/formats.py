@@ -40,19 +40,14 @@ def read_edge_lines(spark: SparkSession, path: str) -> DataFrame:
     return lines.select(*(F.regexp_extract("value", line, i).cast("bigint").alias(c) for i, c in enumerate("spo", 1))).distinct()
 
 
-def write_permutations(edges: DataFrame, database: str, name: str, buckets: int = 64) -> None:
-    """Two clustered copies that serve all six orders: by subject (s,p,o) and by object (o,p,s).
+def access_path(constants: str) -> str:
+    """The copy of the edges that serves constants at these positions (a string over s, p, o).
 
-    Each is bucketed on its first column and sorted, so equi-joins on a bound
-    subject or object need no shuffle, and partitioned by nothing: p is sorted within.
+    ``p_o``: by predicate, sorted by object; ``s``: sorted by subject; ``p_s``: by predicate, sorted by subject.
     """
-    edges.write.mode("overwrite").bucketBy(buckets, "s").sortBy("s", "p", "o").saveAsTable(f"{database}.{name}_by_s")
-    edges.write.mode("overwrite").bucketBy(buckets, "o").sortBy("o", "p", "s").saveAsTable(f"{database}.{name}_by_o")
-
-
-def access_path(bound: str) -> str:
-    """The copy that serves a set of bound positions (a string over s, p, o)."""
-    return "by_o" if "o" in bound and "s" not in bound else "by_s"
+    if "o" in constants and "s" not in constants:
+        return "p_o"
+    return "p_s" if "p" in constants or not constants else "s"
 
 
 def write_result(df: DataFrame, path: str) -> None:

@@ -92,7 +92,7 @@ def test_formats(spark, tmp_path):
     assert sorted(map(tuple, FM.read_triples_text(spark, str(tmp_path / "t.nt")).collect())) == [("<a>", "<b>", '"x y"@en'), ("<a>", "<b>", "<c>")]
     (tmp_path / "e.txt").write_text("1 2 3\n\n7 8 9\nx\n")
     assert FM.read_edge_lines(spark, str(tmp_path / "e.txt")).count() == 2
-    assert FM.access_path("o") == "by_o" and FM.access_path("so") == "by_s"
+    assert [FM.access_path(c) for c in ("o", "po", "p", "sp", "spo", "s", "so", "")] == ["p_o", "p_o", "p_s", "p_s", "p_s", "s", "s", "p_s"]
 
 
 def test_quality_identities(spark, vectors):
@@ -150,3 +150,42 @@ def test_insertion_equals_rebuild(spark, vectors):
     old, new = rows.where("u < 70"), rows.where("u >= 70")
     before = K.knn_exact(old, "u", "x", 4)
     assert ranks(S.insert_vectors(before, old, new, 4)) == brute(x, 4)
+
+
+def test_store_copies_and_bands(spark):
+    """Constants choose the copy and reach its files; all copies hold the same edges; a small k opens few bands."""
+    from nearpattern.plans.model import Edge, Var
+    from nearpattern.plans.relations import relation
+    from nearpattern.plans.store import open_store
+
+    store = open_store(spark, "/root/testdata/sf0.001")
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    by_object = relation(store, Edge(Var("x"), 14, 12_000_000_000_002))
+    assert "edges-p_o" in plan(by_object) and "PushedFilters: [IsNotNull(o)" in plan(by_object)
+    assert "edges-s-" in plan(relation(store, Edge(7_000_000_000_001, Var("p"), Var("y"))))
+    assert "edges-p_s" in plan(relation(store, Edge(Var("x"), 14, Var("y"))))
+    want = sorted(map(tuple, store.edges.collect()))
+    assert set(store.copies) == {"p_o", "s"} and all(sorted(map(tuple, c.collect())) == want for c in store.copies.values())
+    prefix = store.prefix("vec", 3)
+    assert "(band" in plan(prefix) and prefix.count() == store.relation("vec").where("rank <= 3").count()
+    assert store.relation("vec").columns == ["u", "rank", "v", "dist"]
+    used, raw = store.index_bytes()["edges"]
+    assert used > 0 and raw == 12 * len(want)
+
+
+def test_upkeep_of_a_stream(spark, tmp_path):
+    """Batches of new vectors through foreachBatch leave the lists of a rebuild; a repeated batch changes nothing."""
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(60, 4))
+    for part in range(3):
+        rows = [(i, x[i].tolist()) for i in range(20 * part, 20 * part + 20)]
+        spark.createDataFrame(rows, "u bigint, x array<double>").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    merge = S.upkeep(str(tmp_path / "out"), 4)
+
+    def twice(batch, number):
+        merge(batch, number)
+        merge(batch, number)
+
+    stream = spark.readStream.schema("u bigint, x array<double>").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    stream.writeStream.foreachBatch(twice).option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start().awaitTermination(240)
+    assert ranks(spark.read.parquet(str(tmp_path / "out" / "v2" / "lists"))) == brute(x, 4)
