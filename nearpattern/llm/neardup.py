@@ -8,8 +8,10 @@ long document is done after one round.
 
 Candidates share a band of ``ROWS`` coordinates. All links are confirmed on the
 whole sets. A bucket isn't expanded into pairs. First each member is compared with
-the first of its bucket, and links are contracted to components. What then remains
-are pairs of different components in one bucket. Those are found by rare shingles:
+the hub of its bucket, and links are contracted to components. The hub is the member
+that shares buckets with the most others, so that in a large group of near copies it
+is what they have in common, and all but a few link with it. What then remains are
+pairs of different components in one bucket. Those are found by rare shingles:
 similar sets must share one near the front when each is sorted from its rarest
 shingle on, and the places there bound the intersection. So no link between
 different components is left out, and members of a large group of near copies meet
@@ -170,8 +172,8 @@ def _prefix_links(live: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def _link_labels(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Component labels (node, label) of the nodes in buckets; members: (key, node, n, first), first with its n."""
-    labels = _merge(None, _hub_links(members.select("node", "n", F.col("first.node").alias("hub"), F.col("first.n").alias("hub_n")), sets, percent))
+    """Component labels (node, label) of the nodes in buckets; members: (key, node, n, hub, hub_n)."""
+    labels = _merge(None, _hub_links(members.select("node", "n", "hub", "hub_n"), sets, percent))
     known = members.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     apart = known.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("key")
     live = stage(known.join(apart, "key").select("node", "label").distinct(), "live", small=True)
@@ -200,8 +202,12 @@ def _grouped(docs: DataFrame, percent: int, id_col: str, text_col: str) -> DataF
 
     with temporary(docs.sparkSession) as scratch:
         spread = nodes.select(F.explode("bands").alias("key"), "node", "n")
-        shared = spread.groupBy("key").agg(F.min(F.struct("node", "n")).alias("first"), F.count("*").alias("count")).where("count > 1").select("key", "first")
-        members = stage(spread.join(shared, "key"), "buckets")
+        shared = spread.groupBy("key").agg(F.count("*").alias("count")).where("count > 1")
+        met = stage(spread.join(shared, "key"), "buckets")
+        company = met.groupBy("node").agg(F.sum("count").alias("company"))
+        ranked = met.select("key", "node", "n").join(company, "node")
+        hubs = ranked.groupBy("key").agg(F.max(F.struct("company", "node", "n")).alias("hub")).select("key", F.col("hub.node").alias("hub"), F.col("hub.n").alias("hub_n"))
+        members = stage(met.select("key", "node", "n").join(hubs, "key"), "members")
         wanted = members.select("node").distinct().join(nodes, "node").select("first.doc_id").distinct()
         sets = stage(semi_join(texts, wanted, "doc_id").select("text").mapInArrow(_set_kernel, "node bigint, members array<bigint>"), "sets")
         if sets.count() > sets.agg(F.count_distinct("node")).first()[0]:  # rows that repeat
