@@ -81,7 +81,18 @@ _pattern("unsafe_source", W.unsafe_source(), "postpone")
 add("ex4_good_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_GOOD))), R.pattern_sql(W.closing_clause()))
 add("ex4_topological_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_TOPOLOGICAL))), R.pattern_sql(W.closing_clause()))
 add("ex4_bad_order", _on_store(lambda s: L.evaluate(s, W.closing_clause(), L.Options(order=W.CLOSING_BAD))), R.pattern_sql(W.closing_clause()))
-add("q1_either", _on_store(lambda s: L.evaluate(s, W.q1_either())), R.pattern_sql(orient(W.q1_either())))
+
+
+def _either_sql() -> str:
+    """The direction whose source has fewer values in its atom (the first of equal ones)."""
+    atoms = W.q1_either()
+    fewer = f"(SELECT count(DISTINCT o) FROM ({R.EDGE_SQL[7]})) <= (SELECT count(DISTINCT o) FROM ({R.EDGE_SQL[10]}))"
+    columns = ", ".join(atoms.head)
+    ways = [R.pattern_sql(orient(atoms, {"x": x, "y": 1.0})) for x in (0.0, 2.0)]
+    return f"SELECT {columns} FROM ({ways[0]}) WHERE {fewer} UNION ALL SELECT {columns} FROM ({ways[1]}) WHERE NOT {fewer}"
+
+
+add("q1_either", _on_store(lambda s: L.evaluate(s, W.q1_either())), _either_sql())
 add(
     "best_three",
     _on_store(lambda s: L.best(s, W.labelled_near(5), 3, 5, 50)[0].select("y", F.col("rank").cast("bigint").alias("rank"))),
