@@ -1,4 +1,8 @@
-"""The corpus pipeline: quality rules, line dedup, near-dedup, decontamination, packing."""
+"""The corpus pipeline: quality rules, line dedup, near-dedup, decontamination, packing.
+
+Every stage takes an empty table, null ids, null, empty and very long texts, repeated
+rows and extra columns of any name; all but the last return the columns they got.
+"""
 
 from __future__ import annotations
 
@@ -10,6 +14,7 @@ from nearpattern.llm.common import read_table, stage
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that fail no rule. Null and empty texts have too few words and go; repeated rows are judged alike."""
     return quality.keep_good(docs)
 
 
@@ -20,10 +25,12 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each group of similarity 0.8 or more, also of repeated rows. Rows without words or id stay."""
     return neardup.keep_one(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents of which less than a twentieth of the words stand in the benchmark. Null and empty texts are clean and stay."""
     return decontam.drop_contaminated(docs, read_table(spark, sf_dir, "benchmark"))
 
 

@@ -3,7 +3,8 @@
 A stable key and the number of shards alone decide the shard; no ring or table is
 kept. When a shard is appended, a key stays or moves to the new shard.
 
-Keys are BIGINT; a null key goes by key 0. Repeated rows share a shard and get
+Keys are BIGINT; a null key goes by key 0. Null texts are empty (size 8, crc32 0); long
+texts are read whole, other columns are not read. Repeated rows share a shard and get
 slots of their own. An empty table gives an empty result.
 """
 
