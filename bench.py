@@ -30,14 +30,14 @@ K = 50
 
 #: Workload to its pattern and the strategies to time.
 WORKLOADS = {
-    "q1": (W.q1(K), ("guarded", "free", "lean", "postpone", "materialized", "pairwise")),
+    "q1": (W.q1(K), ("guarded", "free", "rowwise", "lean", "postpone", "materialized", "pairwise")),
     "q1b": (W.q1(K, mutual=True), ("guarded", "free", "lean", "postpone", "merged")),
     "q2": (W.q2(10), ("guarded", "free", "lean", "postpone", "pairwise")),
     "q2b": (W.q2(K, mutual=True), ("guarded", "free", "lean")),
     "q3": (W.q3(K), ("guarded", "free", "lean", "postpone", "pairwise")),
     "q4": (W.q4(10), ("guarded", "free", "lean", "postpone", "pairwise")),
-    "q5": (W.q5(10), ("guarded", "free", "lean", "postpone", "pairwise")),
-    "diamond": (W.diamond_similar(K), ("guarded", "lean", "merged", "postpone", "pairwise")),
+    "q5": (W.q5(10), ("guarded", "free", "rowwise", "lean", "postpone", "pairwise")),
+    "diamond": (W.diamond_similar(K), ("guarded", "rowwise", "lean", "merged", "postpone", "pairwise")),
     "closing": (W.closing_clause(K), ("guarded", "free")),
     "triangle": (W.triangle(), ("guarded", "pairwise")),
 }
@@ -64,6 +64,7 @@ def main() -> None:
     store = []
     timed("index_edges", lambda: drain((store.append(open_store(spark, sf_dir)) or store[0]).edges))
     timed("index_neighbours", lambda: drain(store[0].relation("vec")))
+    timed("index_copies", lambda: drain(store[0].edges_for("po")) + drain(store[0].mutual("vec")))
     RUNNERS["guarded"](store[0], W.q1(5)).count()  # code is compiled before anything is compared
     timed("index_statistics", lambda: sum(len(count_items(store[0], list(prepare(store[0], p, merged).items))) for p, _ in WORKLOADS.values() for merged in (False, True)))
     for name, (pattern, strategies) in WORKLOADS.items():
