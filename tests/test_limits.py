@@ -11,6 +11,22 @@ from pyspark.sql import functions as F
 from nearpattern.operators import knn as K
 
 
+def test_price_lists_by_value(spark, monkeypatch):
+    """Few values in many rows: no candidate row is ranked by itself, and lists equal brute force."""
+    rng = random.Random(3)
+    rows = [(i, float(rng.randint(0, 12))) for i in range(300)] + [(1000, 40.0), (1001, 41.5), (1002, 38.5), (1003, None)]
+    df = spark.createDataFrame(rows, "id bigint, x double")
+    want = set()
+    known = [(i, x) for i, x in rows if x is not None]
+    for u, x in known:
+        nearest = sorted((abs(x - y), v) for v, y in known if v != u)[:7]
+        want |= {(u, r, v, d) for r, (d, v) in enumerate(nearest, 1)}
+    monkeypatch.setattr(K, "_merged", None)
+    for small in (1 << 26, 0):
+        monkeypatch.setattr(K, "MAX_BLOCK_BYTES", small)
+        assert set(map(tuple, K.knn_1d(df, "id", "x", 7).collect())) == want
+
+
 def test_shortlisted_lists(monkeypatch):
     """The product of matrices only shortlists: lists are those of differences, ties, copies and large numbers included."""
     rng = np.random.default_rng(1)
