@@ -66,3 +66,34 @@ def test_a_pattern_makes_its_own_edges_only(spark, monkeypatch):
     assert asked == []
     L.evaluate(ST.open_store(spark, tables), W.closing_clause()).count()
     assert asked == [{13}]
+
+
+def _small_store(spark):
+    from nearpattern.plans.store import Store
+
+    rng = random.Random(5)
+    edges = {(s, p, rng.randrange(30)) for p in (20, 21) for s in range(30) for _ in range(2)}
+    lists = {u: rng.sample([v for v in range(30) if v != u], 4) for u in range(30)}
+    near = spark.createDataFrame([(u, r, v, float(r)) for u, vs in lists.items() for r, v in enumerate(vs, 1)], "u bigint, rank int, v bigint, dist double")
+    return Store(spark.createDataFrame(sorted(edges), "s bigint, p bigint, o bigint"), {"vec": near}), edges, lists
+
+
+def test_postponing_makes_no_product(spark):
+    """Atoms that only clauses connect, or one variable without clauses, are joined by the clauses; answers equal brute force."""
+    from nearpattern.plans import baselines as B
+    from nearpattern.plans.model import Edge, Near, Unlike, Var, pattern
+
+    x, y, z, n, u = map(Var, "xyznu")
+    store, edges, lists = _small_store(spark)
+    apart = pattern(Edge(x, 20, 3), Near(x, 3, y), Edge(u, 21, y), Near(y, 3, z), Edge(z, 20, 7), select=("x", "y", "z"))
+    hinged = pattern(Edge(x, 20, n), Near(x, 2, y), Edge(y, 21, n), Unlike(x, y))
+    both = pattern(Edge(x, 20, n), Edge(y, 21, z), Near(x, 4, y), Near(n, 4, z))
+    assert [set(p.head) for p in B.atom_blocks(apart)] == [{"x"}, {"y"}, {"z"}]
+    assert [set(p.head) for p in B.atom_blocks(hinged)] == [{"x", "n"}, {"y", "n"}]
+    for p in (apart, hinged, both):
+        out = B.eval_postpone(store, p)
+        plan = out._jdf.queryExecution().optimizedPlan().toString()
+        assert "Join Cross" not in plan and "Join Inner\n" not in plan
+        whole = pattern(*p.items)
+        places = [whole.vars.index(v) for v in p.head]
+        assert sorted(map(tuple, out.collect())) == sorted({tuple(a[k] for k in places) for a in B.reference_answers(edges, {"vec": lists}, whole)})
