@@ -145,7 +145,7 @@ add("knn_blocked", _knn_blocked, _untagged("vec", "vec", 50))
 add("knn_pivot", lambda s, d: _ranks(K.knn_pivot(table(s, d, "embeddings"), "vec_id", "embedding", 50, pivots=8)), _untagged("vec", "vec", 50))
 add("knn_price", lambda s, d: _ranks(K.knn_1d(table(s, d, "part"), "p_partkey", "p_retailprice", 50)), _untagged("price", "part", 50))
 add("knn_cutoff", lambda s, d: _ranks(K.cut_off(K.knn_exact(table(s, d, "embeddings"), "vec_id", "embedding", 50), 1.2)), f"SELECT * FROM ({_untagged('vec', 'vec', 50)}) WHERE dist <= 1.2")
-add("doc_profile_knn", lambda s, d: _ranks(K.knn_exact(K.letter_profile(table(s, d, "documents").select("doc_id", "text")), "doc_id", "profile", 10)), _untagged("doc", "doc", 10))
+add("doc_profile_knn", lambda s, d: _ranks(K.knn_exact(stage(K.letter_profile(table(s, d, "documents").select("doc_id", "text")), "profile"), "doc_id", "profile", 10)), _untagged("doc", "doc", 10))
 
 
 def _two_sets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -97,3 +97,17 @@ def test_postponing_makes_no_product(spark):
         whole = pattern(*p.items)
         places = [whole.vars.index(v) for v in p.head]
         assert sorted(map(tuple, out.collect())) == sorted({tuple(a[k] for k in places) for a in B.reference_answers(edges, {"vec": lists}, whole)})
+
+
+def test_profiles_count_bytes_once(spark):
+    """Letters of one and two bytes in either case, other characters, empty and null texts: as by replacing; no letter is a scan of its own."""
+    texts = ["", "aAbBzZ", "éÉèßß ẞ", "日本語 é", "x\u00c3\u00e3ñÑ", "ÿÀ😀a" * 50, "\u0000a", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    out = K.letter_profile(df)
+    assert "replace(" not in out._jdf.queryExecution().optimizedPlan().toString().lower()
+    want = {}
+    for i, text in enumerate(texts):
+        if text is not None:
+            forms = [{c, c.upper()} if len(c.upper()) == 1 else {c} for c in K.LETTERS]
+            want[i] = [float(sum(text.count(f) for f in some) * 10_000 // max(1, len(text))) for some in forms]
+    assert {r["doc_id"]: list(r["profile"]) for r in out.collect()} == want
