@@ -78,16 +78,20 @@ def _small_store(spark):
     return Store(spark.createDataFrame(sorted(edges), "s bigint, p bigint, o bigint"), {"vec": near}), edges, lists
 
 
-def test_postponing_makes_no_product(spark):
+def test_postponing_makes_no_product(spark, monkeypatch):
     """Atoms that only clauses connect, or one variable without clauses, are joined by the clauses; answers equal brute force."""
     from nearpattern.plans import baselines as B
+    from nearpattern.plans import workloads as W
     from nearpattern.plans.model import Edge, Near, Unlike, Var, pattern
 
     x, y, z, n, u = map(Var, "xyznu")
+    monkeypatch.setattr(B, "LARGE", 0)
     store, edges, lists = _small_store(spark)
     apart = pattern(Edge(x, 20, 3), Near(x, 3, y), Edge(u, 21, y), Near(y, 3, z), Edge(z, 20, 7), select=("x", "y", "z"))
     hinged = pattern(Edge(x, 20, n), Near(x, 2, y), Edge(y, 21, n), Unlike(x, y))
     both = pattern(Edge(x, 20, n), Edge(y, 21, z), Near(x, 4, y), Near(n, 4, z))
+    parts = [set(p.head) for p in B.atom_blocks(W.similar_parts_nation(), lambda g: 4.0 ** len(g))]
+    assert {"p", "s", "n", "x"} in parts or {"s", "n", "p2", "s2", "x2"} in parts
     assert [set(p.head) for p in B.atom_blocks(apart)] == [{"x"}, {"y"}, {"z"}]
     assert [set(p.head) for p in B.atom_blocks(hinged)] == [{"x", "n"}, {"y", "n"}]
     for p in (apart, hinged, both):
@@ -111,3 +115,13 @@ def test_profiles_count_bytes_once(spark):
             forms = [{c, c.upper()} if len(c.upper()) == 1 else {c} for c in K.LETTERS]
             want[i] = [float(sum(text.count(f) for f in some) * 10_000 // max(1, len(text))) for some in forms]
     assert {r["doc_id"]: list(r["profile"]) for r in out.collect()} == want
+
+
+def test_columns_rank_few_pairs(spark):
+    """The column form ranks only pairs within a bound, and its lists equal the kernel's."""
+    rng = np.random.default_rng(4)
+    x = np.floor(rng.random((2200, 3)) * 40)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id bigint, x array<double>")
+    out = K.knn_exact_columns(df, "id", "x", 5)
+    assert "most" in out._jdf.queryExecution().optimizedPlan().toString()
+    assert sorted(map(tuple, out.collect())) == sorted(map(tuple, K.knn_exact(df, "id", "x", 5).collect()))
