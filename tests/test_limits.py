@@ -125,3 +125,28 @@ def test_columns_rank_few_pairs(spark):
     out = K.knn_exact_columns(df, "id", "x", 5)
     assert "most" in out._jdf.queryExecution().optimizedPlan().toString()
     assert sorted(map(tuple, out.collect())) == sorted(map(tuple, K.knn_exact(df, "id", "x", 5).collect()))
+
+
+@pytest.mark.parametrize("dense", [0, 1 << 24])
+def test_cells_answer_in_batches(monkeypatch, dense):
+    """Batches of a cell hold the answers of the search by depth, and no binding is grown by itself."""
+    from nearpattern.plans import kernel as C
+    from nearpattern.plans import workloads as W
+    from nearpattern.plans.model import Domain, Edge, Near, Unlike, Var, pattern
+
+    monkeypatch.setattr(C, "DENSE", dense)
+    monkeypatch.setattr(C, "BATCH", 37)
+    rng = np.random.default_rng(2)
+    x, y, z, w = map(Var, "xyzw")
+    for p in (W.diamond_plain(), W.triangle(), pattern(Edge(x, 13, y), Near(y, 3, z), Domain(z, "vec"), Unlike(x, z)), pattern(Edge(x, 13, y), Edge(z, w, y), Near(x, 2, z)), pattern(Edge(x, 13, y), Edge(z, 13, w))):
+        edges = np.unique(rng.integers(0, 12, (60, 2)), axis=0)
+        rows = {}
+        for k, i in enumerate(p.items):
+            if isinstance(i, Edge):
+                rows[k] = np.stack([edges[:, 0], np.full(len(edges), 13), edges[:, 1]], axis=1)
+            elif isinstance(i, (Near, Domain)):
+                rows[k] = np.concatenate([edges, np.zeros((len(edges), 1), np.int64)], axis=1)
+        want = sorted(C.make_cell(p, rows).search(p, "guarded"))
+        got = [tuple(map(int, r)) for b in C.search_batches(p, rows) for r in b]
+        assert sorted(got) == want and len(want) > 0
+        assert [len(b) for b in C.search_batches(p, {})] == []
