@@ -150,3 +150,28 @@ def test_cells_answer_in_batches(monkeypatch, dense):
         got = [tuple(map(int, r)) for b in C.search_batches(p, rows) for r in b]
         assert sorted(got) == want and len(want) > 0
         assert [len(b) for b in C.search_batches(p, {})] == []
+
+
+def test_profiles_meet_in_one_packed_block(spark, monkeypatch):
+    """Whole numbers are sent in two bytes each, so the block of profiles isn't cut, and leaves out of reach are not looked at."""
+    rng = np.random.default_rng(2)
+    x = np.floor(np.concatenate([rng.normal(c, 40, size=(1500, 12)) for c in (0, 900, 2500, 6000, -4000, 9000)]))
+    x[100:400] = x[100]
+    x[:, 3:] *= 0.0  # few axes hold all variance
+    ids = np.arange(len(x)) * 3
+    df = spark.createDataFrame([(int(u), list(map(float, v))) for u, v in zip(ids, x)], "id bigint, x array<double>")
+    block = K.Block(ids, x.astype(np.int16))
+    assert len(block.ends) > 6
+    places = np.zeros(1, np.int64)
+    assert (block.floors(x[places] - block.centre) > 1e6).sum() >= len(block.low) // 2
+    monkeypatch.setattr(K, "MAX_BLOCK_BYTES", 2 * x.size)
+    monkeypatch.setattr(K, "knn_blocked", None)
+    got = {(r["u"], r["rank"]): (r["v"], r["dist"]) for r in K.knn_exact(df, "id", "x", 7).collect()}
+    assert len(got) == 7 * len(x)
+    for i in rng.choice(len(x), 200, replace=False):
+        d = np.sqrt(((x - x[i]) ** 2).sum(axis=1))
+        d[i] = np.inf
+        best = np.lexsort((ids, d))[:7]
+        assert [got[ids[i], r] for r in range(1, 8)] == [(ids[j], d[j]) for j in best]
+    assert K._narrow(df.selectExpr("x")) == ("smallint", 2)
+    assert K._narrow(df.selectExpr("transform(x, e -> e + 0.5D) AS x"))[1] == 4 and K._narrow(df.selectExpr("transform(x, e -> e + 0.1D) AS x"))[1] == 8
