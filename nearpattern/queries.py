@@ -239,10 +239,10 @@ def _precision_sql(rel: str) -> str:
 def _quality(rel: str) -> Callable[[SparkSession, str], tuple[DataFrame, DataFrame]]:
     def inputs(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
         if rel == "doc":
-            return stage(document_relation(spark, sf_dir, 100), "near100"), table(spark, sf_dir, "documents").select((F.col("doc_id") + KINDS["doc"] * TAG).alias("id"), F.col("lang").alias("class"))
+            return document_relation(spark, sf_dir, 100), table(spark, sf_dir, "documents").select((F.col("doc_id") + KINDS["doc"] * TAG).alias("id"), F.col("lang").alias("class"))
         from nearpattern.plans.store import vector_relation
 
-        return stage(vector_relation(spark, sf_dir, 100), "near100"), table(spark, sf_dir, "embeddings").select((F.col("vec_id") + KINDS["vec"] * TAG).alias("id"), F.col("label").cast("string").alias("class"))
+        return vector_relation(spark, sf_dir, 100), table(spark, sf_dir, "embeddings").select((F.col("vec_id") + KINDS["vec"] * TAG).alias("id"), F.col("label").cast("string").alias("class"))
 
     return inputs
 

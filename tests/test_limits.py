@@ -175,3 +175,30 @@ def test_profiles_meet_in_one_packed_block(spark, monkeypatch):
         assert [got[ids[i], r] for r in range(1, 8)] == [(ids[j], d[j]) for j in best]
     assert K._narrow(df.selectExpr("x")) == ("smallint", 2)
     assert K._narrow(df.selectExpr("transform(x, e -> e + 0.5D) AS x"))[1] == 4 and K._narrow(df.selectExpr("transform(x, e -> e + 0.1D) AS x"))[1] == 8
+
+
+def test_precision_reads_lists_once(spark):
+    """Entries are counted by the least k that answers them, not once for each k; unknown classes count as in SQL."""
+    from nearpattern.plans import quality as Q
+
+    rng = np.random.default_rng(5)
+    lists = [(u, r, int(v)) for u in range(40) for r, v in enumerate(rng.permutation([w for w in range(40) if w != u])[:10], 1)]
+    knn = spark.createDataFrame(lists, "u bigint, rank int, v bigint")
+    label = {i: None if i % 7 == 0 else str(i % 3) for i in range(40)}
+    classes = spark.createDataFrame(list(label.items()), "id bigint, class string")
+    asked = Q.paired_precision(knn, classes, (2, 5, 10))
+    plan = asked._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Generate explode") == 1 and "FullOuter" not in plan
+    got = {(r["k"], r["strategy"]): r for r in asked.collect()}
+    for k in (2, 5, 10):
+        ahead = {(u, v) for u, r, v in lists if r <= k}
+        back = {(v, u) for u, v in ahead}
+        share = {}
+        for s, pairs in (("forward", ahead), ("reverse", back), ("intersection", ahead & back), ("union", ahead | back)):
+            for x in {u for u, _ in pairs}:
+                equal = [label[x] == label[v] for u, v in pairs if u == x and None not in (label[x], label[v])]
+                share[s, x] = sum(equal) / sum(u == x for u, _ in pairs) if equal else None
+        for s in ("reverse", "intersection", "union"):
+            both = [x for x in range(40) if (s, x) in share and ("forward", x) in share]
+            mean = lambda t: np.mean([share[t, x] for x in both if share[t, x] is not None])  # noqa: B023, E731
+            assert (got[k, s]["both"], got[k, s]["precision"], got[k, s]["forward_precision"]) == (len(both), pytest.approx(mean(s), abs=1e-6), pytest.approx(mean("forward"), abs=1e-6))
