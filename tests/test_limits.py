@@ -202,3 +202,22 @@ def test_precision_reads_lists_once(spark):
             both = [x for x in range(40) if (s, x) in share and ("forward", x) in share]
             mean = lambda t: np.mean([share[t, x] for x in both if share[t, x] is not None])  # noqa: B023, E731
             assert (got[k, s]["both"], got[k, s]["precision"], got[k, s]["forward_precision"]) == (len(both), pytest.approx(mean(s), abs=1e-6), pytest.approx(mean("forward"), abs=1e-6))
+
+
+def test_violations_evaluate_once(spark, monkeypatch):
+    """A workload is evaluated once, and subjects are counted without a copy of all edges."""
+    from nearpattern.plans import levels as L
+    from nearpattern.plans import measures as M
+    from nearpattern.plans import workloads as W
+    from nearpattern.plans.store import open_store
+    from nearpattern.sources.graph import build_edges
+
+    tables = "/root/testdata/sf0.001"
+    store = open_store(spark, tables)
+    monkeypatch.setattr(store, "all_edges", None)
+    store.cache.pop("subjects", None)
+    runs, evaluate = [], L.evaluate
+    monkeypatch.setattr(L, "evaluate", lambda *a, **b: runs.append(a) or evaluate(*a, **b))
+    assert M.violations(store, W.q3()) == {"repeats": 0, "over_bound": 0}
+    assert len(runs) == 1 and store.all_edges is None
+    assert store.subjects() == build_edges(spark, tables).select("s").distinct().count()
