@@ -168,12 +168,12 @@ add(
 )
 
 
-def _recall(builder: Callable[[DataFrame, int], DataFrame]) -> Query:
+def _recall(builder: Callable[[DataFrame, int, DataFrame | None], DataFrame]) -> Query:
     """Does an approximate builder, worked up to its target, reach a recall of 0.9 over all elements?"""
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         rows = table(spark, sf_dir, "embeddings")
-        lists = K.knn_until(rows, "vec_id", "embedding", 10, lambda turn: builder(rows, turn))
+        lists = K.knn_until(rows, "vec_id", "embedding", 10, lambda turn, before: builder(rows, turn, before))
         found = K.knn_recall(lists, stage(K.knn_exact(rows, "vec_id", "embedding", 10), "exact"))
         return found.select((F.col("recall") >= 0.9).alias("recall_reached"), (F.col("distance_ratio") < 1.02).alias("distances_close"))
 
@@ -181,9 +181,9 @@ def _recall(builder: Callable[[DataFrame, int], DataFrame]) -> Query:
 
 
 _REACHED = "SELECT true AS recall_reached, true AS distances_close"
-add("knn_refine_recall", _recall(lambda r, turn: K.knn_refine(r, "vec_id", "embedding", 10, rounds=5, seed=1 + 3 * turn, wide=2)), _REACHED)
-add("knn_split_recall", _recall(lambda r, turn: K.knn_split(r, "vec_id", "embedding", 10, seed=1 + turn)), _REACHED)
-add("knn_lsh_recall", _recall(lambda r, turn: K.knn_lsh(r, "vec_id", "embedding", 10, bands=16, rows_per_band=2, seed=1 + 2 * turn)), _REACHED)
+add("knn_refine_recall", _recall(lambda r, turn, before: K.knn_refine(r, "vec_id", "embedding", 10, rounds=5, seed=1 + 3 * turn, wide=2, start=before, whole=True)), _REACHED)
+add("knn_split_recall", _recall(lambda r, turn, _: K.knn_split(r, "vec_id", "embedding", 10, seed=1 + turn)), _REACHED)
+add("knn_lsh_recall", _recall(lambda r, turn, _: K.knn_lsh(r, "vec_id", "embedding", 10, bands=16, rows_per_band=2, seed=1 + 2 * turn)), _REACHED)
 
 # Metrics.
 

@@ -221,3 +221,36 @@ def test_violations_evaluate_once(spark, monkeypatch):
     assert M.violations(store, W.q3()) == {"repeats": 0, "over_bound": 0}
     assert len(runs) == 1 and store.all_edges is None
     assert store.subjects() == build_edges(spark, tables).select("s").distinct().count()
+
+
+def test_refinement_sends_vectors_once(spark, monkeypatch):
+    """Rounds look at vectors that tasks hold and never at a pair that only old entries lead to; copies and ties go by id, started lists grow."""
+    rng = np.random.default_rng(6)
+    x = rng.normal(size=(700, 12)).astype(np.float32)
+    x[100:140] = x[100]
+    x[300:] = np.floor(x[300:] * 2) + 20
+    ids = 5 * np.arange(len(x)) - 40
+    df = spark.createDataFrame([(int(u), list(map(float, v))) for u, v in zip(ids, x)], "id bigint, x array<double>").repartition(3)
+    exact = K.knn_exact(df, "id", "x", 6).cache()
+    joined, started = K._with_distance, None
+    monkeypatch.setattr(K, "_with_distance", None)
+    for turn, length in ((0, 12), (1, 24)):
+        started = K.knn_refine(df, "id", "x", 6, rounds=5, seed=1 + turn, wide=2, start=started, whole=True)
+        rows = started.collect()
+        assert len({(r["u"], r["v"]) for r in rows}) == len(rows) == length * len(x) and max(r["rank"] for r in rows) == length
+    for r in rows:
+        assert r["dist"] == pytest.approx(np.linalg.norm(x[(r["u"] + 40) // 5].astype(float) - x[(r["v"] + 40) // 5]), abs=1e-9) and r["u"] != r["v"]
+    assert K.knn_recall(K.cut_ranks(started, 6), exact).first()["recall"] >= 0.95
+    copies = {(r["u"], r["rank"]): r["v"] for r in rows if 100 <= (r["u"] + 40) // 5 < 140}
+    assert all([copies[ids[i], r] for r in range(1, 7)] == [ids[j] for j in range(100, 140) if j != i][:6] for i in range(100, 140))
+    held = K._lists(K._prepared(df, "id", "x"), 12, 12, "l2")
+    held.improve(12, 50)
+    while held.improve(12):
+        pass
+    assert held.improve(12) == 0 and (held.near < K.FRESH).all()
+    monkeypatch.setattr(K, "_with_distance", joined)
+    monkeypatch.setattr(K, "MAX_BLOCK_BYTES", 0)
+    few = df.where("id < 500")
+    again = K.knn_refine(few, "id", "x", 4, rounds=2, start=K.knn_refine(few, "id", "x", 4, rounds=2, whole=True))
+    monkeypatch.undo()
+    assert K.knn_recall(again, K.knn_exact(few, "id", "x", 4)).first()["recall"] >= 0.9
