@@ -20,7 +20,7 @@ from nearpattern.plans import quality as QU
 from nearpattern.plans import reference_sql as R
 from nearpattern.plans import workloads as W
 from nearpattern.plans.measures import RUNNERS, instance_counts
-from nearpattern.plans.model import Near, Pattern
+from nearpattern.plans.model import Near, Pattern, Var
 from nearpattern.plans.normalize import orient
 from nearpattern.plans.store import Store, document_relation, open_store
 from nearpattern.sources.graph import KINDS, TAG, build_dictionary, build_edges, cumulative_counts, degree_tables, next_edges, node_id
@@ -345,6 +345,8 @@ def _violations(spark: SparkSession, sf_dir: str) -> DataFrame:
     from nearpattern.plans.measures import violations
 
     store = open_store(spark, sf_dir)
+    if any(isinstance(e.p, Var) for p in _CHECKED.values() for e in p.edges):
+        store.edges  # all of them are needed, so the other workloads and the number of subjects take them from here
     rows = [(n, v["repeats"], v["over_bound"]) for n, p in _CHECKED.items() for v in [violations(store, p)]]
     return spark.createDataFrame(rows, "workload string, repeats bigint, over_bound bigint")
 

@@ -254,3 +254,24 @@ def test_refinement_sends_vectors_once(spark, monkeypatch):
     again = K.knn_refine(few, "id", "x", 4, rounds=2, start=K.knn_refine(few, "id", "x", 4, rounds=2, whole=True))
     monkeypatch.undo()
     assert K.knn_recall(again, K.knn_exact(few, "id", "x", 4)).first()["recall"] >= 0.9
+
+
+def test_violations_of_a_variable_n(spark):
+    """A workload may call a variable n, as the counts of answers were."""
+    from nearpattern.plans import measures as M
+    from nearpattern.plans import workloads as W
+    from nearpattern.plans.store import open_store
+
+    store = open_store(spark, "/root/testdata/sf0.001")
+    assert "n" in W.nearest_same_nation().head
+    assert M.violations(store, W.nearest_same_nation()) == {"repeats": 0, "over_bound": 0}
+
+
+def test_repeats_are_counted_packed(spark):
+    """Equal rows are counted whatever the spans of the columns, null among them, and no rows at all."""
+    from nearpattern.plans import measures as M
+
+    rows = [(None, 1, 2), (None, 1, 2), (0, 1, 2), (7 * 10**12, -5, 2), (7 * 10**12, -5, 2), (7 * 10**12, -5, 2), (7 * 10**12, -5, None), (1, 9 * 10**18, 2), (1, 9 * 10**18, 3), (1, 9 * 10**18, 3)]
+    df = spark.createDataFrame(rows, "n bigint, x bigint, y bigint")
+    assert M.repeated(df) == len(rows) - len(set(rows)) == 4
+    assert M.repeated(df.where("y > 100")) == 0
