@@ -275,3 +275,22 @@ def test_repeats_are_counted_packed(spark):
     df = spark.createDataFrame(rows, "n bigint, x bigint, y bigint")
     assert M.repeated(df) == len(rows) - len(set(rows)) == 4
     assert M.repeated(df.where("y > 100")) == 0
+
+
+def test_columns_multiply_compiled(spark, monkeypatch):
+    """Products of 64 coordinates are made in one compiled plan, few pairs leave it, and lists equal the kernel's: ties, a null id, and numbers too large to square."""
+    kept, stage = {}, K.stage
+    monkeypatch.setattr(K, "stage", lambda df, tag, *by: kept.setdefault(tag, stage(df, tag, *by)))
+    rng = np.random.default_rng(6)
+    x = np.floor(rng.random((2100, 64)) * 3)
+    x[50:90] = x[50]
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    fields = spark.conf.get("spark.sql.codegen.maxFields")
+    df = spark.createDataFrame(rows, "id bigint, x array<double>")
+    want = sorted(map(tuple, K.knn_exact(df, "id", "x", 5).collect()))
+    out = K.knn_exact_columns(spark.createDataFrame([*rows, (None, rows[0][1])], "id bigint, x array<double>"), "id", "x", 5)
+    assert sorted(map(tuple, out.collect())) == want
+    assert kept["pairs"].count() < len(rows) ** 2 / 20 and spark.conf.get("spark.sql.codegen.maxFields") == fields
+    kept.clear()
+    large = spark.createDataFrame([(i, [c * 1e200 for c in v[:2]]) for i, v in rows[:60]], "id bigint, x array<double>")
+    assert K.knn_exact_columns(large, "id", "x", 5).count() == 300 and "pairs" not in kept
